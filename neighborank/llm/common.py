@@ -4,7 +4,9 @@ from __future__ import annotations
 
 import sys
 import tempfile
+import types
 import uuid
+from collections.abc import Callable
 
 import numpy as np
 import pyarrow as pa
@@ -64,3 +66,12 @@ def slices(column: pa.Array, most_bytes: int = 4 << 20):
 def raw_texts(column: pa.Array) -> list[bytes]:
     """UTF-8 bytes of each text, null as empty, without decoding."""
     return [x or b"" for x in column.cast(pa.binary()).to_pylist()]
+
+
+def worker_memo(key: str, make: Callable[[], object]) -> object:
+    """A value that outlives tasks in a reused Python worker. Functions sent by value bring fresh module
+    globals with each task, so it is kept under a module name of its own."""
+    kept = sys.modules.setdefault("_neighborank_worker_memo", types.ModuleType("_neighborank_worker_memo")).__dict__
+    if key not in kept:
+        kept[key] = make()
+    return kept[key]

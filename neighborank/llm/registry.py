@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
-from . import mixing, quality, secrets
+from . import languages, mixing, packing, quality, secrets
 
 
 def queries() -> dict:
     return {
         "op1_mixing": mixing.op1_mixing,
+        "op3_language": languages.op3_language,
+        "op5_packing": packing.op5_packing,
         "op8_secrets": secrets.op8_secrets,
         "op10_quality": quality.op10_quality,
     }

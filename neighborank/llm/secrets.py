@@ -106,7 +106,10 @@ def joined(found: Column, rules) -> Column:
 
 
 def digest(found: DataFrame, rules=RULES, base: int = len(BASE)) -> DataFrame:
-    count = [F.size(F.filter("found", lambda x, i=i: x["kind_no"] == i)).cast("long").alias(f"n_{r.kind}") for i, r in enumerate(rules[:base])]
+    def of(number: int) -> Column:
+        return F.size(F.filter("found", lambda x: x["kind_no"] == number)).cast("long")
+
+    count = [of(i).alias(f"n_{r.kind}") for i, r in enumerate(rules[:base])]
     base_found = F.filter("found", lambda x: x["kind_no"] < base)
     return found.select("doc_id", *count, F.sha2(joined(base_found, rules), 256).alias("base_sha256"), joined(F.col("found"), rules).alias("spans"))
 
