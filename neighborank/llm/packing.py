@@ -11,6 +11,7 @@ an empty table gives an empty result; long texts are tokenized whole.
 from __future__ import annotations
 
 import math
+import re
 import zlib
 
 import numpy as np
@@ -25,42 +26,56 @@ CAPACITY = 2048
 SEPARATOR = 0
 #: Pieces in a shard. Each shard leaves about one bin that is not full.
 SHARD_PIECES = 200_000
-#: Words kept with their ids in a worker.
-REMEMBERED = 800_000
+#: Entries of each of a worker's two dictionaries, which are emptied when full.
+REMEMBERED = 600_000
+#: Letters, then ASCII marks that the tokenizer splits off as one run.
+_MARKED = re.compile(rb"([a-z\x80-\xff]+)([.,|;:!?&%$*#]+)")
 
 
-class WordIds(dict):
-    """Little-endian ids of a white-space delimited word. The tokenizer drops white space and never joins
-    across it, so a text's ids are those of its words in a row."""
+class WordIds:
+    """Little-endian ids of a white-space delimited word in lower case (A-Z). The tokenizer lower-cases,
+    drops white space and never joins across it, so a text's ids are those of its words in a row; and the
+    ids of letters with a run of marks behind them are those of the letters, then those of the run."""
 
     def __init__(self, path: str):
-        super().__init__()
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
+        self.parts: dict[bytes, bytes] = {}
+        self.words: dict[bytes, bytes] = {}
 
-    def learn(self, words) -> None:
-        """Ids of new words, from one call over all of them; each id goes to the word its offset lies in."""
-        if len(self) > REMEMBERED:
-            self.clear()
-        new = list({w for w in words if w not in self})
+    def encode(self, new: list[bytes]) -> None:
+        """One call over all new parts; each id goes to the part that its offset lies in."""
         told = [w.decode() for w in new]
         starts = np.cumsum([0] + [len(t) + 1 for t in told])
         got = self.tokenizer.encode(" ".join(told), add_special_tokens=False)
-        ids = np.array(got.ids, "<u4")
-        owner = np.searchsorted(starts, np.array([o[0] for o in got.offsets], np.int64), side="right")
-        ends = np.searchsorted(owner, np.arange(len(new)), side="right")
-        for k, w in enumerate(new):
-            self[w] = ids[ends[k] : ends[k + 1] if k + 1 < len(new) else len(ids)].tobytes()
-
-    def text_ids(self, raw: bytes) -> bytes:
-        words = raw.split()
-        try:
-            return b"".join(map(self.__getitem__, words))
-        except KeyError:
+        ids = np.array(got.ids, "<u4").tobytes()
+        owner = np.searchsorted(starts, np.fromiter((o[0] for o in got.offsets), np.int64, len(got.offsets)), side="right")
+        ends = (np.searchsorted(owner, np.arange(len(new) + 1), side="right") * 4).tolist()
+        self.parts.update((w, ids[a:b]) for w, a, b in zip(new, ends, ends[1:], strict=False))
+
+    def learn(self, words: set[bytes]) -> None:
+        if len(self.words) > REMEMBERED:
+            self.words.clear()
+        if len(self.parts) > REMEMBERED:
+            self.parts.clear()
+        split = {}
+        for w in words.difference(self.words):
+            m = _MARKED.fullmatch(w)
+            split[w] = m.groups() if m and m[1].decode().isalpha() else (w,)
+        self.encode(list({p for ps in split.values() for p in ps}.difference(self.parts)))
+        parts = self.parts
+        self.words.update((w, parts[ps[0]] + parts[ps[1]] if len(ps) > 1 else parts[ps[0]]) for w, ps in split.items())
+
+    def texts_ids(self, raw: list[bytes]) -> list[bytes]:
+        texts = [x.lower().split() for x in raw]
+        words = set().union(*texts)
+        if not words <= self.words.keys():
             self.learn(words)
-            return b"".join(map(self.__getitem__, words))
+            if not words <= self.words.keys():  # emptied meanwhile
+                self.learn(words)
+        return [b"".join(map(self.words.__getitem__, t)) for t in texts]
 
 
 def tokenizer_path() -> str:
@@ -82,8 +97,8 @@ def pieces(docs: DataFrame, vocabulary: str | None = None, capacity: int = CAPAC
             for a, b in slices(batch.column(1)):
                 part = batch.slice(a, b - a)
                 row, piece, start, length, crc, kept = [], [], [], [], [], []
-                for i, raw in enumerate(raw_texts(part.column(1))):
-                    stream = ids.text_ids(raw) + end
+                for i, found in enumerate(ids.texts_ids(raw_texts(part.column(1)))):
+                    stream = found + end
                     for k, at in enumerate(range(0, len(stream), 4 * capacity)):
                         cut_ids = stream[at : at + 4 * capacity]
                         row.append(i)

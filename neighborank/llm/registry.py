@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
-from . import languages, mixing, packing, quality, secrets
+from . import gif, languages, mixing, packing, quality, secrets, toxicity
 
 
 def queries() -> dict:
     return {
         "op1_mixing": mixing.op1_mixing,
         "op3_language": languages.op3_language,
+        "op4_toxicity": toxicity.op4_toxicity,
+        "op6_gif": gif.op6_gif,
         "op5_packing": packing.op5_packing,
         "op8_secrets": secrets.op8_secrets,
         "op10_quality": quality.op10_quality,
