@@ -91,12 +91,12 @@ class LzwWriter:
 
 
 def pack_codes(codes: np.ndarray, widths: np.ndarray) -> bytes:
-    offsets = np.concatenate(([0], np.cumsum(widths)))
-    stream = np.zeros(int(offsets[-1]), np.uint8)
-    for b in range(12):
-        has = widths > b
-        stream[offsets[:-1][has] + b] = (codes[has] >> b) & 1
-    return np.packbits(stream, bitorder="little").tobytes()
+    ends = np.cumsum(widths)
+    at = ends - widths
+    byte, value = at >> 3, codes.astype(np.int64) << (at & 7)
+    size = int(ends[-1] + 7) >> 3
+    # the codes' bits are disjoint, so sums put them together
+    return sum(np.bincount(byte + k, value >> 8 * k & 255, minlength=size + 3) for k in range(3)).astype(np.uint8)[:size].tobytes()
 
 
 def _expand(codes: np.ndarray, first: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:

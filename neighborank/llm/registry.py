@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import gif, languages, mixing, packing, quality, secrets, toxicity
+from . import gif, languages, mixing, packing, quality, repeats, secrets, toxicity, warc_zip
 
 
 def queries() -> dict:
@@ -12,7 +12,9 @@ def queries() -> dict:
         "op4_toxicity": toxicity.op4_toxicity,
         "op6_gif": gif.op6_gif,
         "op5_packing": packing.op5_packing,
+        "op7_repeats": repeats.op7_repeats,
         "op8_secrets": secrets.op8_secrets,
+        "op9_warc": warc_zip.op9_warc,
         "op10_quality": quality.op10_quality,
     }
 
