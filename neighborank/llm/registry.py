@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import gif, languages, mixing, packing, quality, repeats, secrets, toxicity, warc_zip
+from . import gif, languages, mixing, near_dedup, packing, quality, repeats, secrets, toxicity, warc_zip
 
 
 def queries() -> dict:
     return {
         "op1_mixing": mixing.op1_mixing,
+        "op2_near_dedup": near_dedup.op2_near_dedup,
         "op3_language": languages.op3_language,
         "op4_toxicity": toxicity.op4_toxicity,
         "op6_gif": gif.op6_gif,
