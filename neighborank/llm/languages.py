@@ -20,12 +20,15 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StringType, StructField, StructType
 
 from .common import slices, text_or_empty
 
 UNKNOWN = "und"
 DIMENSIONS = 4096
 SAMPLE_A_LANGUAGE = 600
+#: Documents below this are rejected by ``accepted``: no language stands out.
+LEAST_SCORE = 0.3
 #: Families of some ISO 639-1 codes. A language not listed is a family of its own.
 FAMILIES = {
     "germanic": ("da", "de", "en", "is", "nb", "nl", "nn", "no", "sv"),
@@ -141,7 +144,7 @@ def fit(docs: DataFrame, sample: int = SAMPLE_A_LANGUAGE, families: dict[str, st
 def predict(docs: DataFrame, model: Hierarchy, keep: list[str]) -> DataFrame:
     """Columns ``keep`` of ``docs`` with lang_pred and score."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    schema = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep)
+    schema = StructType([docs.schema[c] for c in keep] + [StructField("lang_pred", StringType()), StructField("score", DoubleType())])
 
     def run(batches):
         machine = shared.value
@@ -152,7 +155,13 @@ def predict(docs: DataFrame, model: Hierarchy, keep: list[str]) -> DataFrame:
                 arrays = [*part.columns[:-1], pa.array([t[0] for t in told], pa.string()), pa.array([t[1] for t in told], pa.float64())]
                 yield pa.RecordBatch.from_arrays(arrays, [*keep, "lang_pred", "score"])
 
-    return docs.select(*keep, text_or_empty().alias("__text")).mapInArrow(run, f"{schema}, lang_pred string, score double")
+    return docs.select(*keep, text_or_empty().alias("__text")).mapInArrow(run, schema)
+
+
+def accepted(docs: DataFrame, model: Hierarchy, least_score: float = LEAST_SCORE) -> DataFrame:
+    """The rows of ``docs`` whose language is known with some confidence; all columns, whatever their names."""
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("__row"), "text")
+    return predict(rows, model, ["__row"]).where((F.col("lang_pred") != UNKNOWN) & (F.col("score") >= least_score)).select("__row.*")
 
 
 def op3_language(spark, sf_dir: str) -> DataFrame:

@@ -116,9 +116,8 @@ def mixture(rows: DataFrame, sized: DataFrame, weights=WEIGHTS, most_passes: int
 
 def training_order(docs: DataFrame, weights=WEIGHTS, most_passes: int = MOST_PASSES, schedules=SCHEDULES) -> DataFrame:
     """All columns of ``docs``, one row for each copy that the mix takes, range-sorted by position."""
-    names = docs.columns
     sized = cut(with_sizes(docs), "mix-sizes")
-    whole = docs.select("doc_id", "source", word_count(text_or_empty()).alias("size"), F.struct(*names).alias("__row"))
+    whole = docs.select("doc_id", "source", word_count(text_or_empty()).alias("size"), F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("__row"))
     mixed = mixture(whole, sized, weights, most_passes, schedules)
     turns = F.sequence(F.lit(0).cast("long"), F.col("copies") - 1)
     each = mixed.where("copies > 0").withColumn("__turn", F.explode(turns))

@@ -82,12 +82,16 @@ def unseen(blobs: DataFrame, ledger: DataFrame | None, rules) -> DataFrame:
     return one.join(had, "blob", "left").withColumn("had", F.coalesce("had", F.array().cast("array<string>"))).where(F.size(F.array_except(keys, F.col("had"))) > 0)
 
 
-def scan(docs: DataFrame, ledger_path: str | None = None, rules=RULES) -> DataFrame:
-    """(doc_id, blob, found) for every row of ``docs`` (doc_id, text); appends to the ledger at
-    ``ledger_path`` (a fresh one in the shared folder by default)."""
+def addressed(docs: DataFrame) -> DataFrame:
+    return docs.select("doc_id", text_or_empty().alias("text"), F.sha2(text_or_empty(), 256).alias("blob"))
+
+
+def ledger(docs: DataFrame, ledger_path: str | None = None, rules=RULES) -> DataFrame:
+    """(blob, found) for every blob of ``docs`` (doc_id, text) and those scanned before; what was not yet
+    scanned is, and is appended to the ledger at ``ledger_path`` (a fresh one in the shared folder by default)."""
     spark = docs.sparkSession
     path = ledger_path or scratch(spark, "blob-ledger")
-    blobs = docs.select("doc_id", text_or_empty().alias("text"), F.sha2(text_or_empty(), 256).alias("blob"))
+    blobs = addressed(docs)
     todo = unseen(blobs, open_ledger(spark, path), rules)
     t = blobs.alias("t").join(todo.alias("u"), (F.col("t.doc_id").eqNullSafe(F.col("u.rep"))) & (F.col("t.blob") == F.col("u.blob")))
     text = F.col("t.text")
@@ -96,8 +100,35 @@ def scan(docs: DataFrame, ledger_path: str | None = None, rules=RULES) -> DataFr
     new = t.select(F.col("t.blob").alias("blob"), F.array_except(keys, F.col("u.had")).alias("rules"), F.flatten(F.array(*spans)).alias("found"))
     new.write.mode("append").parquet(path)
     keep = F.filter(F.flatten(F.collect_set("found")), lambda x: F.array_contains(keys, x["rule"]))
-    known = open_ledger(spark, path).groupBy("blob").agg(F.array_distinct(keep).alias("found"))
-    return blobs.select("doc_id", "blob").join(known, "blob")
+    return open_ledger(spark, path).groupBy("blob").agg(F.array_distinct(keep).alias("found"))
+
+
+def scan(docs: DataFrame, ledger_path: str | None = None, rules=RULES) -> DataFrame:
+    """(doc_id, blob, found) for every row of ``docs``: the ledger joined back to all paths."""
+    return addressed(docs).select("doc_id", "blob").join(ledger(docs, ledger_path, rules), "blob")
+
+
+def redacted(docs: DataFrame, mark: str = "[secret]", rules=RULES) -> DataFrame:
+    """``docs`` with every found span of its text replaced by ``mark``; n_chars follows, where there is one.
+    Texts without findings, null ones included, stay as they are."""
+    known = ledger(docs, None, rules).where(F.size("found") > 0).select(F.col("blob").alias("__blob"), F.col("found").alias("__found"))
+    rows = docs.withColumn("__blob", F.sha2(text_or_empty(), 256)).join(known, "__blob", "left")
+    text = F.col("text")
+    start = F.struct(F.lit(0).alias("at"), F.lit("").alias("done"))
+
+    def step(acc, x):
+        before = F.concat(F.substring(text, acc["at"] + 1, x["start"] - acc["at"]), F.lit(mark))
+        return F.struct(F.greatest(acc["at"], x["end"]).alias("at"), F.when(x["start"] >= acc["at"], F.concat(acc["done"], before)).otherwise(acc["done"]).alias("done"))
+
+    def finish(acc):
+        return F.concat(acc["done"], F.substring(text, acc["at"] + 1, F.length(text)))
+
+    clean = F.when(F.col("__found").isNotNull(), F.aggregate(F.array_sort("__found"), start, step, finish)).otherwise(text)
+    out = rows.withColumn("text", clean)
+    if "n_chars" in docs.columns:
+        kind = docs.schema["n_chars"].dataType
+        out = out.withColumn("n_chars", F.when(F.col("__found").isNotNull(), F.length("text").cast(kind)).otherwise(F.col("n_chars")))
+    return out.select(*docs.columns)
 
 
 def joined(found: Column, rules) -> Column:
