@@ -7,12 +7,16 @@ bytes, the one with the least hash is an anchor (a synchronizing set), so any tw
 length have the same anchors. Rounds:
 
 1. Anchors are ranked by ``length / 2`` bytes; unique ones drop out. A string without a repeated anchor is
-   unique.
-2. Past the threshold: pairs (rank at p, rank at p + length / 2) name whole strings. Between neighbouring
-   anchors one longer string stands for all that it holds; if it is repeated, they all are.
-3. Where such a stand-in is unique, the strings it stood for are ranked one by one. Strings that a repeated
-   stand-in covers can be their twins: one place of each such stand-in is ranked too, if it shares an anchor
-   rank with a string that is still open.
+   unique. Every other string belongs to the anchor of the least rank inside it, at a distance that follows
+   from its content.
+2. Past the threshold: pairs (rank at p, rank at p + length / 2) name whole strings. All neighbouring
+   strings of one anchor are named by the one longer string they fill; if it is repeated, so are they.
+3. Where it is unique, strings are named in groups of ``GROUP`` distances. A group whose core, the bytes
+   common to all its strings, is unique drops out; a repeated group is settled.
+4. The strings of the groups left are named one by one.
+
+A string left over in one text can be the twin of one that a repeated longer string covers in others, so one
+place of each such longer string goes along, where it has an anchor (and a distance) that is still open.
 
 Names are 64-bit hashes and pairs of them, 128 bits in the deciding rounds. Sorting and counting of ranks is
 Spark's; texts are read by position only. Texts are handled once for all their copies.
@@ -34,6 +38,7 @@ from .common import cut, raw_texts, slices, text_or_empty
 from .hashing import Hasher, mix
 
 LENGTH = 200
+GROUP = 10
 #: Positions hashed at once; longer texts are read in overlapping parts.
 PART = 2 << 20
 EMPTY_SHA256 = hashlib.sha256(b"").hexdigest()
@@ -116,36 +121,6 @@ def repeated(rows: DataFrame, keys: list[str], *place: str) -> DataFrame:
     return rows.groupBy(*keys).agg(F.min(where).alias("__a"), F.max(where).alias("__b")).where("__a <> __b").select(*keys, "__a")
 
 
-def _probe(uid: int, data: np.ndarray, at: np.ndarray, one: Hasher, two: Hasher, length: int):
-    """Stand-in strings of a text and the single strings next to the ends of its runs of repeated anchors:
-    first names, second names, first starts, last starts, and lists of the anchor ranks that strings starting
-    there can share with their twins."""
-    half = length // 2
-    n = len(data)
-    one.load(data)
-    two.load(data)
-    gap = np.diff(at, prepend=-(1 << 40)) > length - half + 1  # starts a run
-    run = np.cumsum(gap)
-    want = np.searchsorted(at, at + length - half)  # the first anchor whose half ends beyond all strings of this one
-    ok = ~gap & (want < len(at))
-    ok[ok] &= run[want[ok]] == run[ok]
-    i = np.flatnonzero(ok)
-    start, end = at[i - 1], at[want[i]] + half
-    low = np.where(gap, at - (length - half), np.concatenate(([0], at[:-1])) + 1)
-    low = np.maximum(low, 0)
-    high = np.minimum(at, n - length)
-    stand = (one.ranges(start, start + half), two.ranges(start + half, end), low[i], high[i])
-    singles = spread(low[~ok], high[~ok])
-    rank = one.ranges(at, at + half)
-    to = np.searchsorted(at, high[i] + length - half, side="right")
-    shared = [rank[a:b].view(np.int64) for a, b in zip(i.tolist(), to.tolist(), strict=True)]
-    if len(singles):
-        # two equal strings have the anchor of the least hash in common
-        within = np.stack((np.searchsorted(at, singles), np.searchsorted(at, singles + length - half, side="right")), 1).ravel()
-        shared += list(np.minimum.reduceat(np.append(rank, rank[-1]), within)[::2, None].view(np.int64))
-    return *(np.concatenate(x) for x in zip(stand, single_names(singles, one, two, length), strict=True)), shared
-
-
 def spread(low: np.ndarray, high: np.ndarray) -> np.ndarray:
     """All positions of the ranges, each once."""
     keep = high >= low
@@ -155,42 +130,95 @@ def spread(low: np.ndarray, high: np.ndarray) -> np.ndarray:
     return np.unique(np.repeat(low - base, count) + np.arange(int(count.sum())))
 
 
-def single_names(p: np.ndarray, one: Hasher, two: Hasher, length: int):
-    half = length // 2
-    return one.ranges(p, p + half), two.ranges(p + half, p + length), p, p
-
-
-def name_rows(texts: DataFrame, length: int, single: bool) -> DataFrame:
-    """(k1, k2, uid, low, high, ranks) of ``texts`` (uid, text, at array), or of the single strings that start in
-    the ranges ``at`` (low, high alternating)."""
+class Namer:
+    """Names of ranges of strings of one text at a time. Items are arrays (low, high, anchor): the strings
+    that start from low to high and belong to the anchor."""
+
+    def __init__(self, length: int):
+        self.length, self.half = length, length // 2
+        self.one, self.two = Hasher(0), Hasher(1)
+
+    def load(self, data: np.ndarray) -> None:
+        self.size = len(data)
+        self.one.load(data)
+        self.two.load(data)
+
+    def rank(self, at: np.ndarray) -> np.ndarray:
+        return self.one.ranges(at, at + self.half)
+
+    def pair(self, start: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        return self.one.ranges(start, start + self.half), self.two.ranges(start + self.half, end)
+
+    def owned(self, at: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Items of the repeated anchors ``at``, as wide as they come."""
+        reach = self.length - self.half
+        p = spread(np.maximum(at - reach, 0), np.minimum(at, self.size - self.length))
+        if not len(p):
+            return p, p, p
+        order = np.lexsort((at, self.rank(at)))
+        place = np.empty(len(at), np.int64)
+        place[order] = np.arange(len(at))
+        within = np.stack((np.searchsorted(at, p), np.searchsorted(at, p + reach, side="right")), 1).ravel()
+        owner = at[order[np.minimum.reduceat(np.append(place, len(at)), within)[::2]]]
+        new = np.concatenate(([True], (np.diff(p) > 1) | (np.diff(owner) != 0)))
+        return p[new], p[np.append(np.flatnonzero(new)[1:] - 1, len(p) - 1)], owner[new]
+
+    def groups(self, low, high, anchor):
+        """Items cut at every GROUP distances from their anchor."""
+        first, last = (anchor - high) // GROUP, (anchor - low) // GROUP
+        count = last - first + 1
+        base = np.cumsum(count) - count
+        number = np.repeat(first - base, count) + np.arange(int(count.sum()))
+        low, high, anchor = (np.repeat(x, count) for x in (low, high, anchor))
+        near = anchor - GROUP * number
+        return np.maximum(low, near - GROUP + 1), np.minimum(high, near), anchor, number
+
+    def core(self, anchor: np.ndarray, number: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        near = anchor - GROUP * number
+        return self.pair(near, near - GROUP + 1 + self.length)
+
+
+FIELDS = ("k1", "k2", "c1", "c2", "uid", "low", "high", "anchor", "rank", "number")
+
+
+def name_rows(texts: DataFrame, length: int, level: int) -> DataFrame:
+    """FIELDS of the items of ``texts`` (uid, text, at). At level 0 ``at`` holds repeated anchors, at level 1
+    items to be cut into groups, at level 2 items to be named string by string (low, high, anchor in turn)."""
+
+    def named(namer: Namer, at: np.ndarray):
+        number = None
+        if level == 0:
+            low, high, anchor = namer.owned(np.unique(at))
+        else:
+            low, high, anchor = at.reshape(-1, 3).T
+            low, high, anchor, number = namer.groups(low, high, anchor)
+            if level == 2:
+                each = high - low + 1
+                base = np.cumsum(each) - each
+                anchor, number = np.repeat(anchor, each), np.repeat(number, each)
+                low = np.repeat(low - base, each) + np.arange(int(each.sum()))
+                high = low
+        if number is None:
+            number = np.zeros(len(low), np.int64)
+        core = namer.core(anchor, number) if level == 1 else (low, low)
+        return *namer.pair(low, high + length), *core, low, high, anchor, namer.rank(anchor), number
 
     def run(batches):
-        one, two = Hasher(0), Hasher(1)
+        namer = Namer(length)
         for batch in batches:
             for a, b in slices(batch.column(1), PART):
-                cols: list[list[np.ndarray]] = [[], [], [], [], []]
-                shared: list[np.ndarray] = []
-                raw = raw_texts(batch.column(1).slice(a, b - a))
-                for k, text in enumerate(raw):
-                    uid, data = batch.column(0)[a + k].as_py(), np.frombuffer(text, np.uint8)
-                    at = np.array(batch.column(2)[a + k].values.to_numpy(zero_copy_only=False), np.int64)
-                    if single:
-                        pairs = at.reshape(-1, 2)
-                        one.load(data)
-                        two.load(data)
-                        got = single_names(spread(pairs[:, 0], pairs[:, 1]), one, two, length)
-                    else:
-                        got = _probe(uid, data, np.unique(at), one, two, length)
-                        shared += got[4]
-                    for c, x in zip(cols, (got[0], got[1], np.full(len(got[2]), uid, np.int64), got[2], got[3]), strict=True):
+                cols: list[list[np.ndarray]] = [[] for _ in FIELDS]
+                for k, text in enumerate(raw_texts(batch.column(1).slice(a, b - a))):
+                    namer.load(np.frombuffer(text, np.uint8))
+                    got = named(namer, np.array(batch.column(2)[a + k].values.to_numpy(zero_copy_only=False), np.int64))
+                    uid = np.full(len(got[0]), batch.column(0)[a + k].as_py(), np.int64)
+                    for c, x in zip(cols, (*got[:4], uid, *got[4:]), strict=True):
                         c.append(x)
                 whole = [np.concatenate(c) for c in cols]
                 for s in range(0, len(whole[0]), 100_000):
-                    n = len(whole[0][s : s + 100_000])
-                    ranks = pa.nulls(n, pa.list_(pa.int64())) if single else pa.array(shared[s : s + n], pa.list_(pa.int64()))
-                    yield pa.RecordBatch.from_arrays([*[_long(x[s : s + n]) for x in whole], ranks], ["k1", "k2", "uid", "low", "high", "ranks"])
+                    yield pa.RecordBatch.from_arrays([_long(x[s : s + 100_000]) for x in whole], list(FIELDS))
 
-    return texts.mapInArrow(run, "k1 bigint, k2 bigint, uid bigint, low bigint, high bigint, ranks array<bigint>")
+    return texts.mapInArrow(run, ", ".join(f"{f} bigint" for f in FIELDS))
 
 
 def keep_rows(texts: DataFrame, length: int) -> DataFrame:
@@ -235,21 +263,29 @@ def removals(docs: DataFrame, length: int = LENGTH) -> DataFrame:
     t = rows.alias("t").join(picked.alias("p"), F.col("t.doc_id").eqNullSafe(F.col("p.rep")) & (F.col("t.uid") == F.col("p.uid")))
     texts = cut(t.select(F.col("t.uid").alias("uid"), F.col("t.text").alias("text"), F.col("p.at").alias("at"), (F.col("p.n") > 1).alias("copied")), "repeat-candidates")
 
-    names = cut(name_rows(texts.select("uid", "text", "at"), length, False), "repeat-names")
-    both = repeated(names, ["k1", "k2"], "uid", "low")
-    marked = names.join(both, ["k1", "k2"], "left")
-    again = F.col("__a").isNotNull()
-    marked = cut(marked.select("uid", "low", "high", "ranks", again.alias("again"), (again & (F.xxhash64("uid", "low") == F.col("__a"))).alias("first")), "repeat-marked")
-    hits = marked.where("again").select("uid", "low", "high")
-    failed = marked.where("not again and high > low")
-    wanted = failed.unionByName(marked.where("high = low")).select(F.explode("ranks").alias("rank")).distinct()
-    twins = marked.where("first and high > low").select("uid", "low", "high", F.explode("ranks").alias("rank")).join(wanted, "rank", "left_semi")
-    open_ = gathered(failed.select("uid", "low", "high").unionByName(twins.select("uid", "low", "high").distinct()), "low", "high")
-    singles = cut(name_rows(texts.select("uid", "text").join(open_, "uid").select("uid", "text", "at"), length, True), "repeat-singles")
-    named = singles.unionByName(names.where("low = high"))
-    spelled = repeated(named, ["k1", "k2"], "uid", "low").drop("__a")
-    more = named.join(spelled, ["k1", "k2"], "left_semi").select("uid", "low", "high")
-    ranges = gathered(hits.unionByName(more), "low", "high")
+    span, body = ["low", "high", "anchor"], texts.select("uid", "text")
+
+    def judged(items: DataFrame, tag: str, *same: str) -> tuple[DataFrame, DataFrame]:
+        """Settled ranges, and the items to go into more closely: unsettled ones and their possible twins,
+        which agree in the columns ``same``."""
+        both = repeated(items, ["k1", "k2"], "uid", "low")
+        again = F.col("__a").isNotNull()
+        marked = items.join(both, ["k1", "k2"], "left").select("uid", *span, "rank", "number", again.alias("again"), (again & (F.xxhash64("uid", "low") == F.col("__a"))).alias("first"))
+        marked = cut(marked, tag)
+        unsettled = marked.where("not again")
+        wanted = unsettled.select(*same).distinct()
+        twins = marked.where("first").join(wanted, list(same), "left_semi")
+        return marked.where("again").select("uid", "low", "high"), unsettled.select("uid", *span).unionByName(twins.select("uid", *span))
+
+    wide = cut(name_rows(texts.select("uid", "text", "at"), length, 0).select("k1", "k2", "uid", *span, "rank", "number"), "repeat-wide")
+    hits, open_ = judged(wide, "repeat-wide-judged", "rank")
+    groups = cut(name_rows(body.join(gathered(open_, *span), "uid").select("uid", "text", "at"), length, 1), "repeat-groups")
+    cores = repeated(groups.withColumn("near", F.col("anchor") - GROUP * F.col("number")), ["c1", "c2"], "uid", "near").drop("__a")
+    more, open_ = judged(groups.join(cores, ["c1", "c2"], "left_semi"), "repeat-groups-judged", "rank", "number")
+    singles = cut(name_rows(body.join(gathered(open_, *span), "uid").select("uid", "text", "at"), length, 2).select("k1", "k2", "uid", "low", "high"), "repeat-singles")
+    last = singles.join(repeated(singles, ["k1", "k2"], "uid", "low").drop("__a"), ["k1", "k2"], "left_semi").select("uid", "low", "high")
+    hits = hits.unionByName(more).unionByName(last)
+    ranges = gathered(hits, "low", "high")
     kept = keep_rows(texts.where("not copied").select("uid", "text").join(ranges, "uid").select("uid", "text", "at"), length)
     kept = kept.groupBy("uid").agg(*[F.first(c).alias(c) for c in ("n_removed", "n_spans", "kept_sha256")])
 
