@@ -5,12 +5,13 @@ signatures are candidates. A candidate pair's signatures are compared a batch of
 each batch the pair is dropped if the posterior chance that its similarity reaches the threshold is below
 the chosen miss probability. Pairs that pass all batches are verified on the full sets.
 
-No large bucket is expanded into all its pairs. In each round every unsettled bucket names pivots: one from
-its component of the largest label, and in later rounds twice as many as before, by a hash. Members are
-compared with the pivots of other components, links merge components, and the pivots, now compared with all,
-leave the bucket. A bucket is settled when its remaining members lie in one component. So each pair of
-different components that shares a band is compared, in rounds that grow with the logarithm of a bucket
-nobody links in, and no cap or sample is involved. In buckets of a few members all are pivots.
+No large bucket is expanded into pair rows. In the first rounds every unsettled bucket names one pivot from
+outside its largest component, or all members outside it where they are few; members are compared with the
+pivots of other components, links merge components, and the pivots, now compared with all, leave the bucket.
+A bucket is settled when its remaining members lie in one component. Buckets still open after the rounds are
+cut into blocks of bounded size; each pair of blocks is verified at once, by counting the shingles that each
+two members have in common, and hands back no more links than it has members. So each pair of different
+components that shares a band is compared, and no cap or sample is involved.
 
 Cases: null, empty and blank texts have no shingles and are linked with nothing; repeated rows share a node;
 ties do not arise, since components take their smallest id; an empty table gives an empty result; long texts
@@ -20,6 +21,7 @@ give all their shingles. Rows that share an id count as one document.
 from __future__ import annotations
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -31,8 +33,10 @@ from .hashing import Hasher, mix
 BANDS, ROWS = 20, 4
 BATCH = 16
 MISS = 1e-7
-#: Members of a bucket that are all compared at once.
-SMALL = 4
+#: Members outside a bucket's largest component that may all be pivots at once.
+SMALL = 3
+#: Rounds with pivots, and members of a block after them.
+ROUNDS, BLOCK = 3, 400
 _rng = np.random.default_rng(99)
 FACTORS = _rng.integers(1, 1 << 62, BANDS * ROWS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 ADDENDS = _rng.integers(0, 1 << 63, BANDS * ROWS, dtype=np.uint64)
@@ -175,22 +179,74 @@ def linked(nodes: DataFrame, docs: DataFrame, words: int, percent: int) -> DataF
     texts = docs.select("doc_id", text_or_empty().alias("text"))
     sets = set_rows(texts.join(meant, F.col("doc_id") == F.col("node")).select("node", "text"), words)
     sets = cut(sets, "near-sets")
-    found, links, pivots = nodes.select("node", F.col("node").alias("component")).limit(0), None, 1
-    while True:
+    found, links = nodes.select("node", F.col("node").alias("component")).limit(0), None
+    for turn in range(ROUNDS + 1):
         labelled = members.join(found, "node", "left").withColumn("component", F.coalesce("component", "node"))
-        bucket = labelled.groupBy("band").agg(F.min("component").alias("__lo"), F.max("component").alias("__hi"), F.max_by("node", "component").alias("__first"), F.count("*").alias("__n"))
-        live = labelled.join(bucket.where("__lo <> __hi"), "band")
-        live = cut(live.withColumn("pivot", (F.col("node") == F.col("__first")) | (F.pmod(F.xxhash64("node", F.lit(pivots)), F.col("__n")) < pivots - 1) | (F.col("__n") <= SMALL)), "near-live")
+        parts = labelled.groupBy("band", "component").agg(F.count("*").alias("__k"))
+        bucket = parts.groupBy("band").agg(F.sum("__k").alias("__n"), F.count("*").alias("__c"), F.max("__k").alias("__most"), F.max_by("component", F.struct("__k", "component")).alias("__main")).where("__c > 1")
+        live = cut(labelled.join(bucket.drop("__c"), "band").withColumn("outside", F.col("component") != F.col("__main")), "near-live")
         if live.isEmpty():
             return found
-        x = live.where("pivot").select("band", F.col("node").alias("a"), F.col("component").alias("ca"))
-        y = live.select("band", F.col("node").alias("b"), F.col("component").alias("cb"))
-        pairs = x.join(y, "band").where("ca <> cb").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
-        new = cut(verified(pairs, nodes, sets, percent), "near-links")
+        if turn == ROUNDS:
+            new = block_links(live, sets, percent)
+        else:
+            first = live.where("outside").groupBy("band").agg(F.max("node").alias("__first"))
+            marked = live.join(first, "band").withColumn("pivot", F.col("outside") & ((F.col("__n") - F.col("__most") <= SMALL) | (F.col("node") == F.col("__first"))))
+            x = marked.where("pivot").select("band", F.col("node").alias("a"), F.col("component").alias("ca"))
+            y = live.select("band", F.col("node").alias("b"), F.col("component").alias("cb"))
+            pairs = x.join(y, "band").where("ca <> cb").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
+            new = verified(pairs, nodes, sets, percent)
+            members = marked.where("not pivot").select("band", "node")
+        new = cut(new, "near-links")
         if not new.isEmpty():
             links = new if links is None else links.unionByName(new)
             found = components(links)
-        members, pivots = live.where("not pivot").select("band", "node"), 2 * pivots
+    return found
+
+
+def block_links(live: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Spanning links (a, b) between the components of each bucket of ``live``, from pairs of blocks."""
+    kind = live.schema["node"].dataType.simpleString()
+    blocks = F.ceil(F.col("__n") / BLOCK)
+    own = F.pmod(F.xxhash64("node"), blocks)
+    dealt = live.select("band", "node", "component", own.alias("own"), F.explode(F.sequence(F.lit(0).cast("long"), blocks - 1)).alias("other"))
+    dealt = dealt.select("band", "node", "component", "own", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"))
+
+    def run(group: pd.DataFrame) -> pd.DataFrame:
+        node, own = group["node"].to_numpy(), group["own"].to_numpy()
+        number = {c: i for i, c in enumerate(group["component"].unique())}
+        label = group["component"].map(number).to_numpy()
+        sizes = np.array([len(s) for s in group["shingles"]], np.int64)
+        row = np.repeat(np.arange(len(node)), sizes)
+        _, column, times = np.unique(np.concatenate([np.asarray(s, np.int64) for s in group["shingles"]]), return_inverse=True, return_counts=True)
+        shared = times[column] > 1  # a shingle of one member is in no intersection
+        _, column = np.unique(column[shared], return_inverse=True)
+        row, width = row[shared], int(column.max()) + 1 if shared.any() else 0
+        common = np.zeros((len(node), len(node)), np.float32)
+        for at in range(0, width, 4096):
+            part = (column >= at) & (column < at + 4096)
+            grid = np.zeros((len(node), min(4096, width - at)), np.float32)
+            grid[row[part], column[part] - at] = 1
+            common += grid @ grid.T
+        union = sizes[:, None] + sizes[None, :] - common
+        a, b = np.nonzero(np.triu((100 * common >= percent * union) & (label[:, None] != label[None, :]) & ((own[:, None] != own[None, :]) | (own[0] == own).all()), 1))
+        up = np.arange(len(number))
+
+        def root(i: int) -> int:
+            while up[i] != i:
+                up[i] = up[up[i]]
+                i = up[i]
+            return i
+
+        out = []
+        for i, j in zip(a.tolist(), b.tolist(), strict=True):
+            p, q = root(label[i]), root(label[j])
+            if p != q:
+                up[p] = q
+                out.append((node[i], node[j]))
+        return pd.DataFrame(out, columns=["a", "b"]).astype({"a": group["node"].dtype, "b": group["node"].dtype})
+
+    return dealt.join(sets, "node").groupBy("band", "x", "y").applyInPandas(run, f"a {kind}, b {kind}")
 
 
 def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
