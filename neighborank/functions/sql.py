@@ -23,7 +23,6 @@ class SkylineTable:
             yield row["fset"], row["obj_id"], row["feat_id"], row["d2"], row["w"], first
 
 
-@pandas_udf("double")
 def root_mean_square(v: pd.Series) -> float:
     """An example of a monotone aggregate over an object's partial scores."""
     return float((v.astype(float) ** 2).mean() ** 0.5)
@@ -32,7 +31,7 @@ def root_mean_square(v: pd.Series) -> float:
 def register(spark: SparkSession) -> None:
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION influence(d DOUBLE, w DOUBLE, r DOUBLE) RETURNS DOUBLE RETURN w * pow(2.0D, -d / r)")
     spark.udtf.register("skyline_table", SkylineTable)
-    spark.udf.register("root_mean_square", root_mean_square)
+    spark.udf.register("root_mean_square", pandas_udf(root_mean_square, "double"))
 
 
 def views(pairs: DataFrame, name: str = "pairs") -> None:
