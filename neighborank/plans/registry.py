@@ -106,13 +106,12 @@ def maintained(change: Callable) -> Callable:
     return run
 
 
-def _scores(f: DataFrame, w) -> DataFrame:
-    return f.where("feat_id % 10 = 3").select("fset", "feat_id", w.alias("w"))
+def _scores(f: DataFrame, w: str) -> DataFrame:
+    return f.where("feat_id % 10 = 3").select("fset", "feat_id", F.expr(w).alias("w"))
 
 
-UP = F.least(F.lit(1.0), F.col("w") + 0.25)
-DOWN = F.col("w") * 0.5
-TIE = F.round("w", 1)
+#: New scores as SQL expressions: columns cannot be made before there is a session.
+UP, DOWN, TIE = "least(1.0D, w + 0.25D)", "w * 0.5D", "round(w, 1)"
 
 
 def _shifted(rows: DataFrame, by: int) -> DataFrame:
@@ -196,7 +195,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "range_topk": by_scan(Q), "nn_topk": by_scan(nn), "inf_topk": by_scan(inf), "range_topk_cn": by_scan(Q, mode="cn"),
         "agg_max_topk": by_scan(Q.but(agg="max")), "agg_min_topk": by_scan(Q.but(agg="min")), "weighted_topk": by_scan(Q.but(agg="wsum", weights={1: 2.0, 2: 0.5})),
         "single_set_topk": by_scan(Q.but(fsets=(2,))), "five_sets_topk": by_scan(Q.but(fsets=EVENT_SETS), derive.EVENT_TYPES), "zero_fill_topk": by_scan(Q.but(r=2_000, k=100)),
-        "filtered_objects_topk": by_scan(Q.but(where=F.col("segment") == "BUILDING")), "radii_topk": by_scan(Q.but(radii={1: 50_000, 2: 150_000})),
+        "filtered_objects_topk": lambda s, d: by_scan(Q.but(where=F.col("segment") == "BUILDING"))(s, d), "radii_topk": by_scan(Q.but(radii={1: 50_000, 2: 150_000})),
         "batch_queries": batch,
         "pair_skyline_exhaustive": built("exhaustive"), "pair_skyline_per_object": built("per_object"), "pair_skyline_region": built("region"), "pair_skyline_quadtree": built("region", grouping="quadtree"),
         "nn_flags": lambda s, d: pair_rows(plane.flag_nn(indexed(s, d).rows.drop("is_nn")).where("is_nn")),
