@@ -7,7 +7,8 @@ quotation (quote marks, reporting words around it) from abuse (second person, fu
 logistic model over these measures, fitted on the sample, gives the score.
 
 Cases: null and empty texts have no hits and get the model's score for that; texts are read whole; equal
-texts get equal scores; an empty table gives an empty result; without labels a fixed prior model is used.
+texts get equal scores; an empty table gives an empty result; labels other than 0 and 1 and rows without an id
+are not learned from; without both labels a fixed prior model is used.
 """
 
 from __future__ import annotations
@@ -212,19 +213,27 @@ def fit_logistic(x: np.ndarray, y: np.ndarray, prior: float, ridge: float = 0.02
     return w.tolist()
 
 
-def fit(labelled: DataFrame, sample: int = SAMPLE_A_LABEL) -> Scorer:
-    """Fit on ``labelled`` (text, toxic). The driver receives the texts of a sample of about ``sample`` rows a
-    label, chosen by a hash of the text; half of it gives the lexicon, all of it the model."""
-    rows = labelled.where(F.col("toxic").isNotNull() & F.col("text").isNotNull()).select("text", F.col("toxic").cast("int").alias("toxic"))
+def sampled(docs: DataFrame, labels: DataFrame, sample: int) -> tuple[dict[int, int], list[tuple[str, int]]]:
+    """Rows of each label, and (text, label) of a sample of about ``sample`` documents a label. The sample is
+    drawn among the labels, by a hash of the id, so only its ids go to the documents, in a broadcast of about
+    2 * ``sample`` rows, and no text is shuffled but the sample's. An id counts once, with its least text."""
+    rows = labels.where(F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull()).select("doc_id", F.col("toxic").cast("int").alias("toxic"))
     counts = {r["toxic"]: r["count"] for r in rows.groupBy("toxic").count().collect()}
     if not counts.get(0) or not counts.get(1):
-        return Scorer({t: False for t in SEED_TERMS})
-    space, share = 1 << 30, F.lit(0).cast("long")
-    for label, n in counts.items():
-        share = F.when(F.col("toxic") == label, F.lit(int(space * min(1.0, sample / n)))).otherwise(share)
-    texts = [(r["text"], r["toxic"]) for r in rows.where(F.pmod(F.xxhash64("text"), F.lit(space)) < share).collect()]
+        return counts, []
+    space = 1 << 30
+    share = F.when(F.col("toxic") == 1, int(space * min(1.0, sample / counts[1]))).otherwise(int(space * min(1.0, sample / counts[0])))
+    chosen = rows.where(F.pmod(F.xxhash64("doc_id"), F.lit(space)) < share).distinct()
+    texts = docs.where(F.col("text").isNotNull()).select("doc_id", "text").join(F.broadcast(chosen), "doc_id").groupBy("doc_id", "toxic").agg(F.min("text").alias("text"))
+    return counts, [(r["text"], r["toxic"]) for r in texts.collect()]
+
+
+def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE_A_LABEL) -> Scorer:
+    """Fit on the texts of ``docs`` (doc_id, text) that ``labels`` (doc_id, toxic) name. The driver receives the
+    texts of a sample; each half of it is measured with the other half's lexicon."""
+    counts, texts = sampled(docs, labels, sample)
     texts.sort()
-    if not any(y for _, y in texts):
+    if len({y for _, y in texts}) < 2:
         return Scorer({t: False for t in SEED_TERMS})
     # each half is measured with the lexicon of the other, so that the model sees hits as they are on new rows
     x, y = [], []
@@ -259,4 +268,4 @@ def score(docs: DataFrame, model: Scorer, keep: list[str]) -> DataFrame:
 def op4_toxicity(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet").where(bucket_of("doc_id", 5) != 0).select("doc_id", "toxic")
-    return score(docs.withColumn("held_out", bucket_of("doc_id", 5) == 0), fit(docs.select("doc_id", "text").join(labels, "doc_id")), ["doc_id", "held_out"])
+    return score(docs.withColumn("held_out", bucket_of("doc_id", 5) == 0), fit(docs, labels), ["doc_id", "held_out"])

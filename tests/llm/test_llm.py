@@ -9,6 +9,7 @@ import zipfile
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from neighborank.llm import gif, languages, mixing, near_dedup, packing, quality, repeats, secrets, toxicity, warc_zip
 from neighborank.llm.common import scratch
@@ -134,9 +135,22 @@ def test_toxicity_on_held_out_rows(spark):
 
 
 def test_toxicity_without_labels(spark, hostile):
-    model = toxicity.fit(spark.createDataFrame([], "text string, toxic int"))
+    none = spark.createDataFrame([], "doc_id bigint, toxic int")
+    model = toxicity.fit(hostile[1], none)
     assert model.score("you idiot, you m0ron") > model.score("")
     assert toxicity.score(hostile[1], model, ["doc_id"]).count() == len(hostile[0])
+    assert toxicity.score(hostile[1].limit(0), model, ["doc_id"]).count() == 0
+    one = spark.createDataFrame([(5, 1), (6, None), (None, 0)], "doc_id bigint, toxic int")
+    assert toxicity.fit(hostile[1], one).score("") == model.score("")
+
+
+def test_toxicity_sample_is_of_labels(spark, hostile):
+    labels = spark.createDataFrame([(i, i % 2) for i in range(40)] + [(5, 1), (7, None), (None, 1), (9, 3)], "doc_id bigint, toxic int")
+    counts, texts = toxicity.sampled(hostile[1].withColumn("toxic", F.lit("clash")), labels, 1000)
+    assert counts == {0: 20, 1: 21}
+    want = {(i, t): i % 2 for i, t, *_ in hostile[0] if i is not None and t is not None}
+    assert sorted(texts) == sorted((t, label) for (_, t), label in want.items())
+    assert len(toxicity.sampled(hostile[1], labels, 2)[1]) < len(texts)
 
 
 def test_packing_round_trip(spark, hostile):
