@@ -5,7 +5,8 @@ languages of that family apart. Features are hashed byte n-grams of the lower-ca
 text, as relative frequencies under a square root.
 
 The machines are fitted on a bounded sample of the labelled rows: at most about ``SAMPLE_A_LANGUAGE`` rows
-of each language, chosen by a hash of the text. Everything else covers all rows.
+of each language, chosen by a hash of the text; copies of a text count once in it, so that a text with very
+many copies cannot make it large. Everything else covers all rows.
 
 Cases: a null text or one without letters is ``und`` with score 0; equal texts get equal answers; an empty
 table gives an empty result; with a single learned language every text with letters gets it.
@@ -127,7 +128,7 @@ def fit(docs: DataFrame, sample: int = SAMPLE_A_LANGUAGE, families: dict[str, st
     share = F.lit(0).cast("long")
     for code, n in counts.items():
         share = F.when(F.col("lang") == code, F.lit(int(space * min(1.0, sample / n)))).otherwise(share)
-    chosen = labelled.where(F.pmod(F.xxhash64("text"), F.lit(space)) < share)
+    chosen = labelled.where(F.pmod(F.xxhash64("text"), F.lit(space)) < share).distinct()
 
     def run(batches):
         for batch in batches:

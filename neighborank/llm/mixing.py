@@ -114,8 +114,9 @@ def mixture(rows: DataFrame, sized: DataFrame, weights=WEIGHTS, most_passes: int
     return out.drop("__key", "__bucket", "__inside", "__start", "__s", "__n")
 
 
-def training_order(docs: DataFrame, weights=WEIGHTS, most_passes: int = MOST_PASSES, schedules=SCHEDULES) -> DataFrame:
-    """All columns of ``docs``, one row for each copy that the mix takes, range-sorted by position."""
+def training_order(docs: DataFrame, weights=WEIGHTS, most_passes: int = MOST_PASSES, schedules=SCHEDULES, position: str | None = "position") -> DataFrame:
+    """All columns of ``docs``, one row for each copy that the mix takes, range-sorted by position, which is
+    the column ``position``; None leaves it out."""
     sized = cut(with_sizes(docs), "mix-sizes")
     whole = docs.select("doc_id", "source", word_count(text_or_empty()).alias("size"), F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("__row"))
     mixed = mixture(whole, sized, weights, most_passes, schedules)
@@ -123,7 +124,7 @@ def training_order(docs: DataFrame, weights=WEIGHTS, most_passes: int = MOST_PAS
     each = mixed.where("copies > 0").withColumn("__turn", F.explode(turns))
     at = (F.col("__turn") * F.col("source_size") + F.col("mid")) / F.col("target")
     each = each.withColumn("position", demand_position(at, F.col("source_rank"), schedules))
-    return each.orderBy("position", "doc_id").select("__row.*", "position")
+    return each.orderBy("position", "doc_id").select("__row.*", *([F.col("position").alias(position)] if position else []))
 
 
 def op1_mixing(spark, sf_dir: str) -> DataFrame:

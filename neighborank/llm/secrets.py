@@ -112,8 +112,8 @@ def redacted(docs: DataFrame, mark: str = "[secret]", rules=RULES) -> DataFrame:
     """``docs`` with every found span of its text replaced by ``mark``; n_chars follows, where there is one.
     Texts without findings, null ones included, stay as they are."""
     known = ledger(docs, None, rules).where(F.size("found") > 0).select(F.col("blob").alias("__blob"), F.col("found").alias("__found"))
-    rows = docs.withColumn("__blob", F.sha2(text_or_empty(), 256)).join(known, "__blob", "left")
-    text = F.col("text")
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("__row"), F.sha2(text_or_empty(), 256).alias("__blob")).join(known, "__blob", "left")
+    text = F.col("__row.text")
     start = F.struct(F.lit(0).alias("at"), F.lit("").alias("done"))
 
     def step(acc, x):
@@ -123,12 +123,11 @@ def redacted(docs: DataFrame, mark: str = "[secret]", rules=RULES) -> DataFrame:
     def finish(acc):
         return F.concat(acc["done"], F.substring(text, acc["at"] + 1, F.length(text)))
 
-    clean = F.when(F.col("__found").isNotNull(), F.aggregate(F.array_sort("__found"), start, step, finish)).otherwise(text)
-    out = rows.withColumn("text", clean)
+    clean = F.aggregate(F.array_sort("__found"), start, step, finish)
+    row = F.col("__row").withField("text", clean)
     if "n_chars" in docs.columns:
-        kind = docs.schema["n_chars"].dataType
-        out = out.withColumn("n_chars", F.when(F.col("__found").isNotNull(), F.length("text").cast(kind)).otherwise(F.col("n_chars")))
-    return out.select(*docs.columns)
+        row = row.withField("n_chars", F.length(row["text"]).cast(docs.schema["n_chars"].dataType))
+    return rows.select(F.when(F.col("__found").isNotNull(), row).otherwise(F.col("__row")).alias("__row")).select("__row.*")
 
 
 def joined(found: Column, rules) -> Column:

@@ -343,5 +343,31 @@ def test_pipeline_stages(spark):
         ids = now
     packed = corpus_pipeline.pack(spark, docs, d)
     assert packed.where("piece = 0").count() == docs.count()
-    for _, stage in corpus_pipeline.STAGES:
-        assert stage(spark, docs.limit(0), d).count() == 0
+
+
+def test_pipeline_stages_on_hostile_rows(spark, hostile):
+    """Nulls, repeated rows, no rows, and extra columns named as columns inside the operators are."""
+    import corpus_pipeline
+
+    rows, docs = hostile
+    extra = ["position", "size", "copies", "target", "score", "lang_pred", "node", "component", "kept", "__row", "__blob", "__found", "__gone", "blob", "found", "a.b", "piece", "start"]
+    wide = docs.select("*", *[F.when(F.col("doc_id") > 3, F.lit(7)).alias(c) for c in extra]).cache()
+    plain = {"language", "secrets"}
+    for name, stage in corpus_pipeline.STAGES[:4]:
+        got = stage(spark, wide, "")
+        assert got.columns == wide.columns, name
+        assert got.schema.simpleString() == wide.schema.simpleString(), name
+        kept = collections.Counter(tuple(r) for r in got.collect())
+        if name in plain:  # nothing is repeated here, and only the one text that is all hex digits is changed
+            assert {r[0] for r in kept - collections.Counter(tuple(r) for r in wide.collect())} == ({11} if name == "secrets" else set()), name
+        if name == "near_dedup":
+            ids = [r[0] for r in rows if r[0] is not None]
+            sets, roots = linked_plain([r[1] for r in rows if r[0] is not None], 5, 80)
+            want = {i for i, root in zip(ids, roots, strict=True) if ids[root] == i}
+            assert {r[0] for r in kept if r[0] is not None} == want
+            assert sum(n for r, n in kept.items() if r[0] is None) == sum(r[0] is None for r in rows)
+        if name == "secrets":
+            assert sum(kept.values()) == len(rows)
+        assert stage(spark, wide.limit(0), "").count() == 0
+    assert corpus_pipeline.pack(spark, wide, "").where("piece = 0").count() == len(rows)
+    assert corpus_pipeline.pack(spark, wide.limit(0), "").count() == 0
