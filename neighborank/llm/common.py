@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import sys
 import tempfile
 import types
@@ -68,6 +69,15 @@ def raw_texts(column: pa.Array) -> list[bytes]:
     return [x or b"" for x in column.cast(pa.binary()).to_pylist()]
 
 
+def give_back() -> None:
+    """Return freed memory to the system, at the end of a task: Python workers are kept for later stages, and
+    an executor's limit counts what their allocators hold."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # only some C libraries have it
+    if trim is not None:
+        trim(0)
+
+
 def worker_memo(key: str, make: Callable[[], object]) -> object:
     """A value that outlives tasks in a reused Python worker. Functions sent by value bring fresh module
     globals with each task, so it is kept under a module name of its own."""

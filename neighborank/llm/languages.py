@@ -23,7 +23,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, StringType, StructField, StructType
 
-from .common import slices, text_or_empty
+from .common import give_back, slices, text_or_empty
 
 UNKNOWN = "und"
 DIMENSIONS = 4096
@@ -155,6 +155,7 @@ def predict(docs: DataFrame, model: Hierarchy, keep: list[str]) -> DataFrame:
                 told = [machine.predict(t) for t in part.column(part.num_columns - 1).to_pylist()]
                 arrays = [*part.columns[:-1], pa.array([t[0] for t in told], pa.string()), pa.array([t[1] for t in told], pa.float64())]
                 yield pa.RecordBatch.from_arrays(arrays, [*keep, "lang_pred", "score"])
+        give_back()
 
     return docs.select(*keep, text_or_empty().alias("__text")).mapInArrow(run, schema)
 

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, raw_texts, slices, text_or_empty
+from .common import cut, give_back, raw_texts, slices, text_or_empty
 from .components import components
 from .hashing import Hasher, mix
 
@@ -105,6 +105,7 @@ def described(docs: DataFrame, words: int) -> DataFrame:
                 fp2 = np.array([mix(x + np.uint64(1)).sum(dtype=np.uint64) for x in sets], np.uint64).view(np.int64)
                 arrays = [batch.column(0).slice(a, b - a), pa.array([len(x) for x in sets], pa.int64()), pa.array(fp1), pa.array(fp2), pa.array([signature(x).tobytes() if len(x) else b"" for x in sets], pa.binary())]
                 yield pa.RecordBatch.from_arrays(arrays, names)
+        give_back()
 
     return docs.select("doc_id", text_or_empty().alias("text")).mapInArrow(run, f"doc_id {kind}, n_shingles bigint, fp1 bigint, fp2 bigint, signature binary")
 
@@ -135,6 +136,7 @@ def set_rows(texts: DataFrame, words: int) -> DataFrame:
             for a, b in slices(batch.column(1), 1 << 20):
                 sets = shingle_sets(raw_texts(batch.column(1).slice(a, b - a)), hasher, words)
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array([x.view(np.int64) for x in sets], pa.list_(pa.int64()))], ["node", "shingles"])
+        give_back()
 
     return texts.mapInArrow(run, f"node {kind}, shingles array<bigint>")
 
