@@ -2,7 +2,8 @@
 
 The lexicon is learned from a bounded sample of labelled rows, together with a few public seed terms, and
 held as a trie. Levenshtein automata of its terms, intersected with the trie, form one automaton that is
-determinized as words are read, so a word costs one table step a character. Each hit's context window tells
+determinized as words are read, so a word costs one table step a character. Full terms take one edit from
+five letters on and two from nine; stems take none. Clean words of the sample are never misspellings. Each hit's context window tells
 quotation (quote marks, reporting words around it) from abuse (second person, further hits close by). A
 logistic model over these measures, fitted on the sample, gives the score.
 
@@ -31,8 +32,14 @@ LEAST_DOCUMENTS = 4
 LEAST_RATIO = 12.0
 MOST_TERMS = 4000
 STEM_LENGTH = 5
+#: From this many letters on, a term may take two edits.
+LONG_TERM = 9
+#: States of a lexicon's automaton, which is built anew when it has more.
+MOST_STATES = 50_000
 CONTEXT = 6
 REMEMBERED = 500_000
+#: Words whose letters are compared with the terms' in one step.
+AT_ONCE = 10_000
 #: Insults and threats in common use that any text may hold.
 SEED_TERMS = ("idiot", "moron", "scum", "stupid", "loser", "pathetic", "worthless", "disgusting")
 QUOTE = frozenset(["said", "says", "wrote", "called", "quote", "quoted", "word", "term", "slur", "dit", "sagte", "dijo"])
@@ -44,67 +51,114 @@ _TRIM = re.compile(r"^[\W_]+|[\W_]+$")
 
 class FuzzyLexicon:
     """Trie of terms; ``match`` runs a word through the union of the terms' Levenshtein automata, restricted
-    to the trie. A state is a set of (trie node, edits left); states are built when first reached. Terms
-    marked as stems accept any ending once their own letters are read."""
+    to the trie. A state is a set of (trie node, letter owed) with the edits used; states are built when first
+    reached and dropped when too many. Terms marked as stems accept any ending once their own letters are
+    read; a term may be given both as a stem and in full. With ``swaps``, two neighbours that change places
+    and a letter replaced by a doubled one are one edit each: the second letter read is owed meanwhile."""
 
-    def __init__(self, terms: dict[str, bool]):
+    def __init__(self, terms: dict[str, bool] | list[tuple[str, bool]], swaps: bool = False):
+        self.swaps = swaps
         self.next: list[dict[str, int]] = [{}]
-        self.ends: list[tuple[str, bool] | None] = [None]
+        self.ends: list[list[tuple[str, bool]]] = [[]]
         self.allowance: list[int] = [0]  # edits that the longest term below a node may take
-        for term, stem in sorted(terms.items()):
+        self.terms = sorted(set(terms.items() if isinstance(terms, dict) else terms))
+        for term, stem in self.terms:
             edits, node = self.edits(term, stem), 0
             self.allowance[0] = max(self.allowance[0], edits)
             for c in term:
                 node = self.next[node].setdefault(c, len(self.next))
                 if node == len(self.ends):
                     self.next.append({})
-                    self.ends.append(None)
+                    self.ends.append([])
                     self.allowance.append(0)
                 self.allowance[node] = max(self.allowance[node], edits)
-            self.ends[node] = (term, stem)
-        self.terms = dict(terms)
+            self.ends[node].append((term, stem))
+        self.stems = {t for t, stem in self.terms if stem}
+        self.stem_lengths = sorted({len(t) for t in self.stems})
+        by_length: dict[int, list[str]] = {}
+        for term, stem in self.terms:
+            if not stem and term:
+                by_length.setdefault(len(term), []).append(term)
+        self.marks = [(n, ts, *marks_of(ts)[1:]) for n, ts in sorted(by_length.items())]
+        self.single: dict[str, FuzzyLexicon] = {}
+        self.start = -1  # states are made when ``match`` needs them
+
+    def _clear(self) -> None:
         self.steps: list[dict[str, int]] = []
         self.sets: list[frozenset] = []
         self.result: list[tuple[str, int] | None] = []
         self.known: dict[frozenset, int] = {}
-        self.start = self._state({(0, 0)})
+        self.start = self._state([(0, "", 0)])
 
     @staticmethod
     def edits(term: str, stem: bool) -> int:
         """Misspellings allowed: none in short terms or stems, where they would meet ordinary words."""
-        return 0 if stem or len(term) < 5 else 1
+        return 0 if stem or len(term) < 5 else 1 if len(term) < LONG_TERM else 2
 
-    def _state(self, pairs) -> int:
-        closed, todo = {}, list(pairs)
+    def _state(self, todo: list[tuple[int, str, int]]) -> int:
+        closed = {}
         while todo:
-            node, used = todo.pop()
-            if used > self.allowance[node] or closed.get(node, 99) <= used:
+            node, owed, used = todo.pop()
+            if used > self.allowance[node] or closed.get((node, owed), 99) <= used:
                 continue
-            closed[node] = used
-            todo.extend((child, used + 1) for child in self.next[node].values())  # a letter of the term left out
+            closed[node, owed] = used
+            if not owed:
+                todo.extend((child, "", used + 1) for child in self.next[node].values())  # a letter of the term left out
         key = frozenset(closed.items())
         if key not in self.known:
             self.known[key] = len(self.sets)
             self.sets.append(key)
             self.steps.append({})
-            full = [(used, self.ends[node][0]) for node, used in key if self.ends[node] and used <= self.edits(*self.ends[node])]
+            full = [(used, end[0]) for (node, owed), used in key if not owed for end in self.ends[node] if used <= self.edits(*end)]
             self.result.append((min(full)[1], min(full)[0]) if full else None)
         return self.known[key]
 
     def _step(self, state: int, c: str) -> int:
         out = []
-        for node, used in self.sets[state]:
-            if self.ends[node] and self.ends[node][1]:
-                out.append((node, used))  # past a stem
-            out.append((node, used + 1))  # a letter too many
+        for (node, owed), used in self.sets[state]:
+            if owed:
+                if owed == c:
+                    out.append((node, "", used))
+                continue
+            if any(stem for _, stem in self.ends[node]) and not used:
+                out.append((node, "", used))  # past a stem
+            out.append((node, "", used + 1))  # a letter too many
             for d, child in self.next[node].items():
-                out.append((child, used + (d != c)))
+                out.append((child, "", used + (d != c)))
+                if self.swaps and d != c:
+                    out.append((child, c, used + 1))  # d became cc
+                    if c in self.next[child]:
+                        out.append((self.next[child][c], d, used + 1))  # dc became cd
         to = self._state(out)
         self.steps[state][c] = to
         return to
 
+    def match_all(self, words: list[str]) -> list[tuple[str, int] | None]:
+        """``match`` of each word (none empty), where words are many and hardly any is near a term: letters
+        and pairs of letters tell which terms a word may match, and only their own small automata read it. No
+        match is lost: an edit takes away one kind of letter and three kinds of pairs at most, brings in as many
+        at most and changes the length by one at most."""
+        best = [min(((0, w[:n]) for n in self.stem_lengths if w[:n] in self.stems), default=None) for w in words]
+        sizes, letters, pairs = marks_of(words)
+        for n, terms, of_terms, pairs_of_terms in self.marks:
+            edits = self.edits(terms[0], False)
+            at = np.flatnonzero(np.abs(sizes - n) <= edits)
+            near = np.ones((len(at), len(terms)), bool)
+            for mine, theirs, most in ((letters[at, None], of_terms, edits), (pairs[at, None], pairs_of_terms, 3 * edits)):
+                near &= (np.bitwise_count(theirs & ~mine) <= most) & (np.bitwise_count(mine & ~theirs) <= most)
+            for i, j in zip(*(x.tolist() for x in np.nonzero(near)), strict=True):
+                term, i = terms[j], int(at[i])
+                if term not in self.single:
+                    self.single[term] = FuzzyLexicon([(term, False)], self.swaps)
+                m = self.single[term].match(words[i])
+                if m is not None and (best[i] is None or (m[1], m[0]) < best[i]):
+                    best[i] = (m[1], m[0])
+        return [b and (b[1], b[0]) for b in best]
+
     def match(self, word: str) -> tuple[str, int] | None:
         """(term, edits) of the nearest term, or None."""
+        if self.start < 0 or len(self.sets) > MOST_STATES:
+            self._clear()
         state, dead = self.start, self.known.get(frozenset(), -1)
         for c in word:
             to = self.steps[state].get(c)
@@ -117,13 +171,29 @@ class FuzzyLexicon:
         return self.result[state]
 
 
+def marks_of(words: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Length, set of letters and set of pairs of neighbours (a bit for each hash) of each word; none is empty.
+    The ends count as a letter of the pairs."""
+    sizes = np.fromiter(map(len, words), np.int64, len(words))
+    points = np.frombuffer(("\0".join(words) + "\0").encode("utf-32-le", "surrogatepass"), "<u4").astype(np.uint64)
+    ends = np.cumsum(sizes + 1) - 1
+    starts = ends - sizes
+    one = np.uint64(1)
+    letters = one << (points & np.uint64(63))
+    letters[ends] = 0
+    before = np.concatenate([points[-1:], points[:-1]])
+    pairs = one << ((before * np.uint64(0x9E3779B97F4A7C15) + points * np.uint64(0xC2B2AE3D27D4EB4F)) >> np.uint64(58))
+    return sizes, np.bitwise_or.reduceat(letters, starts), np.bitwise_or.reduceat(pairs, starts)
+
+
 def plain(token: str) -> str:
     return _TRIM.sub("", token.lower())
 
 
-def learn_terms(texts: list[tuple[str, int]]) -> dict[str, bool]:
+def learn_terms(texts: list[tuple[str, int]]) -> tuple[list[tuple[str, bool]], list[str]]:
     """Words (False) and stems (True) far likelier in toxic documents, with the seed terms the sample does
-    not speak against."""
+    not speak against; and the sample's ordinary words that are near such a word and no misspelling of it.
+    A word stays beside the stem that covers it, since only the word is matched with misspellings."""
     seen: list[Counter] = [Counter(), Counter()]
     n = [0, 0]
     for text, label in texts:
@@ -135,46 +205,51 @@ def learn_terms(texts: list[tuple[str, int]]) -> dict[str, bool]:
     def ratio(key) -> float:
         return ((seen[1][key] + 0.5) / (n[1] + 1)) / ((seen[0][key] + 0.5) / (n[0] + 1))
 
-    found = [(ratio(k), *k) for k, c in seen[1].items() if c >= LEAST_DOCUMENTS and len(k[0]) > 2 and ratio(k) >= LEAST_RATIO]
-    terms: dict[str, bool] = {}
-    for _, term, stem in sorted(found, key=lambda x: (not x[2], -x[0], x[1]))[:MOST_TERMS]:
-        if any(terms.get(term[:k]) for k in range(1, len(term))):
-            continue  # a stem covers it
-        terms[term] = stem or terms.get(term, False)
-    for term in SEED_TERMS:
-        if seen[0][term, False] <= seen[1][term, False] and not any(terms.get(term[:k]) for k in range(1, len(term) + 1)):
-            terms.setdefault(term, False)
-    return terms
+    found = sorted((-ratio(k), *k) for k, c in seen[1].items() if c >= LEAST_DOCUMENTS and len(k[0]) > 2 and ratio(k) >= LEAST_RATIO)
+    stems: set[str] = set()
+    for term in [t for _, t, stem in found if stem][:MOST_TERMS]:
+        if not any(term[:k] in stems for k in range(1, len(term))):  # else a stem covers it
+            stems.add(term)
+    full = {t for _, t, stem in [f for f in found if not f[2]][:MOST_TERMS]}
+    full |= {t for t in SEED_TERMS if seen[0][t, False] <= seen[1][t, False]}
+    terms = sorted([(t, True) for t in stems] + [(t, False) for t in full])
+    lexicon = FuzzyLexicon(terms, swaps=True)
+    common = (w for w, stem in seen[0] if not stem and seen[0][w, False] * n[1] >= seen[1][w, False] * n[0])
+    common = [w for w in common if w]
+    near = lexicon.match_all(common) if common else []
+    return terms, sorted(w for w, m in zip(common, near, strict=True) if m and m[1])
 
 
 FEATURES = ("hits", "exact", "fuzzy", "rate", "abuse", "quoted", "kinds", "near")
 
 
 class Scorer:
-    def __init__(self, terms: dict[str, bool], weights: list[float] | None = None):
-        self.terms, self.lexicon = terms, FuzzyLexicon(terms)
+    def __init__(self, terms: list[tuple[str, bool]], ordinary: list[str] = (), weights: list[float] | None = None):
+        self.terms, self.ordinary, self.lexicon = terms, frozenset(ordinary), FuzzyLexicon(terms, swaps=True)
         self.weights = weights or [-3.0, 1.2, 0.6, 0.3, 0.5, 0.5, -0.8, 0.8, 0.3]
         self.hits: dict[str, tuple[str, int] | None] = {}
 
     def __getstate__(self):
-        return {"terms": self.terms, "weights": self.weights}
+        return {"terms": self.terms, "ordinary": self.ordinary, "weights": self.weights}
 
     def __setstate__(self, state):
         self.__init__(**state)
 
+    def learn_words(self, texts: list[str]) -> None:
+        """Look up the words of ``texts`` that are not known yet; a slice of documents at once costs least."""
+        new = list(set().union(*(t.split() for t in texts)).difference(self.hits))
+        self.hits.update(dict.fromkeys(new))
+        pairs = [(t, w) for t in new if (w := plain(t)) and w not in self.ordinary]
+        for at in range(0, len(pairs), AT_ONCE):
+            part = pairs[at : at + AT_ONCE]
+            self.hits.update(zip((t for t, _ in part), self.lexicon.match_all([w for _, w in part]), strict=True))
+
     def measures(self, text: str) -> list[float]:
         tokens = text.split()
-        known, hit = self.hits, []
-        if len(known) > REMEMBERED:
-            known.clear()
-        for i, t in enumerate(tokens):
-            try:
-                m = known[t]
-            except KeyError:
-                w = plain(t)
-                m = known[t] = self.lexicon.match(w) if w else None
-            if m is not None:
-                hit.append((i, m))
+        known = self.hits
+        if not known.keys() >= set(tokens):
+            self.learn_words([text])
+        hit = [(i, m) for i, t in enumerate(tokens) if (m := known[t]) is not None]
         if not hit:
             return [0.0] * len(FEATURES)
         abuse = quoted = near = 0.0
@@ -234,16 +309,16 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE_A_LABEL) -> Sco
     counts, texts = sampled(docs, labels, sample)
     texts.sort()
     if len({y for _, y in texts}) < 2:
-        return Scorer({t: False for t in SEED_TERMS})
+        return Scorer([(t, False) for t in SEED_TERMS])
     # each half is measured with the lexicon of the other, so that the model sees hits as they are on new rows
     x, y = [], []
     for part in (0, 1):
-        other = Scorer(learn_terms(texts[1 - part :: 2]))
+        other = Scorer(*learn_terms(texts[1 - part :: 2]))
         for t, label in texts[part::2]:
             x.append(other.measures(t))
             y.append(label)
     prior = counts[1] / (counts[0] + counts[1])
-    return Scorer(learn_terms(texts), fit_logistic(np.array(x), np.array(y, float), prior))
+    return Scorer(*learn_terms(texts), fit_logistic(np.array(x), np.array(y, float), prior))
 
 
 def score(docs: DataFrame, model: Scorer, keep: list[str]) -> DataFrame:
@@ -258,7 +333,11 @@ def score(docs: DataFrame, model: Scorer, keep: list[str]) -> DataFrame:
         for batch in batches:
             for a, b in slices(batch.column(batch.num_columns - 1)):
                 part = batch.slice(a, b - a)
-                told = [scorer.score(t) for t in part.column(part.num_columns - 1).to_pylist()]
+                texts = part.column(part.num_columns - 1).to_pylist()
+                if len(scorer.hits) > REMEMBERED:
+                    scorer.hits.clear()
+                scorer.learn_words(texts)
+                told = [scorer.score(t) for t in texts]
                 arrays = [*part.columns[:-1], pa.array(told, pa.float64()), pa.array([int(s >= 0.5) for s in told], pa.int32())]
                 yield pa.RecordBatch.from_arrays(arrays, [*keep, "score", "predicted"])
 

@@ -153,6 +153,29 @@ def test_toxicity_sample_is_of_labels(spark, hostile):
     assert len(toxicity.sampled(hostile[1], labels, 2)[1]) < len(texts)
 
 
+def test_toxicity_learned_terms_match_misspelled(spark):
+    rng = random.Random(3)
+    fill = ["".join(rng.choice("abcdefgh") for _ in range(4)) for _ in range(60)]
+    plants = {"stupid": ["stoopid", "stuipd"], "worthless": ["wrothless", "wortlhes"], "pathetic": ["pahtetic"], "disgusting": ["digsusting"], "idiot": ["idoit"], "blorvant": ["bolrvant", "blorvamt"]}
+
+    def text(*words):
+        parts = rng.sample(fill, 8) + list(words)
+        rng.shuffle(parts)
+        return " ".join(parts)
+
+    rows = [(text("you", w), 1) for w in plants for _ in range(20)] + [(text("you", "blorvand"), 0) for _ in range(40)] + [(text(), 0) for _ in range(200)]
+    docs = spark.createDataFrame([(i, t) for i, (t, _) in enumerate(rows)], "doc_id bigint, text string")
+    model = toxicity.fit(docs, spark.createDataFrame([(i, y) for i, (_, y) in enumerate(rows)], "doc_id bigint, toxic int"))
+    for term, wrong in plants.items():
+        assert model.lexicon.match(term)[1] == 0
+        assert [model.lexicon.match(w) and model.lexicon.match(w)[0] for w in wrong] == [term] * len(wrong)
+    assert not any(model.measures("you blorvand here"))  # an ordinary word, though one letter away
+    told = [text("you", w) for wrong in plants.values() for w in wrong]
+    fresh = spark.createDataFrame(list(enumerate(told + [text() for _ in range(20)])), "doc_id bigint, text string")
+    got = {r["doc_id"]: r["predicted"] for r in toxicity.score(fresh, model, ["doc_id"]).collect()}
+    assert [got[i] for i in range(len(got))] == [1] * len(told) + [0] * 20
+
+
 def test_packing_round_trip(spark, hostile):
     from tokenizers import Tokenizer
 
