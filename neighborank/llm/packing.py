@@ -12,6 +12,7 @@ from __future__ import annotations
 
 import math
 import re
+import unicodedata
 import zlib
 
 import numpy as np
@@ -32,16 +33,23 @@ REMEMBERED = 600_000
 _MARKED = re.compile(rb"([a-z\x80-\xff]+)([.,|;:!?&%$*#]+)")
 
 
+def letters_only(text: str) -> bool:
+    """Whether the tokenizer sees letters only: some letters gain a mark in NFC or in lower case."""
+    return text.isascii() or unicodedata.normalize("NFC", text).lower().isalpha()
+
+
 class WordIds:
     """Little-endian ids of a white-space delimited word in lower case (A-Z). The tokenizer lower-cases,
     drops white space and never joins across it, so a text's ids are those of its words in a row; and the
-    ids of letters with a run of marks behind them are those of the letters, then those of the run."""
+    ids of letters with a run of marks behind them are those of the letters, then those of the run, as long as
+    the tokenizer's normal form of the letters has letters only. A text that holds a special token of the
+    tokenizer, in whatever case, is encoded whole and as it is: only the tokenizer's own spelling is special."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
+        self.special = [t.content.encode().lower() for t in self.tokenizer.get_added_tokens_decoder().values()]
         self.parts: dict[bytes, bytes] = {}
         self.words: dict[bytes, bytes] = {}
 
@@ -63,19 +71,24 @@ class WordIds:
         split = {}
         for w in words.difference(self.words):
             m = _MARKED.fullmatch(w)
-            split[w] = m.groups() if m and m[1].decode().isalpha() else (w,)
+            split[w] = m.groups() if m and letters_only(m[1].decode()) else (w,)
         self.encode(list({p for ps in split.values() for p in ps}.difference(self.parts)))
         parts = self.parts
         self.words.update((w, parts[ps[0]] + parts[ps[1]] if len(ps) > 1 else parts[ps[0]]) for w, ps in split.items())
 
     def texts_ids(self, raw: list[bytes]) -> list[bytes]:
-        texts = [x.lower().split() for x in raw]
+        low = [x.lower() for x in raw]
+        whole = {i for i, x in enumerate(low) if any(s in x for s in self.special)}
+        texts = [[] if i in whole else x.split() for i, x in enumerate(low)]
         words = set().union(*texts)
         if not words <= self.words.keys():
             self.learn(words)
             if not words <= self.words.keys():  # emptied meanwhile
                 self.learn(words)
-        return [b"".join(map(self.words.__getitem__, t)) for t in texts]
+        return [self.whole_ids(raw[i]) if i in whole else b"".join(map(self.words.__getitem__, t)) for i, t in enumerate(texts)]
+
+    def whole_ids(self, raw: bytes) -> bytes:
+        return np.array(self.tokenizer.encode(raw.decode(), add_special_tokens=False).ids, "<u4").tobytes()
 
 
 def tokenizer_path() -> str:

@@ -219,6 +219,18 @@ def test_words_split_from_marks_keep_their_ids():
         assert w.texts_ids([x.encode()]) == [np.array(want, "<u4").tobytes()]
 
 
+def test_ids_are_those_of_the_tokenizer_as_loaded():
+    from tokenizers import Tokenizer
+
+    plain, w = Tokenizer.from_file(packing.tokenizer_path()), packing.WordIds(packing.tokenizer_path())
+    texts = ["TEKELİ.", "İİ!! a.", "a <|endoftext|> b", "A.<|startoftext|>B <|ENDOFTEXT|>", "<|ENDOFTEXT|> C.", "<|endoftext|", "\u0958. \ufb1d, x\u0958!"]
+    letters = [chr(c) for c in range(0x80, 0x30000) if chr(c).isalpha()]
+    texts += [" ".join(f"a{c}. {c}!," for c in letters[i : i + 500]) for i in range(0, len(letters), 500)]
+    got = w.texts_ids([x.encode() for x in texts])
+    wrong = [x[:40] for x, ids in zip(texts, got, strict=True) if ids != np.array(plain.encode(x, add_special_tokens=False).ids, "<u4").tobytes()]
+    assert not wrong
+
+
 def test_gif_round_trip(spark, hostile):
     writer = gif.LzwWriter()
     for data in (b"", b"a", bytes(64 * 9000), random.Random(2).randbytes(64 * 700), b"abc" * 50_000):
