@@ -2,10 +2,12 @@
 
 A version is a set of tiles and the manifest rows that list it. Tiles are written first; a reader takes the
 newest version that has a manifest, so a commit is one small write and running readers keep their version.
+A manifest may name the state of the streams that feed the index, which is thereby committed with it.
 """
 
 from __future__ import annotations
 
+import json
 from dataclasses import dataclass, field
 from functools import cached_property
 
@@ -72,7 +74,7 @@ class PairIndex:
         """A row a tile: bounded by sets times bands, whatever the data."""
         df = self.spark.read.parquet(f"{self.path}/manifest/version={self.version}")
         self.max_radius = df.agg(F.max("max_radius")).first()[0]
-        rows = df.drop("max_radius").where("n > 0").collect()
+        rows = df.drop("max_radius", "state").where("n > 0").collect()
         return sorted((Tile(**r.asDict()) for r in rows), key=lambda t: t.key)
 
     def admit(self, q: RankQuery) -> None:
@@ -98,7 +100,7 @@ class PairIndex:
         return self.rows.where(wanted)
 
 
-def write(pairs: DataFrame, path: str, wbands: int = W_BANDS, dbands: int = D_BANDS, dwidth: float = D_WIDTH, max_radius: float | None = None) -> PairIndex:
+def write(pairs: DataFrame, path: str, wbands: int = W_BANDS, dbands: int = D_BANDS, dwidth: float = D_WIDTH, max_radius: float | None = None, state: str | None = None) -> PairIndex:
     """A first or a further version of the index at ``path``. Rows are dealt by tile with a salt, so a tile
     larger than a task's share is several files, and sorted for tight page statistics."""
     spark = pairs.sparkSession
@@ -108,6 +110,8 @@ def write(pairs: DataFrame, path: str, wbands: int = W_BANDS, dbands: int = D_BA
     tiled.sortWithinPartitions("fset", "wband", "dband", "d2").write.mode("overwrite").partitionBy("fset", "wband", "dband").parquet(tiles)
     stored = spark.read.parquet(tiles) if not pairs.isEmpty() else tiled
     manifest = manifest_of(stored).withColumn("max_radius", F.lit(max_radius).cast("double"))
+    if state is not None:
+        manifest = manifest.withColumn("state", F.lit(state))
     manifest.coalesce(1).write.mode("overwrite").parquet(f"{path}/manifest/version={version}")
     return PairIndex(spark, path, version, max_radius)
 
@@ -122,6 +126,13 @@ def latest(spark: SparkSession, path: str) -> int | None:
     return None if found is None else int(found)
 
 
+def stream_state(spark: SparkSession, path: str) -> dict:
+    """The newest state that a version names: last applied batch of each stream, and the folder of scores."""
+    rows = spark.read.option("mergeSchema", "true").parquet(f"{path}/manifest")
+    found = rows.where("state is not null").agg(F.max_by("state", "version")).first()[0] if "state" in rows.columns else None
+    return json.loads(found) if found else {"applied": {}, "scores": None}
+
+
 def open_index(spark: SparkSession, path: str, version: int | None = None) -> PairIndex:
     version = latest(spark, path) if version is None else version
     if version is None:

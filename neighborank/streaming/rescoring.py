@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import json
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
@@ -45,20 +48,27 @@ def distinct_events(events: DataFrame, late: str = LATE) -> DataFrame:
 
 
 def rescore_stream(updates: DataFrame, path: str, objects: DataFrame, features: DataFrame, checkpoint: str) -> StreamingQuery:
-    """Apply (fset, feat_id, w, ts) updates to the index at ``path``, a version a micro-batch. A batch sets
-    scores, and versions carry the batch's number, so a batch that is replayed leaves the same state."""
+    """Apply (fset, feat_id, w, ts) updates to the index at ``path``, a version a micro-batch. Each version that
+    a stream writes carries the number of the last batch of every stream so far and the scores of all features,
+    so a replayed batch is known as such whoever else writes versions, and a score stays when no pair shows it.
+    Scores that the pairs show go before stored ones, as others may have changed them since."""
     spark = objects.sparkSession
 
     def step(batch: DataFrame, number: int) -> None:
         last = batch.groupBy("fset", "feat_id").agg(F.max(F.struct("ts", "w")).alias("u")).select("fset", "feat_id", "u.w")
-        done = pair_index.latest(spark, path)
-        if done is None or done > number + 1:
+        stream = spark.sparkContext.getLocalProperty("sql.streaming.queryId") or checkpoint
+        state = pair_index.stream_state(spark, path)
+        if state["applied"].get(stream, -1) >= number:
             return  # this batch is in already
         now = pair_index.open_index(spark, path)
         pairs = now.rows.select(*maintain.PAIR_COLUMNS)
         shown = pairs.groupBy("fset", "feat_id").agg(F.max("w").alias("w"))
-        current = maintain.rescored(features, shown)
+        stored = maintain.rescored(features, spark.read.parquet(f"{path}/{state['scores']}")) if state["scores"] else features
+        current = maintain.rescored(stored, shown)
+        after, scores = maintain.rescored(current, last), f"scores/{uuid.uuid4().hex}"
+        after.select("fset", "feat_id", "w").write.parquet(f"{path}/{scores}")
+        state = {"applied": state["applied"] | {stream: number}, "scores": scores}
         touched = maintain.affected_by_raise(pairs, current, last).unionByName(pairs.join(last.select("fset", "feat_id"), ["fset", "feat_id"], "left_semi").select("fset", "obj_id")).distinct()
-        pair_index.write(maintain.rebuild(maintain.refresh(pairs, last), objects, maintain.rescored(current, last), touched), path)
+        pair_index.write(maintain.rebuild(maintain.refresh(pairs, last), objects, after, touched), path, state=json.dumps(state))
 
     return updates.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()

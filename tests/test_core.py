@@ -13,6 +13,7 @@ from neighborank.operators import baselines, checks, cost, index, maintain, mate
 from neighborank.plans import registry
 from neighborank.scratch import path
 from neighborank.sources import derive, points
+from neighborank.streaming import rescoring
 
 PAIRS = "fset int, obj_id bigint, feat_id bigint, d2 bigint, d double, w double"
 
@@ -202,6 +203,30 @@ def test_maintenance_equals_rebuild(spark, seed):
         assert checks.same_rows(got, pairs)
 
 
+def test_rescore_stream_keeps_batches_and_hidden_scores(spark, tmp_path):
+    o = points.objects_of(spark, [(1, 0, 0), (2, 1000, 0)])
+    f = points.features_of(spark, [(1, 1, 10, 0, 0.5), (1, 2, 20, 0, 0.9), (1, 3, 30, 0, 0.3)])
+    at, source, mark = path(spark, "rescored"), str(tmp_path / "updates"), str(tmp_path / "mark")
+    for _ in range(4):  # other writers' versions come first
+        index.write(rebuilt(o, f), at)
+    schema, now = "fset int, feat_id bigint, w double, ts timestamp", f
+
+    def arrive(rows):
+        nonlocal now
+        df = spark.createDataFrame(rows, schema.replace("timestamp", "string")).withColumn("ts", F.to_timestamp("ts"))
+        df.coalesce(1).write.mode("append").parquet(source)
+        now = maintain.rescored(now, df).cache()
+        rescoring.rescore_stream(rescoring.source(spark, source, df.schema), at, o, f, mark).awaitTermination()
+        assert checks.same_rows(index.open_index(spark, at).rows.select(*maintain.PAIR_COLUMNS), rebuilt(o, now))
+
+    arrive([(1, 2, 0.1, "2020-01-01 00:00:00")])  # object 1 holds it no more
+    arrive([(1, 3, 0.05, "2020-01-01 00:01:00")])
+    index.write(index.open_index(spark, at).rows.select(*maintain.PAIR_COLUMNS), at)
+    arrive([(1, 1, 0.01, "2020-01-01 00:02:00")])  # 2 comes back with its new score
+    assert len(index.stream_state(spark, at)["applied"]) == 1
+    assert index.latest(spark, at) == 8
+
+
 def test_zero_scored_neighbour_returns_after_delete(spark):
     o = points.objects_of(spark, [(1, 0, 0)])
     f = points.features_of(spark, [(1, 1, 10, 0, 0.0), (1, 2, 20, 0, 0.0), (1, 3, 30, 0, 0.5)])
