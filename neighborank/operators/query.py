@@ -195,21 +195,34 @@ def single_set(rows: Iterator[tuple[int, int, float]], k: int) -> list[tuple[int
 
 
 def batch(index: PairIndex, queries: DataFrame, objects: DataFrame | None = None) -> DataFrame:
-    """(query_id, rank, obj_id, score) of many queries (query_id, k, cond, r, fsets, agg) in one scan. The
-    queries are broadcast, so their number is checked."""
-    n = queries.limit(10_001).count()
-    if n > 10_000:
+    """(query_id, rank, obj_id, score) of many queries (query_id, k, cond, r, fsets, agg, and for wsum weights, a
+    map by set) in one scan. The queries are broadcast, so their number is checked. With ``objects`` answers of
+    fewer than k objects are completed by zeros, as those of single queries are."""
+    asked = queries.limit(10_001).collect()
+    if len(asked) > 10_000:
         raise ValueError("at most 10,000 queries a batch; split them")
-    each = queries.withColumn("fset", F.explode("fsets")).withColumn("n_sets", F.size("fsets"))
+    weighted = "weights" in queries.columns
+    if not weighted and any(a["agg"] == "wsum" for a in asked):
+        raise ValueError("wsum needs a column of weights")
+    for a in asked:
+        index.admit(RankQuery(k=a["k"], cond=a["cond"], r=a["r"], fsets=tuple(a["fsets"]), agg=a["agg"], weights=(weighted and a["weights"]) or {}))
+    weight = F.coalesce(F.element_at("weights", F.col("fset")).cast("double"), F.lit(1.0)) if weighted else F.lit(1.0)
+    each = queries.withColumn("fset", F.explode("fsets")).withColumn("n_sets", F.size("fsets")).withColumn("weight", weight).drop("weights")
     rows = index.rows.join(F.broadcast(each), "fset")
     d2, d, w, r = F.col("d2").cast("double"), F.col("d"), F.col("w"), F.col("r").cast("double")
     v = F.when(F.col("cond") == "rng", F.when(d2 <= r * r, w)).when(F.col("cond") == "nn", F.when(F.col("is_nn"), w)).otherwise(scoring.influence(d, w, r))
-    partials = rows.withColumn("v", v).where("v is not null").groupBy("query_id", "k", "agg", "n_sets", "obj_id", "fset").agg(F.max("v").alias("v"))
+    partials = rows.withColumn("v", v).where("v is not null").groupBy("query_id", "k", "agg", "n_sets", "obj_id", "fset", "weight").agg(F.max("v").alias("v"))
     lowest = F.when(F.count("v") < F.col("n_sets"), F.lit(0.0)).otherwise(F.min("v"))
-    totals = partials.groupBy("query_id", "k", "agg", "n_sets", "obj_id").agg(F.sum("v").alias("s"), F.max("v").alias("m"), lowest.alias("l"))
-    score = F.when(F.col("agg") == "sum", F.col("s")).when(F.col("agg") == "max", F.col("m")).otherwise(F.col("l"))
+    totals = partials.groupBy("query_id", "k", "agg", "n_sets", "obj_id").agg(F.sum("v").alias("s"), F.max("v").alias("m"), lowest.alias("l"), F.sum(F.col("v") * F.col("weight")).alias("ws"))
+    score = F.when(F.col("agg") == "sum", F.col("s")).when(F.col("agg") == "wsum", F.col("ws")).when(F.col("agg") == "max", F.col("m")).otherwise(F.col("l"))
     order = Window.partitionBy("query_id").orderBy(F.round("score", TIE_DECIMALS).desc(), "obj_id")
-    ranked = totals.withColumn("score", score).withColumn("rank", F.row_number().over(order)).where("rank <= k")
+    scored = totals.select("query_id", "k", "obj_id", score.alias("score"))
+    if objects is not None and asked:
+        # zeros count only where fewer than k objects score more, so they are among the first 2k ids
+        first = objects.select("obj_id").orderBy("obj_id").limit(2 * max(a["k"] for a in asked))
+        zeros = first.crossJoin(F.broadcast(queries.select("query_id", "k"))).select("query_id", "k", "obj_id", F.lit(0.0).alias("score"))
+        scored = scored.unionByName(zeros).groupBy("query_id", "k", "obj_id").agg(F.max("score").alias("score"))
+    ranked = scored.withColumn("rank", F.row_number().over(order)).where("rank <= k")
     return ranked.select("query_id", "rank", "obj_id", "score")
 
 

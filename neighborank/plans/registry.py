@@ -68,7 +68,7 @@ def built(strategy: str, **options) -> Callable:
 def batch(spark, d):
     rows = [(1, 5, "rng", 100_000, [1, 2], "sum"), (2, 5, "nn", 1, [1, 2], "sum"), (3, 5, "inf", 100_000, [2], "sum"), (4, 5, "rng", 50_000, [1, 2], "max")]
     queries = spark.createDataFrame(rows, "query_id int, k int, cond string, r bigint, fsets array<int>, agg string")
-    return query.batch(indexed(spark, d), queries).select("query_id", F.col("rank").cast("long").alias("rank"), "obj_id", F.round("score", 6).alias("score"))
+    return query.batch(indexed(spark, d), queries, derive.objects(spark, d)).select("query_id", F.col("rank").cast("long").alias("rank"), "obj_id", F.round("score", 6).alias("score"))
 
 
 def skyline_size(spark, d):

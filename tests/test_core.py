@@ -162,6 +162,20 @@ def test_zero_fill_and_empty_sets(spark, stored, tied):
     assert answers(scoring.brute_force(o.limit(0), f, RankQuery(k=2))) == []
 
 
+def test_batch_equals_single_queries(spark, stored, tied):
+    o, f = tied
+    asked = [RankQuery(k=30, r=0), RankQuery(k=30, r=60_000, agg="min"), RankQuery(k=4, r=100_000, agg="wsum", weights={1: 2.0, 2: 0.5}), RankQuery(k=3, cond="nn", r=1, agg="max"), RankQuery(k=30, r=0, agg="wsum")]
+    rows = [(i, q.k, q.cond, q.r, list(q.fsets), q.agg, dict(q.weights)) for i, q in enumerate(asked)]
+    queries = spark.createDataFrame(rows, "query_id int, k int, cond string, r bigint, fsets array<int>, agg string, weights map<int,double>")
+    got = query.batch(stored, queries, o).cache()
+    for i, q in enumerate(asked):
+        assert answers(got.where(F.col("query_id") == i)) == answers(query.scan_index(stored, q, o)) == answers(scoring.brute_force(o, f, q))
+    with pytest.raises(ValueError, match="weights"):
+        query.batch(stored, queries.drop("weights"), o)
+    with pytest.raises(ValueError, match="aggregate"):
+        query.batch(stored, queries.withColumn("agg", F.lit("median")), o)
+
+
 def test_capped_index_refuses_larger_radii(spark, tied):
     o, f = tied
     ix = index.write(materialize.build(o, f, "exhaustive", max_radius=100_000), path(spark, "capped"), max_radius=100_000)
