@@ -3,7 +3,8 @@
 ``decode`` reads GIF87a/89a: colour tables, graphic control extensions, interlacing, LZW code streams with
 early or deferred clear codes, disposal (keep, background, previous) and transparency; it yields composed
 frames with their delays. ``encode`` writes bytes losslessly as palette indices, one frame for each block of
-rows. ``media_rows`` gives one row a frame with its time and a colour histogram.
+rows. ``with_frames`` adds the timed frames of each file as a column: place, start, delay, the colours that the
+frame's own area shows once composed, and a histogram of each colour channel; ``media_rows`` gives a row a frame.
 
 Cases: a null or empty payload is stored as 64 zero bytes; equal payloads give equal bytes; a truncated or
 foreign file raises ValueError; long payloads become several frames.
@@ -14,6 +15,7 @@ from __future__ import annotations
 import hashlib
 import struct
 import zlib
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -21,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import raw_texts, slices, text_or_empty
+from .common import cut, raw_texts, slices, text_or_empty
 
 WIDTH = 64
 FRAME_ROWS = 4096
@@ -165,9 +167,11 @@ def lzw_decode(stream: bytes, bits: int, expected: int) -> bytes:
 class Frame:
     index: int
     delay: int
+    left: int
+    top: int
     width: int
     height: int
-    rgb: np.ndarray  # height x width x 3, as composed on the screen
+    rgb: np.ndarray  # screen height x width x 3, as composed
     indices: bytes  # of the frame itself
 
 
@@ -183,34 +187,33 @@ def _interlaced(rows: int) -> np.ndarray:
     return np.concatenate([np.arange(a, rows, b) for a, b in ((0, 8), (4, 8), (2, 4), (1, 2))])
 
 
-def decode(data: bytes, compose: bool = True) -> list[Frame]:
-    """Frames of a GIF, composed on its screen; with ``compose`` off only the frames' own indices."""
+def decode(data: bytes) -> list[Frame]:
+    """Frames of a GIF, composed on its screen."""
     if data[:6] not in (b"GIF87a", b"GIF89a"):
         raise ValueError("not a GIF")
     try:
-        return _decode(data, compose)
+        return list(_decode(data))
     except (IndexError, struct.error) as e:
         raise ValueError("truncated GIF") from e
 
 
-def _decode(data: bytes, compose: bool) -> list[Frame]:
+def _decode(data: bytes) -> Iterator[Frame]:
     width, height, packed, background, _ = struct.unpack_from("<HHBBB", data, 6)
     at, common = 13, None
     if packed & 0x80:
         n = 3 << ((packed & 7) + 1)
         common, at = np.frombuffer(data[at : at + n], np.uint8).reshape(-1, 3), at + n
-    blank = np.zeros((height, width, 3), np.uint8) if compose else None
-    if compose and common is not None and background < len(common):
+    blank = np.zeros((height, width, 3), np.uint8)
+    if common is not None and background < len(common):
         blank[:] = common[background]
-    screen = blank.copy() if compose else None
-    frames: list[Frame] = []
-    delay = disposal = 0
+    screen = blank.copy()
+    delay = disposal = count = 0
     clear_index = None
     while True:
         kind = data[at]
         at += 1
         if kind == 0x3B:
-            return frames
+            return
         if kind == 0x21:
             label = data[at]
             body, at = _blocks(data, at + 1)
@@ -234,20 +237,23 @@ def _decode(data: bytes, compose: bool) -> list[Frame]:
                 ordered = np.empty_like(grid)
                 ordered[_interlaced(h)] = grid
                 grid = ordered
-            rgb = None
-            if compose:
-                before = screen.copy()
-                place = screen[y : y + h, x : x + w]
-                part = grid[: place.shape[0], : place.shape[1]]
-                colours = palette[np.minimum(part, len(palette) - 1)]
-                shown = np.ones(part.shape, bool) if clear_index is None else part != clear_index
+            if palette is None or not len(palette):
+                raise ValueError("frame without a palette")
+            before = screen.copy() if disposal == 3 else None
+            place = screen[y : y + h, x : x + w]
+            part = grid[: place.shape[0], : place.shape[1]]
+            colours = palette[np.minimum(part, len(palette) - 1)]
+            if clear_index is None:
+                place[:] = colours
+            else:
+                shown = part != clear_index
                 place[shown] = colours[shown]
-                rgb = screen.copy()
-                if disposal == 2:
-                    screen[y : y + h, x : x + w] = blank[y : y + h, x : x + w]
-                elif disposal == 3:
-                    screen = before
-            frames.append(Frame(len(frames), delay, w, h, rgb, grid.tobytes()))
+            yield Frame(count, delay, x, y, w, h, screen.copy(), grid.tobytes())
+            count += 1
+            if disposal == 2:
+                screen[y : y + h, x : x + w] = blank[y : y + h, x : x + w]
+            elif disposal == 3:
+                screen = before
             delay, disposal, clear_index = 0, 0, None
         else:
             raise ValueError(f"unknown block {kind:#x}")
@@ -268,34 +274,57 @@ def encode(payload: bytes, writer: LzwWriter, width: int = WIDTH, rows: int = FR
     return b"".join([*out, b"\x3b"])
 
 
-def histogram(indices: bytes) -> np.ndarray:
-    return np.bincount(np.frombuffer(indices, np.uint8) >> 5, minlength=BINS)
+def histogram(channel: np.ndarray) -> np.ndarray:
+    return np.bincount(channel.ravel() >> 5, minlength=BINS)
 
 
 def padded(raw: bytes, unit: int = WIDTH) -> bytes:
     return raw + b"\0" * (-len(raw) % unit if raw else unit)
 
 
-def media_rows(files: DataFrame) -> DataFrame:
-    """One row a frame of each GIF in ``files`` (media_id, data binary): index, start in hundredths of a
-    second, delay, size and an 8-bin histogram of each colour channel."""
-    kind = files.schema["media_id"].dataType.simpleString()
+FRAME = "frame:int,starts:int,delay:int,left:int,top:int,width:int,height:int,red:array<bigint>,green:array<bigint>,blue:array<bigint>,shown:binary"
+_BARS = pa.list_(pa.int64())
+_FRAME = pa.struct([*((n, pa.int32()) for n in ("frame", "starts", "delay", "left", "top", "width", "height")), ("red", _BARS), ("green", _BARS), ("blue", _BARS), ("shown", pa.binary())])
+
+
+def frame_rows(data: bytes) -> list[dict]:
+    """The frames of a file as FRAME values, in order; ``starts`` sums the delays before, in hundredths of a
+    second. Histograms have 8 bins and count the whole composed screen; ``shown`` holds the frame's own area
+    as red bytes where all its colours are grey, else as red, green, blue triples."""
+    starts, rows = 0, []
+    for f in decode(data):
+        area = f.rgb[f.top : f.top + f.height, f.left : f.left + f.width]
+        red, green, blue = (f.rgb[:, :, c] for c in range(3))
+        bars = [histogram(red)]
+        grey = np.array_equal(red, green) and np.array_equal(red, blue)
+        bars += [bars[0], bars[0]] if grey else [histogram(green), histogram(blue)]
+        shown = np.ascontiguousarray(area[:, :, 0] if grey else area).tobytes()
+        rows.append(dict(zip(_FRAME.names, (f.index, starts, f.delay, f.left, f.top, f.width, f.height, *(b.tolist() for b in bars), shown), strict=True)))
+        starts += f.delay
+    return rows
+
+
+def with_frames(files: DataFrame, data: str = "data") -> DataFrame:
+    """``files`` with a column ``frames`` in the place of ``data``, and the stored form's size and digest
+    (media_bytes, media_sha256). Null and empty files have no frames."""
+    keep = [c for c in files.columns if c != data]
+    schema = ", ".join(f"`{c}` {files.schema[c].dataType.simpleString()}" for c in keep)
 
     def run(batches):
         for batch in batches:
-            for k in range(batch.num_rows):
-                data = batch.column(1)[k].as_py()
-                start, rows = 0, []
-                for f in decode(data) if data else []:
-                    bars = [np.bincount(f.rgb[:, :, c].ravel() >> 5, minlength=BINS).tolist() for c in range(3)]
-                    rows.append((f.index, start, f.delay, f.rgb.shape[1], f.rgb.shape[0], *bars))
-                    start += f.delay
-                names = ("frame", "starts", "delay", "width", "height", "red", "green", "blue")
-                kinds = [pa.int32()] * 5 + [pa.list_(pa.int64())] * 3
-                arrays = [batch.column(0).take(pa.array([k] * len(rows), pa.int64())), *[pa.array([r[i] for r in rows], t) for i, t in enumerate(kinds)]]
-                yield pa.RecordBatch.from_arrays(arrays, ["media_id", *names])
+            for a, b in slices(batch.column(len(keep)), 1 << 20):
+                part = batch.slice(a, b - a)
+                files_ = [x or b"" for x in part.column(len(keep)).to_pylist()]
+                frames = pa.array([frame_rows(x) if x else [] for x in files_], pa.list_(_FRAME))
+                arrays = [*part.columns[: len(keep)], frames, pa.array(map(len, files_), pa.int64()), pa.array([hashlib.sha256(x).hexdigest() for x in files_], pa.string())]
+                yield pa.RecordBatch.from_arrays(arrays, [*keep, "frames", "media_bytes", "media_sha256"])
+
+    return files.select(*keep, data).mapInArrow(run, f"{schema + ', ' if keep else ''}frames array<struct<{FRAME}>>, media_bytes bigint, media_sha256 string")
 
-    return files.select("media_id", "data").mapInArrow(run, f"media_id {kind}, frame int, starts int, delay int, width int, height int, red array<bigint>, green array<bigint>, blue array<bigint>")
+
+def media_rows(files: DataFrame) -> DataFrame:
+    """A row a frame of each GIF in ``files`` (media_id, data binary)."""
+    return with_frames(files.select("media_id", "data")).select("media_id", F.inline("frames"))
 
 
 def stored(docs: DataFrame) -> DataFrame:
@@ -313,23 +342,28 @@ def stored(docs: DataFrame) -> DataFrame:
 
 
 def read_back(media: DataFrame) -> DataFrame:
-    """Digests and histogram features of stored GIFs, from their decoded frames."""
+    """Digests and histogram features of stored grey GIFs, from their frame rows: the payload is what the
+    frames' own areas show, one after the other."""
     kind = media.schema["doc_id"].dataType.simpleString()
-    names = ("payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature")
-    kinds = (pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string())
 
     def run(batches):
         for batch in batches:
             told = []
-            for data in batch.column(2).to_pylist():
-                frames = decode(data, compose=False)
-                payload = b"".join(f.indices for f in frames)
-                bars = sum(histogram(f.indices) for f in frames)
-                told.append((len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-64:]), len(data), hashlib.sha256(data).hexdigest(), f"frames={len(frames)};centiseconds={sum(f.delay for f in frames)};histogram={'/'.join(map(str, bars))}"))
-            yield pa.RecordBatch.from_arrays([*batch.columns[:2], *[pa.array([t[i] for t in told], k) for i, k in enumerate(kinds)]], ["doc_id", "n_bytes", *names])
+            for shown in batch.column(2):
+                payload = b"".join(x.as_py() for x in shown)
+                told.append((len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-64:])))
+            arrays = [*batch.columns[:2], *(pa.array([t[i] for t in told], k) for i, k in enumerate((pa.int64(), pa.string(), pa.int64()))), *batch.columns[3:]]
+            yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"])
+
+    def bars(colour: str):
+        zeros = F.array_repeat(F.lit(0).cast("long"), BINS)
+        return F.array_join(F.aggregate("frames", zeros, lambda acc, f: F.zip_with(acc, f[colour], lambda x, y: x + y)), "/")
 
-    return media.mapInArrow(run, f"doc_id {kind}, n_bytes bigint, payload_bytes bigint, payload_sha256 string, tail_crc32 bigint, media_bytes bigint, media_sha256 string, feature string")
+    last = F.element_at("frames", -1)
+    feature = F.format_string("frames=%d;centiseconds=%d;red=%s;green=%s;blue=%s", F.size("frames"), last["starts"] + last["delay"], *(bars(c) for c in ("red", "green", "blue")))
+    rows = media.select("doc_id", "n_bytes", F.col("frames.shown").alias("shown"), "media_bytes", "media_sha256", feature.alias("feature"))
+    return rows.mapInArrow(run, f"doc_id {kind}, n_bytes bigint, payload_bytes bigint, payload_sha256 string, tail_crc32 bigint, media_bytes bigint, media_sha256 string, feature string")
 
 
 def op6_gif(spark, sf_dir: str) -> DataFrame:
-    return read_back(stored(spark.read.parquet(f"{sf_dir}/documents.parquet")))
+    return read_back(cut(with_frames(stored(spark.read.parquet(f"{sf_dir}/documents.parquet"))), "gif-frames"))

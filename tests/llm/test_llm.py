@@ -6,6 +6,7 @@ import hashlib
 import random
 import re
 import zipfile
+import zlib
 
 import numpy as np
 import pytest
@@ -236,9 +237,28 @@ def test_gif_round_trip(spark, hostile):
     for data in (b"", b"a", bytes(64 * 9000), random.Random(2).randbytes(64 * 700), b"abc" * 50_000):
         data = gif.padded(data)
         assert b"".join(f.indices for f in gif.decode(gif.encode(data, writer))) == data
-    got = gif.read_back(gif.stored(hostile[1])).collect()
-    want = sorted(hashlib.sha256(gif.padded((r[1] or "").encode())).hexdigest() for r in hostile[0])
-    assert sorted(r["payload_sha256"] for r in got) == want
+    long = spark.createDataFrame([(99, "é long " * 90_000)], "doc_id bigint, text string")  # several frames
+    docs = hostile[1].select("doc_id", "text").unionByName(long)
+    files = gif.stored(docs).cache()
+    got = gif.read_back(gif.with_frames(files)).collect()
+    stored = {r["data"]: r for r in files.collect()}
+    want = []
+    for i, t in [(r[0], r[1]) for r in hostile[0]] + [(99, "é long " * 90_000)]:
+        raw = (t or "").encode()
+        pad = gif.padded(raw)
+        file = gif.encode(pad, writer)
+        assert file in stored
+        screens, screen = [], np.zeros(0, np.uint8)
+        for at in range(0, len(pad), 64 * 4096):
+            block = np.frombuffer(pad[at : at + 64 * 4096], np.uint8)
+            screen = block if len(block) >= len(screen) else np.concatenate([block, screen[len(block) :]])
+            screens.append(screen)
+        bars = "/".join(map(str, sum(np.bincount(x >> 5, minlength=8) for x in screens)))
+        feature = f"frames={len(screens)};centiseconds={4 * len(screens)};red={bars};green={bars};blue={bars}"
+        want.append((i, len(raw), len(pad), hashlib.sha256(pad).hexdigest(), zlib.crc32(pad[-64:]), len(file), hashlib.sha256(file).hexdigest(), feature))
+    key = lambda r: (r[0] is None, r[0] or 0, r[1])
+    assert sorted(map(tuple, got), key=key) == sorted(want, key=key)
+    assert gif.with_frames(files.limit(0)).count() == 0
     for broken in (b"", b"GIF89a", b"GIF89a" + bytes(20)):
         with pytest.raises(ValueError):
             gif.decode(broken)
@@ -260,6 +280,9 @@ def test_gif_palette_disposal_and_transparency(spark):
     assert [f.rgb.reshape(4, 3).tolist() for f in frames] == [[[255, 0, 0]] * 4, [[0, 0, 255], *[[255, 0, 0]] * 3], [[255, 0, 0], [0, 255, 0], [255, 0, 0], [255, 0, 0]]]
     rows = gif.media_rows(spark.createDataFrame([(1, bytearray(data))], "media_id bigint, data binary")).collect()
     assert [r["starts"] for r in rows] == [0, 5, 10] and rows[0]["red"][7] == 4
+    assert bytes(rows[1]["shown"]) == bytes([0, 0, 255]) and bytes(rows[2]["shown"]) == bytes([255, 0, 0, 0, 255, 0])
+    with pytest.raises(ValueError, match="palette"):
+        gif.decode(data[:10] + b"\0" + data[11:13] + data[25:])
 
 
 def repeats_plain(rows, length):
@@ -341,26 +364,58 @@ def test_zip64_directory(tmp_path, monkeypatch):
 
 def test_quality(spark, hostile):
     rows, docs = hostile
+    more = [(50 + i, t, None, None, 0) for i, t in enumerate(["#*$ %&| <> " * 30, "- a line of a list\n" * 30, "... so on …\n" * 25, "1 22 333 4444. " * 20, "w" * 500 + " a" * 30, "\n".join(f"- {i} item of {i * 7} all told" for i in range(25))])]
+    rows, docs = rows + more, docs.unionByName(spark.createDataFrame(more, DOCS))
     got = quality.judge(docs).collect()
-    assert len(got) == len(rows)
-    for r in got:
-        text = next((t for i, t, *_ in rows if i == r["doc_id"]), None)
-        if r["doc_id"] is None:
-            continue
-        words = WORD.findall(text or "")
-        grams = collections.Counter(tuple(words[i : i + 8]) for i in range(len(words) - 7))
-        covered = {j for i in range(len(words) - 7) if grams[tuple(words[i : i + 8])] > 1 for j in range(i, i + 8)}
-        lines = [x for x in (text or "").split("\n") if WORD.search(x)]
-        assert (r["n_words"], r["word_chars"], r["n_repeat_words"], r["n_dup_lines"]) == (len(words), sum(map(len, words)), len(covered), len(lines) - len(set(lines)))
-        assert r["base_failed"] == (len(words) < 20 or 100 * len(covered) > 30 * len(words))
-        assert not (r["base_failed"] and r["kept"])
+    want = []
+    for i, t, *_ in rows:
+        text = t or ""
+        words = WORD.findall(text)
+        grams = collections.Counter(tuple(words[j : j + 8]) for j in range(len(words) - 7))
+        covered = {k for j in range(len(words) - 7) if grams[tuple(words[j : j + 8])] > 1 for k in range(j, j + 8)}
+        lines = [x for x in text.split("\n") if WORD.search(x)]
+        chars, symbols, dup = sum(map(len, words)), sum(text.count(c) for c in "#*$%&|<>"), len(lines) - len(set(lines))
+        base = len(words) < 20 or 100 * len(covered) > 30 * len(words)
+        solid = "".join(words).encode()
+        odd = [not 2 * len(words) <= chars <= 20 * len(words), symbols > len(words), 2 * dup > text.count("\n") + 1]
+        odd.append(2 * sum(33 <= c < 127 and not chr(c).isalpha() for c in solid) > len(solid))
+        odd.append(max((len(w.encode()) for w in words), default=0) > 400)
+        odd.append(sum(x.strip()[0] in "-*•●▪‣" for x in lines) > 0.9 * max(1, len(lines)))
+        odd.append(sum(x.strip().endswith(("...", "…")) for x in lines) > 0.3 * max(1, len(lines)))
+        want.append((i, len(words), chars, symbols, dup, len(covered), not (base or any(odd))))
+    key = lambda r: (r[0] is None, r[0] or 0, r)
+    assert sorted((tuple(r)[:-1] for r in got), key=key) == sorted(want, key=key)
+    assert all((r["rejected_by"] is None) == r["kept"] for r in got)
+    assert {"few_words", "repeated_words"} < {r["rejected_by"] for r in got}
     assert quality.judge(docs.limit(0)).count() == 0
+    assert sorted(map(str, got)) == sorted(map(str, quality.judge(docs.repartition(5)).collect()))
+
+
+def test_query_base_failed_is_the_base_rules(spark, tmp_path, hostile):
+    hostile[1].write.parquet(str(tmp_path / "documents.parquet"))
+    got = quality.op10_quality(spark, str(tmp_path)).collect()
+    texts = {i: t for i, t, *_ in hostile[0]}
+    for r in got:
+        if r["doc_id"] is not None:
+            doc = quality.Document((texts[r["doc_id"]] or "").encode())
+            assert r["base_failed"] == any(x.rejects(doc) for x in quality.BASE)
+
+
+def test_cascade_orders_by_rejection_per_cost(spark):
+    docs = spark.createDataFrame([(i, "a - b " * 30) for i in range(5)], "doc_id bigint, text string")
+    cheap = quality.Rule("cheap", lambda d: d.longest_word > 0 and d.n_words > 2)
+    dear = quality.Rule("dear", lambda d: d.n_repeat_words > 2)
+    vain = quality.Rule("vain", lambda d: d.n_lines > 900)
+    told = quality.estimate(docs, (vain, dear, cheap))
+    assert [r.name for r in quality.ordered(told)] == ["cheap", "dear", "vain"]
+    assert [(e.cost, e.selectivity) for e in told] == [(180, 0.0), (180 + 8 * 90, 1.0), (180 + 90, 1.0)]
 
 
-def test_cascade_orders_by_rejection_per_cost():
-    cheap = quality.Rule("cheap", lambda d: len(d.raw) > 2)
-    dear = quality.Rule("dear", lambda d: sum(range(20_000)) < 0)
-    assert [r.name for r in quality.ordered([b"abc"] * 5, (dear, cheap))] == ["cheap", "dear"]
+def test_rejected_documents_never_compute_later_measures():
+    doc = quality.Document(b"few words")
+    assert quality.first_rejection(doc, quality.BASE + quality.FURTHER) == "few_words"
+    assert doc.computed == {"words", "n_words"}
+    assert quality.first_rejection(doc, ()) is None and doc.computed == {"words", "n_words"}
 
 
 def test_pipeline_stages(spark):
