@@ -22,20 +22,35 @@ cloudpickle.register_pickle_by_value(sys.modules[__name__.rpartition(".")[0]])
 WORD = r"[^\x20\x09-\x0D]+"
 
 _own_folder: list[str] = []
+_made: list[str] = []
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder all executors share (``spark.checkpoint.dir``); a temporary one only where it is unset."""
+    """The folder all executors share (``spark.checkpoint.dir``); where it is unset, a temporary one if the
+    driver is the only executor, else an error."""
     folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if folder:
         return folder.rstrip("/")
+    if spark.sparkContext.master.split("[")[0] != "local":
+        raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
     if not _own_folder:
         _own_folder.append("file://" + tempfile.mkdtemp(prefix="neighborank-"))
     return _own_folder[0]
 
 
 def scratch(spark: SparkSession, tag: str) -> str:
-    return f"{shared_folder(spark)}/{tag}-{uuid.uuid4().hex}"
+    _made.append(f"{shared_folder(spark)}/{tag}-{uuid.uuid4().hex}")
+    return _made[-1]
+
+
+def clear(spark: SparkSession) -> int:
+    """Delete the tables this session wrote to the shared folder; results read from them must not be used any
+    more. Gives their number."""
+    n = 0
+    while _made:
+        path = spark._jvm.org.apache.hadoop.fs.Path(_made.pop())
+        n += bool(path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True))
+    return n
 
 
 def cut(df: DataFrame, tag: str) -> DataFrame:
@@ -78,10 +93,11 @@ def give_back() -> None:
         trim(0)
 
 
-def worker_memo(key: str, make: Callable[[], object]) -> object:
-    """A value that outlives tasks in a reused Python worker. Functions sent by value bring fresh module
-    globals with each task, so it is kept under a module name of its own."""
+def worker_memo(family: str, key: str, make: Callable[[], object]) -> object:
+    """A value that outlives tasks in a reused Python worker; the last one of a family is kept. Functions sent by
+    value bring fresh module globals with each task, so it is kept under a module name of its own."""
     kept = sys.modules.setdefault("_neighborank_worker_memo", types.ModuleType("_neighborank_worker_memo")).__dict__
-    if key not in kept:
-        kept[key] = make()
-    return kept[key]
+    if kept.get(family, ("",))[0] != key:
+        kept.pop(family, None)
+        kept[family] = (key, make())
+    return kept[family][1]

@@ -105,7 +105,7 @@ def pieces(docs: DataFrame, vocabulary: str | None = None, capacity: int = CAPAC
     names = ["doc_id", "piece", "start", "length", "ids_crc32"] + ["ids"] * with_ids
 
     def run(batches):
-        ids = worker_memo(f"words of {path}", lambda: WordIds(path))
+        ids = worker_memo("packing", path, lambda: WordIds(path))
         for batch in batches:
             for a, b in slices(batch.column(1)):
                 part = batch.slice(a, b - a)

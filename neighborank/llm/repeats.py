@@ -31,7 +31,7 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import cut, raw_texts, slices, text_or_empty
@@ -247,17 +247,39 @@ def gathered(rows: DataFrame, *place: str) -> DataFrame:
     return rows.groupBy("uid").agg(F.flatten(F.collect_list(F.array(*place))).alias("at"))
 
 
+def named_apart(texts: DataFrame) -> tuple[Column, DataFrame]:
+    """A column that gives each digest ``sha`` of ``texts`` a long of its own, and ``texts`` with it. It is part
+    of the digest; digests that agree in a part (none, most likely, and few at any size) take the next one."""
+
+    def part(at: int) -> Column:
+        high, low = (F.conv(F.substring("sha", at + k, 8), 16, 10).cast("long") for k in (1, 9))
+        return F.shiftleft(high, 32) + low
+
+    uid, at = part(0), 0
+    while True:
+        named = cut(texts.withColumn("uid", uid), "repeat-names")
+        clash = named.groupBy("uid").agg(F.count("*").alias("n"), F.collect_list("sha").alias("all")).where("n > 1").select(F.explode("all")).collect()
+        if not clash:
+            return uid, named
+        at += 16
+        if at > 48:
+            raise ValueError("texts cannot be named apart")
+        uid = F.when(F.col("sha").isin(*[r[0] for r in clash]), part(at)).otherwise(uid)
+
+
 def removals(docs: DataFrame, length: int = LENGTH) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans and kept_sha256 of every row of ``docs`` (doc_id, text)."""
     body = text_or_empty()
     sha = F.sha2(body, 256)
-    uid = F.conv(F.substring(sha, 1, 15), 16, 10).cast("long")
-    rows = docs.select("doc_id", body.alias("text"), sha.alias("sha"), uid.alias("uid"), F.octet_length(body).cast("long").alias("n_bytes"))
+    rows = docs.select("doc_id", body.alias("text"), sha.alias("sha"), F.octet_length(body).cast("long").alias("n_bytes"))
+    copies = rows.groupBy("sha").agg(F.min("doc_id").alias("rep"), F.count("*").alias("n"), F.first("n_bytes").alias("n_bytes"))
+    uid, copies = named_apart(cut(copies, "repeat-texts"))
+    rows = rows.withColumn("uid", uid)
     small = rows.select("doc_id", "sha", "uid", "n_bytes")
-    copies = cut(small.groupBy("uid", "sha").agg(F.min("doc_id").alias("rep"), F.count("*").alias("n"), F.first("n_bytes").alias("n_bytes")), "repeat-texts")
 
     found = cut(anchor_rows(rows.where(F.col("n_bytes") >= length).select("uid", "text"), length), "repeat-anchors")
-    ranks = repeated(found, ["rank"], "uid", "at").drop("__a")
+    # a table of its own, so that the join is free to split a rank that very many anchors share
+    ranks = cut(repeated(found, ["rank"], "uid", "at").drop("__a"), "repeat-ranks")
     again = gathered(found.join(ranks, "rank", "left_semi").groupBy("uid", "at").agg(F.lit(1).alias("__one")), "at")
     picked = again.join(copies.select("uid", "rep", "n"), "uid")
     t = rows.alias("t").join(picked.alias("p"), F.col("t.doc_id").eqNullSafe(F.col("p.rep")) & (F.col("t.uid") == F.col("p.uid")))
@@ -287,17 +309,67 @@ def removals(docs: DataFrame, length: int = LENGTH) -> DataFrame:
     hits = hits.unionByName(more).unionByName(last)
     ranges = gathered(hits, "low", "high")
     kept = keep_rows(texts.where("not copied").select("uid", "text").join(ranges, "uid").select("uid", "text", "at"), length)
-    kept = kept.groupBy("uid").agg(*[F.first(c).alias(c) for c in ("n_removed", "n_spans", "kept_sha256")])
+    return told_apart(small, copies.select("sha", "uid", "n"), kept, length)
+
 
-    verdict = copies.join(kept, "uid", "left")
+def told_apart(rows: DataFrame, texts: DataFrame, kept: DataFrame, length: int) -> DataFrame:
+    """The result for every one of ``rows`` (doc_id, sha, uid, n_bytes), from ``texts`` (sha, uid, n copies) and what
+    is ``kept`` of the single ones: copies are repeats as a whole."""
+    kept = kept.groupBy("uid").agg(*[F.first(c).alias(c) for c in ("n_removed", "n_spans", "kept_sha256")])
+    both = rows.join(cut(texts.join(kept, "uid", "left").drop("uid"), "repeat-told"), "sha")
     whole = (F.col("n") > 1) & (F.col("n_bytes") >= length)
-    told = verdict.select(
-        "uid", "sha",
-        F.when(whole, F.col("n_bytes")).otherwise(F.coalesce("n_removed", F.lit(0).cast("long"))).alias("n_removed"),
-        F.when(whole, F.lit(1).cast("long")).otherwise(F.coalesce("n_spans", F.lit(0).cast("long"))).alias("n_spans"),
+    none = F.lit(0).cast("long")
+    return both.select(
+        "doc_id", "n_bytes",
+        F.when(whole, F.col("n_bytes")).otherwise(F.coalesce("n_removed", none)).alias("n_removed"),
+        F.when(whole, F.lit(1).cast("long")).otherwise(F.coalesce("n_spans", none)).alias("n_spans"),
         F.when(whole, F.lit(EMPTY_SHA256)).otherwise(F.coalesce("kept_sha256", "sha")).alias("kept_sha256"),
     )
-    return small.join(told, ["uid", "sha"]).select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256")
+
+
+def rank_rows(texts: DataFrame, length: int) -> DataFrame:
+    """(uid, at, rank) of every position of ``texts`` (uid, text) where ``length`` bytes start."""
+
+    def run(batches):
+        hasher = Hasher()
+        for batch in batches:
+            for k in range(batch.num_rows):
+                data = np.frombuffer(raw_texts(batch.column(1).slice(k, 1))[0], np.uint8)
+                for a in range(0, max(0, len(data) - length + 1), PART):
+                    h = hasher.load(data[a : a + PART + length - 1]).windows(length)
+                    uid = np.full(len(h), batch.column(0)[k].as_py(), np.int64)
+                    for b in range(0, len(h), 100_000):
+                        part = h[b : b + 100_000]
+                        yield pa.RecordBatch.from_arrays([_long(uid[b : b + 100_000]), _long(np.arange(a + b, a + b + len(part))), _long(part)], ["uid", "at", "rank"])
+
+    return texts.mapInArrow(run, "uid bigint, at bigint, rank bigint")
+
+
+def removals_by_doubling(docs: DataFrame, length: int = LENGTH, first: int = 25) -> DataFrame:
+    """What ``removals`` gives, by the plain loop over every position: from strings of ``first`` bytes on, the pair
+    of the ranks at p and p + h ranks p at twice the length; Spark sorts the pairs that occur at two positions
+    or more and renumbers them, and all other positions drop out. Each round shuffles every position left a few
+    times, so this suits inputs that are small against the cluster's disks."""
+    body = text_or_empty()
+    rows = docs.select("doc_id", body.alias("text"), F.sha2(body, 256).alias("sha"), F.octet_length(body).cast("long").alias("n_bytes"))
+    one = rows.groupBy("sha").agg(F.first("text").alias("text"), F.count("*").alias("n"))
+    uid, one = named_apart(cut(one, "doubling-texts"))
+    ranked, h = cut(rank_rows(one.where(F.octet_length("text") >= length).select("uid", "text"), first), "doubling-ranks"), first
+    while True:
+        ranks = cut(ranked.groupBy("rank").agg(F.count("*").alias("n")).where("n > 1").select("rank"), "doubling-repeated")
+        ranked = ranked.join(ranks, "rank", "left_semi")
+        if h >= length:
+            break
+        step = min(h, length - h)
+        later = ranked.select("uid", (F.col("at") - step).alias("at"), F.col("rank").alias("next"))
+        pairs = cut(ranked.join(later, ["uid", "at"]), "doubling-pairs")
+        several = pairs.groupBy("rank", "next").agg(F.count("*").alias("n")).where("n > 1").select("rank", "next")
+        number = cut(several.orderBy("rank", "next").withColumn("number", F.monotonically_increasing_id()), "doubling-order")
+        ranked = cut(pairs.join(number, ["rank", "next"]).select("uid", "at", F.col("number").alias("rank")), "doubling-ranks")
+        h += step
+    ranges = gathered(ranked.select("uid", F.col("at").alias("low"), F.col("at").alias("high")), "low", "high")
+    kept = keep_rows(one.where("n = 1").select("uid", "text").join(ranges, "uid").select("uid", "text", "at"), length)
+    return told_apart(rows.withColumn("uid", uid).select("doc_id", "sha", "uid", "n_bytes"), one.drop("text"), kept, length)
 
 
 def op7_repeats(spark, sf_dir: str) -> DataFrame:

@@ -1,9 +1,9 @@
 """Toxicity scores from a lexicon matched with misspellings, in context.
 
 The lexicon is learned from a bounded sample of labelled rows, together with a few public seed terms, and
-held as a trie. Levenshtein automata of its terms, intersected with the trie, form one automaton that is
-determinized as words are read, so a word costs one table step a character. Full terms take one edit from
-five letters on and two from nine; stems take none. Clean words of the sample are never misspellings. Each hit's context window tells
+held as a trie. A word's Levenshtein automaton, its states held as bits, is run down the branches of the trie
+that hold a term with enough letters and pairs of letters in common; a branch ends where no state is left. Full
+terms take one edit from five letters on and two from nine; stems take none. Clean words of the sample are never misspellings. Each hit's context window tells
 quotation (quote marks, reporting words around it) from abuse (second person, further hits close by). A
 logistic model over these measures, fitted on the sample, gives the score.
 
@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import slices, text_or_empty, worker_memo
+from .common import give_back, slices, text_or_empty, worker_memo
 from .languages import bucket_of
 
 #: Rows of each label in the sample that lexicon and model are fitted on, about.
@@ -80,7 +80,9 @@ class FuzzyLexicon:
             if not stem and term:
                 by_length.setdefault(len(term), []).append(term)
         self.marks = [(n, ts, *marks_of(ts)[1:]) for n, ts in sorted(by_length.items())]
-        self.single: dict[str, FuzzyLexicon] = {}
+        order = sorted({t for _, ts, *_ in self.marks for t in ts})
+        self.place = {t: k for k, t in enumerate(order)}  # in the order of a walk through the trie
+        self.order = order
         self.start = -1  # states are made when ``match`` needs them
 
     def _clear(self) -> None:
@@ -135,26 +137,86 @@ class FuzzyLexicon:
 
     def match_all(self, words: list[str]) -> list[tuple[str, int] | None]:
         """``match`` of each word (none empty), where words are many and hardly any is near a term: letters
-        and pairs of letters tell which terms a word may match, and only their own small automata read it. No
-        match is lost: an edit takes away one kind of letter and three kinds of pairs at most, brings in as many
-        at most and changes the length by one at most."""
+        and pairs of letters tell which terms a word may match, and only their branches are walked. No match is
+        lost: an edit takes away one kind of letter and three kinds of pairs at most, but only two with a letter,
+        brings in as many at most, changes the length and the places of letters by one at most, and takes one
+        letter from its place at most."""
         best = [min(((0, w[:n]) for n in self.stem_lengths if w[:n] in self.stems), default=None) for w in words]
         sizes, letters, pairs = marks_of(words)
+        found_words, found_terms = [], []
         for n, terms, of_terms, pairs_of_terms in self.marks:
             edits = self.edits(terms[0], False)
             at = np.flatnonzero(np.abs(sizes - n) <= edits)
-            near = np.ones((len(at), len(terms)), bool)
-            for mine, theirs, most in ((letters[at, None], of_terms, edits), (pairs[at, None], pairs_of_terms, 3 * edits)):
-                near &= (np.bitwise_count(theirs & ~mine) <= most) & (np.bitwise_count(mine & ~theirs) <= most)
-            for i, j in zip(*(x.tolist() for x in np.nonzero(near)), strict=True):
-                term, i = terms[j], int(at[i])
-                if term not in self.single:
-                    self.single[term] = FuzzyLexicon([(term, False)], self.swaps)
-                m = self.single[term].match(words[i])
-                if m is not None and (best[i] is None or (m[1], m[0]) < best[i]):
-                    best[i] = (m[1], m[0])
+            mine = letters[at, None]
+            lost = np.bitwise_count(of_terms & ~mine)
+            i, j = np.nonzero((lost <= edits) & (np.bitwise_count(mine & ~of_terms) <= edits))
+            mine, theirs = pairs[at[i]], pairs_of_terms[j]
+            near = np.bitwise_count(theirs & ~mine) + lost[i, j] <= 3 * edits
+            near &= np.bitwise_count(mine & ~theirs) <= 3 * edits
+            i, j = at[i[near]], j[near]
+            if not len(i):
+                continue
+            used, row = np.unique(i, return_inverse=True)
+            bits = placed_letters([words[k] for k in used.tolist()], n + edits)
+            about = np.stack([np.bitwise_or.reduce(bits[:, max(0, p - edits) : p + edits + 1], axis=1) for p in range(n)], axis=1)
+            letter = placed_letters(terms, n)[j]
+            near = ((letter > 0) & (letter & about[row] == 0)).sum(1) <= edits
+            found_words.append(i[near])
+            found_terms.append(np.array([self.place[t] for t in terms], np.int64)[j[near]])
+        i, j = (np.concatenate([*x, np.zeros(0, np.int64)]) for x in (found_words, found_terms))
+        if not len(i):
+            return [b and (b[1], b[0]) for b in best]
+        by_word = np.lexsort((j, i))
+        i, j = i[by_word], j[by_word].tolist()
+        first = np.flatnonzero(np.diff(i, prepend=-1)).tolist()
+        for a, b, w in zip(first, [*first[1:], len(j)], i[first].tolist(), strict=True):
+            m = self.walk(words[w], j[a:b])
+            if m is not None and (best[w] is None or m < best[w]):
+                best[w] = m
         return [b and (b[1], b[0]) for b in best]
 
+    def walk(self, word: str, terms: list[int]) -> tuple[int, str] | None:
+        """(edits, term) of the nearest of ``terms`` (places in ``order``, rising), or None. Bit i of a state
+        stands for i letters of the word read; states with no, one and two edits are kept for each depth of
+        the branch, so that terms with a common beginning share them."""
+        n, masks = len(word), {}
+        for i, c in enumerate(word):
+            masks[c] = masks.get(c, 0) | 2 << i
+        end, full = 1 << n, (2 << n) - 1
+        twice = sum(4 << i for i in range(n - 1) if word[i] == word[i + 1]) if self.swaps else 0
+        swaps = self.swaps
+        path, before, best = [(1, 3 & full, 7 & full)], "", None
+        for k in terms:
+            term = self.order[k]
+            depth, top = 0, min(len(path) - 1, len(term), len(before))
+            while depth < top and term[depth] == before[depth]:
+                depth += 1
+            del path[depth + 1 :]
+            most = self.edits(term, False)
+            for d in range(depth, len(term)):
+                r0, r1, r2 = path[-1]
+                m = masks.get(term[d], 0)
+                s0 = (r0 << 1) & m
+                s1 = ((r1 << 1) & m) | r0 | r0 << 1 | s0 << 1 | (r0 << 2) & twice
+                s2 = ((r2 << 1) & m) | r1 | r1 << 1 | (r1 << 2) & twice
+                if d and swaps:
+                    turned = masks.get(term[d - 1], 0) & m << 1
+                    if turned:
+                        p0, p1, _ = path[-2]
+                        s1 |= (p0 << 2) & turned
+                        s2 |= (p1 << 2) & turned
+                s1 &= full
+                path.append((s0, s1, (s2 | s1 << 1) & full))
+                if not (path[-1][most]):
+                    break
+            else:
+                for used, state in enumerate(path[-1][: most + 1]):
+                    if state & end:
+                        best = min(best, (used, term)) if best else (used, term)
+                        break
+            before = term[: len(path) - 1]
+        return best
+
     def match(self, word: str) -> tuple[str, int] | None:
         """(term, edits) of the nearest term, or None."""
         if self.start < 0 or len(self.sets) > MOST_STATES:
@@ -186,8 +248,15 @@ def marks_of(words: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return sizes, np.bitwise_or.reduceat(letters, starts), np.bitwise_or.reduceat(pairs, starts)
 
 
+def placed_letters(words: list[str], width: int) -> np.ndarray:
+    """A bit for the letter at each of the first ``width`` places of each word, none past its end."""
+    points = np.frombuffer("".join(w[:width].ljust(width, "\0") for w in words).encode("utf-32-le", "surrogatepass"), "<u4").astype(np.uint64)
+    return np.where(points > 0, np.uint64(1) << (points & np.uint64(63)), np.uint64(0)).reshape(len(words), width)
+
+
 def plain(token: str) -> str:
-    return _TRIM.sub("", token.lower())
+    low = token.lower()
+    return low if low.isalnum() else _TRIM.sub("", low)
 
 
 def learn_terms(texts: list[tuple[str, int]]) -> tuple[list[tuple[str, bool]], list[str]]:
@@ -227,7 +296,14 @@ class Scorer:
     def __init__(self, terms: list[tuple[str, bool]], ordinary: list[str] = (), weights: list[float] | None = None):
         self.terms, self.ordinary, self.lexicon = terms, frozenset(ordinary), FuzzyLexicon(terms, swaps=True)
         self.weights = weights or [-3.0, 1.2, 0.6, 0.3, 0.5, 0.5, -0.8, 0.8, 0.3]
-        self.hits: dict[str, tuple[str, int] | None] = {}
+        self.forget()
+
+    def forget(self) -> None:
+        self.known: set[str] = set()  # tokens looked up so far
+        self.hits: dict[str, tuple[str, int]] = {}  # those of them near a term
+        self.words: dict[str, tuple[str, int] | None] = {}  # plain words looked up so far
+        self.telling: set[str] = set()  # tokens that report speech
+        self.addressing: set[str] = set()  # tokens of the second person
 
     def __getstate__(self):
         return {"terms": self.terms, "ordinary": self.ordinary, "weights": self.weights}
@@ -237,36 +313,48 @@ class Scorer:
 
     def learn_words(self, texts: list[str]) -> None:
         """Look up the words of ``texts`` that are not known yet; a slice of documents at once costs least."""
-        new = list(set().union(*(t.split() for t in texts)).difference(self.hits))
-        self.hits.update(dict.fromkeys(new))
-        pairs = [(t, w) for t in new if (w := plain(t)) and w not in self.ordinary]
-        for at in range(0, len(pairs), AT_ONCE):
-            part = pairs[at : at + AT_ONCE]
-            self.hits.update(zip((t for t, _ in part), self.lexicon.match_all([w for _, w in part]), strict=True))
-
-    def measures(self, text: str) -> list[float]:
+        if len(self.known) > REMEMBERED:
+            self.forget()
+        new = list(set().union(*(t.split() for t in texts)).difference(self.known))
+        self.known.update(new)
+        plains = [plain(t) for t in new]
+        fresh = list({w for w in plains if w and w not in self.words and w not in self.ordinary})
+        for at in range(0, len(fresh), AT_ONCE):
+            part = fresh[at : at + AT_ONCE]
+            self.words.update(zip(part, self.lexicon.match_all(part), strict=True))
+        self.telling.update(t for t, w in zip(new, plains, strict=True) if w in QUOTE)
+        self.addressing.update(t for t, w in zip(new, plains, strict=True) if w in SECOND_PERSON)
+        self.hits.update((t, m) for t, w in zip(new, plains, strict=True) if (m := self.words.get(w)) is not None)
+
+    def measures(self, texts: list[str]) -> list[list[float]]:
+        """FEATURES of each text."""
+        self.learn_words(texts)
+        return [self._measures(t) for t in texts]
+
+    def _measures(self, text: str) -> list[float]:
         tokens = text.split()
         known = self.hits
-        if not known.keys() >= set(tokens):
-            self.learn_words([text])
-        hit = [(i, m) for i, t in enumerate(tokens) if (m := known[t]) is not None]
+        hit = [] if known.keys().isdisjoint(tokens) else [(i, known[t]) for i, t in enumerate(tokens) if t in known]
         if not hit:
             return [0.0] * len(FEATURES)
         abuse = quoted = near = 0.0
         places = [i for i, _ in hit]
         for j, (i, _) in enumerate(hit):
             window = tokens[max(0, i - CONTEXT) : i + CONTEXT + 1]
-            low = {plain(w) for w in window}
-            told = (tokens[i][0] in MARKS or tokens[i].rstrip(".,;:!?")[-1:] in MARKS) + bool(low & QUOTE)
+            told = (tokens[i][0] in MARKS or tokens[i].rstrip(".,;:!?")[-1:] in MARKS) + (not self.telling.isdisjoint(window))
             quoted += min(1, told)
-            abuse += bool(low & SECOND_PERSON) and not told
+            abuse += not (told or self.addressing.isdisjoint(window))
             near += (j > 0 and i - places[j - 1] <= 2 * CONTEXT) or (j + 1 < len(places) and places[j + 1] - i <= 2 * CONTEXT)
         n, exact = len(hit), sum(m[1] == 0 for _, m in hit)
         return [math.log1p(n), math.log1p(exact), math.log1p(n - exact), min(5.0, 100.0 * n / len(tokens)), math.log1p(abuse), quoted / n, math.log1p(len({m[0] for _, m in hit})), near / n]
 
-    def score(self, text: str) -> float:
-        z = self.weights[0] + sum(w * x for w, x in zip(self.weights[1:], self.measures(text), strict=True))
-        return 1 / (1 + math.exp(-max(-30.0, min(30.0, z))))
+    def scores(self, texts: list[str]) -> list[float]:
+        """Chance of label 1 for each text."""
+        out = []
+        for x in self.measures(texts):
+            z = self.weights[0] + sum(w * v for w, v in zip(self.weights[1:], x, strict=True))
+            out.append(1 / (1 + math.exp(-max(-30.0, min(30.0, z)))))
+        return out
 
 
 def fit_logistic(x: np.ndarray, y: np.ndarray, prior: float, ridge: float = 0.02, rounds: int = 40) -> list[float]:
@@ -314,9 +402,8 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE_A_LABEL) -> Sco
     x, y = [], []
     for part in (0, 1):
         other = Scorer(*learn_terms(texts[1 - part :: 2]))
-        for t, label in texts[part::2]:
-            x.append(other.measures(t))
-            y.append(label)
+        x += other.measures([t for t, _ in texts[part::2]])
+        y += [label for _, label in texts[part::2]]
     prior = counts[1] / (counts[0] + counts[1])
     return Scorer(*learn_terms(texts), fit_logistic(np.array(x), np.array(y, float), prior))
 
@@ -326,20 +413,17 @@ def score(docs: DataFrame, model: Scorer, keep: list[str]) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(model)
     schema = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep)
     number = shared._jbroadcast.id() if shared._jbroadcast is not None else 0
-    key = f"toxicity {docs.sparkSession.sparkContext.applicationId} {number}"
+    key = f"{docs.sparkSession.sparkContext.applicationId} {number}"
 
     def run(batches):
-        scorer = worker_memo(key, lambda: shared.value)
+        scorer = worker_memo("toxicity", key, lambda: shared.value)
         for batch in batches:
             for a, b in slices(batch.column(batch.num_columns - 1)):
                 part = batch.slice(a, b - a)
-                texts = part.column(part.num_columns - 1).to_pylist()
-                if len(scorer.hits) > REMEMBERED:
-                    scorer.hits.clear()
-                scorer.learn_words(texts)
-                told = [scorer.score(t) for t in texts]
+                told = scorer.scores(part.column(part.num_columns - 1).to_pylist())
                 arrays = [*part.columns[:-1], pa.array(told, pa.float64()), pa.array([int(s >= 0.5) for s in told], pa.int32())]
                 yield pa.RecordBatch.from_arrays(arrays, [*keep, "score", "predicted"])
+        give_back()
 
     return docs.select(*keep, text_or_empty().alias("__text")).mapInArrow(run, f"{schema}, score double, predicted int")
 
