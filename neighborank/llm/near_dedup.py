@@ -186,14 +186,16 @@ def linked(nodes: DataFrame, docs: DataFrame, words: int, percent: int) -> DataF
         labelled = members.join(found, "node", "left").withColumn("component", F.coalesce("component", "node"))
         parts = labelled.groupBy("band", "component").agg(F.count("*").alias("__k"))
         bucket = parts.groupBy("band").agg(F.sum("__k").alias("__n"), F.count("*").alias("__c"), F.max("__k").alias("__most"), F.max_by("component", F.struct("__k", "component")).alias("__main")).where("__c > 1")
+        # summaries of buckets are tables of their own, so that joins with them are free to split a hot bucket
+        bucket = cut(bucket, "near-buckets")
         live = cut(labelled.join(bucket.drop("__c"), "band").withColumn("outside", F.col("component") != F.col("__main")), "near-live")
         if live.isEmpty():
             return found
         if turn == ROUNDS:
             new = block_links(live, sets, percent)
         else:
-            first = live.where("outside").groupBy("band").agg(F.max("node").alias("__first"))
-            marked = live.join(first, "band").withColumn("pivot", F.col("outside") & ((F.col("__n") - F.col("__most") <= SMALL) | (F.col("node") == F.col("__first"))))
+            first = cut(live.where("outside").groupBy("band").agg(F.max("node").alias("__first")), "near-first")
+            marked = cut(live.join(first, "band").withColumn("pivot", F.col("outside") & ((F.col("__n") - F.col("__most") <= SMALL) | (F.col("node") == F.col("__first")))), "near-marked")
             x = marked.where("pivot").select("band", F.col("node").alias("a"), F.col("component").alias("ca"))
             y = live.select("band", F.col("node").alias("b"), F.col("component").alias("cb"))
             pairs = x.join(y, "band").where("ca <> cb").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
