@@ -123,7 +123,8 @@ def bucket_of(id_column: str, buckets: int) -> Column:
 def fit(docs: DataFrame, sample: int = SAMPLE_A_LANGUAGE, families: dict[str, str] = FAMILY_OF) -> Hierarchy:
     """Fit on labelled ``docs`` (text, lang). The driver receives feature vectors of the sample only."""
     labelled = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull()).select("text", "lang")
-    counts = {r["lang"]: r["count"] for r in labelled.groupBy("lang").count().collect()}
+    # texts, not rows, are sampled: a text copied very often must not crowd out the others
+    counts = {r["lang"]: max(1, r["n"]) for r in labelled.groupBy("lang").agg(F.approx_count_distinct(F.xxhash64("text"), 0.02).alias("n")).collect()}
     space = 1 << 30
     share = F.lit(0).cast("long")
     for code, n in counts.items():

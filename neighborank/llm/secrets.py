@@ -16,7 +16,7 @@ from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import scratch, text_or_empty
+from .common import cut, scratch, text_or_empty
 
 
 @dataclass(frozen=True)
@@ -92,7 +92,7 @@ def ledger(docs: DataFrame, ledger_path: str | None = None, rules=RULES) -> Data
     spark = docs.sparkSession
     path = ledger_path or scratch(spark, "blob-ledger")
     blobs = addressed(docs)
-    todo = unseen(blobs, open_ledger(spark, path), rules)
+    todo = cut(unseen(blobs, open_ledger(spark, path), rules), "unseen-blobs")
     t = blobs.alias("t").join(todo.alias("u"), (F.col("t.doc_id").eqNullSafe(F.col("u.rep"))) & (F.col("t.blob") == F.col("u.blob")))
     text = F.col("t.text")
     spans = [F.when(~F.array_contains("u.had", r.key), found_by(r, i, text)).otherwise(F.array().cast(FOUND)) for i, r in enumerate(rules)]
@@ -104,14 +104,16 @@ def ledger(docs: DataFrame, ledger_path: str | None = None, rules=RULES) -> Data
 
 
 def scan(docs: DataFrame, ledger_path: str | None = None, rules=RULES) -> DataFrame:
-    """(doc_id, blob, found) for every row of ``docs``: the ledger joined back to all paths."""
-    return addressed(docs).select("doc_id", "blob").join(ledger(docs, ledger_path, rules), "blob")
+    """(doc_id, blob, found) for every row of ``docs``: the ledger joined back to all paths. Only blobs with
+    findings are joined; they are a table of their own, so that a blob with very many paths can be split."""
+    told = cut(ledger(docs, ledger_path, rules).where(F.size("found") > 0), "told-blobs")
+    return addressed(docs).select("doc_id", "blob").join(told, "blob", "left").withColumn("found", F.coalesce("found", F.array().cast(FOUND)))
 
 
 def redacted(docs: DataFrame, mark: str = "[secret]", rules=RULES) -> DataFrame:
     """``docs`` with every found span of its text replaced by ``mark``; n_chars follows, where there is one.
     Texts without findings, null ones included, stay as they are."""
-    known = ledger(docs, None, rules).where(F.size("found") > 0).select(F.col("blob").alias("__blob"), F.col("found").alias("__found"))
+    known = cut(ledger(docs, None, rules).where(F.size("found") > 0).select(F.col("blob").alias("__blob"), F.col("found").alias("__found")), "told-blobs")
     rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("__row"), F.sha2(text_or_empty(), 256).alias("__blob")).join(known, "__blob", "left")
     text = F.col("__row.text")
     start = F.struct(F.lit(0).alias("at"), F.lit("").alias("done"))

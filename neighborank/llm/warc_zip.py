@@ -158,7 +158,8 @@ def with_first(pages: DataFrame, least_bytes: int = 0) -> DataFrame:
     rows = pages.select("page_id", "url", body.alias("html"), F.sha1(body).alias("__sha"))
     several = rows.where(F.octet_length("html") >= least_bytes).groupBy("__sha").agg(F.min("page_id").alias("__first"), F.count("*").alias("__n")).where("__n > 1").drop("__n")
     other = F.when(~F.col("page_id").eqNullSafe(F.col("__first")), F.col("__first"))
-    return rows.join(several, "__sha", "left").select("page_id", "url", "html", other.alias("refers_to"))
+    # a table of its own, so that the join is free to split a payload with very many copies
+    return rows.join(cut(several, "warc-several"), "__sha", "left").select("page_id", "url", "html", other.alias("refers_to"))
 
 
 def write(rows: DataFrame, folder: str, archive_bytes: int = ARCHIVE_BYTES) -> DataFrame:
@@ -225,4 +226,4 @@ def op9_warc(spark, sf_dir: str) -> DataFrame:
     pages = spark.read.parquet(f"{sf_dir}/pages.parquet")
     folder = scratch(spark, "warc")
     manifest = write(with_first(pages), folder)
-    return read(manifest.repartition(max(1, min(200, manifest.count()))), folder, pages.schema["page_id"].dataType.simpleString())
+    return read(manifest.repartition(max(1, manifest.count())), folder, pages.schema["page_id"].dataType.simpleString())
