@@ -290,7 +290,7 @@ def removals(docs: DataFrame, length: int = LENGTH) -> DataFrame:
     def judged(items: DataFrame, tag: str, *same: str) -> tuple[DataFrame, DataFrame]:
         """Settled ranges, and the items to go into more closely: unsettled ones and their possible twins,
         which agree in the columns ``same``."""
-        both = repeated(items, ["k1", "k2"], "uid", "low")
+        both = cut(repeated(items, ["k1", "k2"], "uid", "low"), "repeat-again")
         again = F.col("__a").isNotNull()
         marked = items.join(both, ["k1", "k2"], "left").select("uid", *span, "rank", "number", again.alias("again"), (again & (F.xxhash64("uid", "low") == F.col("__a"))).alias("first"))
         marked = cut(marked, tag)
@@ -302,10 +302,10 @@ def removals(docs: DataFrame, length: int = LENGTH) -> DataFrame:
     wide = cut(name_rows(texts.select("uid", "text", "at"), length, 0).select("k1", "k2", "uid", *span, "rank", "number"), "repeat-wide")
     hits, open_ = judged(wide, "repeat-wide-judged", "rank")
     groups = cut(name_rows(body.join(gathered(open_, *span), "uid").select("uid", "text", "at"), length, 1), "repeat-groups")
-    cores = repeated(groups.withColumn("near", F.col("anchor") - GROUP * F.col("number")), ["c1", "c2"], "uid", "near").drop("__a")
+    cores = cut(repeated(groups.withColumn("near", F.col("anchor") - GROUP * F.col("number")), ["c1", "c2"], "uid", "near").drop("__a"), "repeat-cores")
     more, open_ = judged(groups.join(cores, ["c1", "c2"], "left_semi"), "repeat-groups-judged", "rank", "number")
     singles = cut(name_rows(body.join(gathered(open_, *span), "uid").select("uid", "text", "at"), length, 2).select("k1", "k2", "uid", "low", "high"), "repeat-singles")
-    last = singles.join(repeated(singles, ["k1", "k2"], "uid", "low").drop("__a"), ["k1", "k2"], "left_semi").select("uid", "low", "high")
+    last = singles.join(cut(repeated(singles, ["k1", "k2"], "uid", "low").drop("__a"), "repeat-last"), ["k1", "k2"], "left_semi").select("uid", "low", "high")
     hits = hits.unionByName(more).unionByName(last)
     ranges = gathered(hits, "low", "high")
     kept = keep_rows(texts.where("not copied").select("uid", "text").join(ranges, "uid").select("uid", "text", "at"), length)

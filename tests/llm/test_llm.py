@@ -107,6 +107,16 @@ def test_language_cases(spark, hostile):
     assert languages.accepted(clash, languages.fit(docs)).columns == clash.columns
 
 
+def test_copies_do_not_crowd_out_texts(spark):
+    """A language whose rows are nearly all copies of one text is learned from its other texts."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").where("lang is not null")
+    one = docs.where("lang = 'de'").orderBy("doc_id").limit(1)
+    copies = one.crossJoin(spark.range(100_000)).select(*docs.columns)
+    model = languages.fit(docs.unionByName(copies))
+    rows = docs.where("lang = 'de'").select("text").collect()
+    assert sum(model.predict(r["text"])[0] == "de" for r in rows) / len(rows) > 0.95
+
+
 def test_fuzzy_lexicon_matches_edit_distance():
     def distance(a, b):
         row = list(range(len(b) + 1))
@@ -127,6 +137,27 @@ def test_fuzzy_lexicon_matches_edit_distance():
         assert got is None or got[1] == want[0], w
 
 
+def test_walks_along_the_trie_equal_the_automaton():
+    """Swapped, doubled, lost and extra letters; shared beginnings, terms within terms, other alphabets."""
+    rng = random.Random(3)
+    terms = ["idiot", "idioten", "idiotische", "idiotisches", "pathetic", "scum", "schlampe", "ünnütz", "aaaaaaaaa", "stem", "worthless"]
+    for swaps in (False, True):
+        lexicon = toxicity.FuzzyLexicon([(t, False) for t in terms] + [("stemm", True)], swaps)
+        words = set(terms) | {"stemmed", "a", "x" * 80}
+        for _ in range(6000):
+            w = list(rng.choice(terms))
+            for _ in range(rng.randrange(4)):
+                i = rng.randrange(len(w))
+                w[i : i + 1] = rng.choice([[], [w[i], rng.choice("aeist")], [rng.choice("diotsü")], w[i : i + 1] * 2, ["q", "q"]])
+                if rng.random() < 0.4 and i + 1 < len(w):
+                    w[i], w[i + 1] = w[i + 1], w[i]
+                w = w or ["a"]
+            words.add("".join(w))
+        words = sorted(words)
+        for w, got in zip(words, lexicon.match_all(words), strict=True):
+            assert got == lexicon.match(w), (swaps, w)
+
+
 def test_toxicity_on_held_out_rows(spark):
     d = "/root/testdata/sf0.1"
     labels = spark.read.parquet(f"{d}/labels.parquet")
@@ -138,11 +169,12 @@ def test_toxicity_on_held_out_rows(spark):
 def test_toxicity_without_labels(spark, hostile):
     none = spark.createDataFrame([], "doc_id bigint, toxic int")
     model = toxicity.fit(hostile[1], none)
-    assert model.score("you idiot, you m0ron") > model.score("")
+    insult, empty = model.scores(["you idiot, you m0ron", ""])
+    assert insult > empty
     assert toxicity.score(hostile[1], model, ["doc_id"]).count() == len(hostile[0])
     assert toxicity.score(hostile[1].limit(0), model, ["doc_id"]).count() == 0
     one = spark.createDataFrame([(5, 1), (6, None), (None, 0)], "doc_id bigint, toxic int")
-    assert toxicity.fit(hostile[1], one).score("") == model.score("")
+    assert toxicity.fit(hostile[1], one).scores([""]) == [empty]
 
 
 def test_toxicity_sample_is_of_labels(spark, hostile):
@@ -170,7 +202,7 @@ def test_toxicity_learned_terms_match_misspelled(spark):
     for term, wrong in plants.items():
         assert model.lexicon.match(term)[1] == 0
         assert [model.lexicon.match(w) and model.lexicon.match(w)[0] for w in wrong] == [term] * len(wrong)
-    assert not any(model.measures("you blorvand here"))  # an ordinary word, though one letter away
+    assert not any(model.measures(["you blorvand here"])[0])  # an ordinary word, though one letter away
     told = [text("you", w) for wrong in plants.values() for w in wrong]
     fresh = spark.createDataFrame(list(enumerate(told + [text() for _ in range(20)])), "doc_id bigint, text string")
     got = {r["doc_id"]: r["predicted"] for r in toxicity.score(fresh, model, ["doc_id"]).collect()}
@@ -308,6 +340,31 @@ def test_repeats(spark, hostile):
     key = lambda r: (r[0] is None, r[0] or 0, r[1])
     assert sorted(got, key=key) == sorted(repeats_plain(rows, 200), key=key)
     assert repeats.removals(docs.limit(0)).count() == 0
+    few = [r for r in rows if len(r[1] or "") < 3000]
+    got = [tuple(r) for r in repeats.removals_by_doubling(spark.createDataFrame(few, DOCS)).collect()]
+    assert sorted(got, key=key) == sorted(repeats_plain(few, 200), key=key)
+    got = [tuple(r) for r in repeats.removals_by_doubling(spark.createDataFrame(few, DOCS), 90, 20).collect()]
+    assert sorted(got, key=key) == sorted(repeats_plain(few, 90), key=key)
+
+
+def test_repeats_in_parts(spark, monkeypatch):
+    """Texts beyond the size that is handled at once."""
+    monkeypatch.setattr(repeats, "PART", 1500)
+    rng = random.Random(8)
+    passage = "".join(rng.choice("abcdef gh") for _ in range(260))
+    parts = ["".join(rng.choice("ijklmn op") for _ in range(n)) for n in (1490, 1400, 4000, 700)]
+    texts = [parts[0] + passage + parts[1], parts[2] + passage[:230] + parts[3] + passage, passage, parts[3][:300], "\u00e9" * 5000]
+    rows = [(i, t, None, None, 0) for i, t in enumerate(texts)]
+    got = [tuple(r) for r in repeats.removals(spark.createDataFrame(rows, DOCS).coalesce(1)).collect()]
+    assert sorted(got) == sorted(repeats_plain(rows, 200))
+
+
+def test_digests_that_share_a_part_are_told_apart(spark):
+    shas = ["ab" * 32, "ab" * 8 + "cd" * 24, "ab" * 8 + "cd" * 8 + "ef" * 16, "01" * 32]
+    texts = spark.createDataFrame([(x,) for x in shas], "sha string")
+    uid, named = repeats.named_apart(texts)
+    assert named.select("uid").distinct().count() == 4
+    assert sorted(r[0] for r in texts.select(uid).collect()) == sorted(r["uid"] for r in named.collect())
 
 
 def test_ledger_scans_only_what_is_new(spark, hostile):
