@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from ..model import TIE_DECIMALS, RankQuery
 from ..operators import plane
+from . import geo
 
 
 def squared_radius(q: RankQuery) -> Column:
@@ -131,6 +132,6 @@ def restrict(objects: DataFrame, q: RankQuery) -> DataFrame:
 def brute_force(objects: DataFrame, features: DataFrame, q: RankQuery) -> DataFrame:
     """The definition: every pair of an object and a feature is scored."""
     objects = restrict(objects, q)
-    pairs = plane.pairs(objects.select("obj_id", "x", "y"), features.where(F.col("fset").isin(*q.fsets)))
+    pairs = plane.pairs(objects.select("obj_id", "x", "y"), features.where(F.col("fset").isin(*q.fsets)), geo.Space(q.metric))
     partials = pairs.groupBy("obj_id", "fset").agg(partial(q).alias("v"))
     return top(with_zeros(total_scores(partials, q), objects, q), q.k)

@@ -29,7 +29,8 @@ class RankQuery:
     feature's score, the best one among equally near) or inf (score halved every r of distance).
 
     ``radii`` overrides r for single feature sets. ``custom`` is a Column function of (d, w) that never rises
-    with d nor falls with w; it must be declared so by ``monotone``. ``where`` filters objects."""
+    with d nor falls with w; it must be declared so by ``monotone``. ``where`` filters objects. ``metric`` is that
+    of the distances, as in the index that answers."""
 
     k: int = 10
     cond: str = "rng"
@@ -42,6 +43,7 @@ class RankQuery:
     custom: Callable[[Column, Column], Column] | None = None
     monotone: bool = False
     where: Column | None = None
+    metric: str = "euclid"
 
     def __post_init__(self):
         if self.k < 1:

@@ -31,25 +31,38 @@ def _checked(name: str, q: RankQuery) -> None:
         raise NotSupported(f"{name} has no version for {q.cond}")
 
 
-def near_pairs(objects: DataFrame, features: DataFrame, radius: float) -> DataFrame:
+def near_pairs(objects: DataFrame, features: DataFrame, radius: float, space: geo.Space = geo.PLANE) -> DataFrame:
     """Pairs within ``radius``: an equi-join on cells about as wide as it, then the exact test."""
-    level = max(0, min(10, geo.BITS - max(1, int(max(1.0, radius)).bit_length())))
-    reach = int(radius) // (1 << (geo.BITS - level)) + 1
-    rows = materialize.ring_pairs(objects.select("obj_id", "x", "y"), features, level, reach, -1)
+    level = max(0, min(10, space.bits - max(1, int(max(1.0, radius)).bit_length())))
+    reach = int(radius) // space.width(level) + 1
+    rows = materialize.ring_pairs(objects.select("obj_id", "x", "y"), features, level, reach, -1, space)
     return rows.where(F.col("d2").cast("double") <= F.lit(float(radius) ** 2))
 
 
-def exact_scores(objects: DataFrame, features: DataFrame, q: RankQuery) -> DataFrame:
-    """Total scores of ``objects`` (obj_id, x, y) from the features."""
+def space_of(objects: DataFrame, features: DataFrame, q: RankQuery) -> geo.Space:
+    space = geo.Space.of(objects, features, metric=q.metric)
+    if not space.boxed:
+        raise NotSupported(f"cells do not bound {q.metric} distances")
+    return space
+
+
+def exact_scores(objects: DataFrame, features: DataFrame, q: RankQuery, space: geo.Space) -> DataFrame:
+    """Total scores of ``objects`` (obj_id, x, y) from the features. Nearest and influence scores come from
+    rings that widen until nothing unvisited can be nearer, or score more than the best so far even with the
+    set's best score."""
     features = features.where(F.col("fset").isin(*q.fsets))
     if q.cond == "rng":
-        rows = near_pairs(objects, features, max(q.radius(f) for f in q.fsets))
+        rows = near_pairs(objects, features, max(q.radius(f) for f in q.fsets), space)
+        partials = rows.groupBy("obj_id", "fset").agg(scoring.partial(q).alias("v"))
     elif q.cond == "nn":
-        rows = materialize.rings(objects, features, lambda best, found, wmax: found, CELL_LEVEL)
+        nearest = F.struct((-F.col("d2")).alias("nearness"), F.col("w").alias("w"))
+        found = materialize.rings(objects, features, nearest, lambda v, wmax, sure2: -v["nearness"] < sure2, CELL_LEVEL, space)
+        partials = found.select("obj_id", "fset", F.col("value.w").alias("v"))
     else:
-        # a feature beyond the ring loses at least what its distance costs the best score there is
-        rows = materialize.rings(objects, features, lambda best, found, wmax: F.lit(False), CELL_LEVEL)
-    return scoring.total_scores(rows.groupBy("obj_id", "fset").agg(scoring.partial(q).alias("v")), q)
+        value = scoring.influence(F.col("d"), F.col("w"), scoring.radius_of(q))
+        found = materialize.rings(objects, features, value, lambda v, wmax, sure2: v >= scoring.influence(F.sqrt(sure2), wmax, scoring.radius_of(q)), CELL_LEVEL, space)
+        partials = found.select("obj_id", "fset", F.col("value").alias("v"))
+    return scoring.total_scores(partials, q)
 
 
 def grouped_probe(objects: DataFrame, features: DataFrame, q: RankQuery, counters: dict | None = None) -> DataFrame:
@@ -58,23 +71,23 @@ def grouped_probe(objects: DataFrame, features: DataFrame, q: RankQuery, counter
     objects = scoring.restrict(objects, q)
     if counters is not None:
         counters["objects"] = objects.count()
-    return scoring.top(scoring.with_zeros(exact_scores(objects, features, q), objects, q), q.k)
+    return scoring.top(scoring.with_zeros(exact_scores(objects, features, q, space_of(objects, features, q)), objects, q), q.k)
 
 
-def _cells(objects: DataFrame, features: DataFrame, level: int) -> tuple[DataFrame, DataFrame]:
-    placed = objects.withColumn("cell", geo.cell(F.col("x"), F.col("y"), level))
+def _cells(objects: DataFrame, level: int, space: geo.Space) -> tuple[DataFrame, DataFrame]:
+    placed = objects.withColumn("cell", space.cell(F.col("x"), F.col("y"), level))
     return placed, regions.boxes(placed).select("cell", *[F.col(c).alias(f"o_{c}") for c in ("xlo", "ylo", "xhi", "yhi")], "n")
 
 
-def _feature_boxes(features: DataFrame, level: int) -> DataFrame:
-    return regions.feature_cells(features, level).select("fset", "fcell", "wmax", *[F.col(c).alias(f"f_{c}") for c in ("xlo", "ylo", "xhi", "yhi")])
+def _feature_boxes(features: DataFrame, level: int, space: geo.Space) -> DataFrame:
+    return regions.feature_cells(features, level, space).select("fset", "fcell", "wmax", *[F.col(c).alias(f"f_{c}") for c in ("xlo", "ylo", "xhi", "yhi")])
 
 
-def cell_bounds(boxes: DataFrame, summaries: DataFrame, q: RankQuery) -> DataFrame:
+def cell_bounds(boxes: DataFrame, summaries: DataFrame, q: RankQuery, space: geo.Space = geo.PLANE) -> DataFrame:
     """(cell, fset, ub, n): no object of the cell has a higher partial score. Both sides are summaries of at
     most 4**level cells, so their product is bounded."""
     both = summaries.crossJoin(F.broadcast(boxes))
-    near2, far2 = geo.box_min_d2("o_", "f_").cast("double"), geo.box_max_d2("o_", "f_").cast("double")
+    near2, far2 = space.box_min_d2("o_", "f_").cast("double"), space.box_max_d2("o_", "f_").cast("double")
     if q.cond == "rng":
         ub = F.max(F.when(near2 <= scoring.squared_radius(q), F.col("wmax")))
     elif q.cond == "inf":
@@ -94,25 +107,27 @@ def cell_totals(bounds: DataFrame, q: RankQuery) -> list[tuple[int, float, int]]
     return sorted(((r["cell"], r["ub"], r["n"]) for r in rows), key=lambda r: (-r[1], r[0]))
 
 
+def _kth(scores: DataFrame, k: int) -> float | None:
+    best = scores.orderBy(F.round("score", TIE_DECIMALS).desc(), "obj_id").limit(k).collect()
+    return round(best[-1]["score"], TIE_DECIMALS) if len(best) == k else None
+
+
 def _visit(objects: DataFrame, features: DataFrame, q: RankQuery, level: int, counters: dict | None, lean: bool) -> DataFrame:
-    placed, boxes = _cells(objects, features, level)
+    space = space_of(objects, features, q)
+    placed, boxes = _cells(objects, level, space)
     wanted = features.where(F.col("fset").isin(*q.fsets))
-    summaries = _feature_boxes(wanted, level)
-    queue = cell_totals(cell_bounds(boxes, summaries, q), q)
-    scores, at, size, opened = None, 0, 4, 0
+    summaries = cut(_feature_boxes(wanted, level, space), "bound-summaries")
+    queue = cell_totals(cell_bounds(boxes, summaries, q, space), q)
+    scores, kth, at, size, opened = None, None, 0, 4, 0
     while at < len(queue):
         wave = queue[at : at + size]
         at, size = at + len(wave), size * 2
         chosen = placed.where(F.col("cell").isin(*[c for c, _, _ in wave]))
         opened += sum(n for _, _, n in wave)
-        kth = None
-        if scores is not None:
-            best = scores.orderBy(F.round("score", TIE_DECIMALS).desc(), "obj_id").limit(q.k).collect()
-            kth = round(best[-1]["score"], TIE_DECIMALS) if len(best) == q.k else None
-        new = _lean_scores(chosen, wanted, summaries, q, kth, level) if lean else exact_scores(chosen.select("obj_id", "x", "y"), wanted, q)
+        new = _lean_scores(chosen, wanted, summaries, q, kth, space) if lean else exact_scores(chosen.select("obj_id", "x", "y"), wanted, q, space)
         scores = cut(new if scores is None else scores.unionByName(new), "bound-scores")
-        best = scores.orderBy(F.round("score", TIE_DECIMALS).desc(), "obj_id").limit(q.k).collect()
-        if len(best) == q.k and at < len(queue) and round(best[-1]["score"], TIE_DECIMALS) > queue[at][1]:
+        kth = _kth(scores, q.k)
+        if kth is not None and at < len(queue) and kth > queue[at][1]:
             break
     if counters is not None:
         counters |= {"objects": opened, "cells": at}
@@ -126,21 +141,27 @@ def object_bound(objects: DataFrame, features: DataFrame, q: RankQuery, counters
     return _visit(scoring.restrict(objects, q), features, q, level, counters, False)
 
 
-def _lean_scores(chosen: DataFrame, features: DataFrame, summaries: DataFrame, q: RankQuery, kth: float | None, level: int) -> DataFrame:
-    """Scores set by set; after each set, objects whose known partials and remaining bounds (from summaries,
-    by object) cannot reach the k-th score are given up."""
-    near2 = geo.square(F.greatest(F.lit(0).cast("long"), F.col("f_xlo") - F.col("x"), F.col("x") - F.col("f_xhi"))) + geo.square(F.greatest(F.lit(0).cast("long"), F.col("f_ylo") - F.col("y"), F.col("y") - F.col("f_yhi")))
-    near2 = near2.cast("double")
-    bound = F.max(F.when(near2 <= scoring.squared_radius(q), F.col("wmax"))) if q.cond == "rng" else F.max(scoring.influence(F.sqrt(near2), F.col("wmax"), scoring.radius_of(q)))
-    bounds = chosen.select("obj_id", "x", "y").crossJoin(F.broadcast(summaries)).groupBy("obj_id", "x", "y").pivot("fset", list(q.fsets)).agg(F.coalesce(bound, F.lit(0.0)))
-    state = bounds.select("obj_id", "x", "y", *[F.coalesce(F.col(str(f)), F.lit(0.0)).alias(f"p{f}") for f in q.fsets])
+def _lean_scores(chosen: DataFrame, features: DataFrame, summaries: DataFrame, q: RankQuery, kth: float | None, space: geo.Space) -> DataFrame:
+    """Scores set by set; after each set, objects whose known partials and remaining bounds (from summaries)
+    cannot reach the k-th score are given up. Bounds are of small cells of objects first, and by object only
+    for the summaries that can count in its cell."""
+    state = chosen.select("obj_id", "x", "y")
+    if kth is not None:
+        fine = space.cell(F.col("x"), F.col("y"), CELL_LEVEL + 2)
+        boxes = regions.boxes(chosen.withColumn("cell", fine)).select("cell", *[F.col(c).alias(f"o_{c}") for c in ("xlo", "ylo", "xhi", "yhi")], "n")
+        per = cell_bounds(boxes, summaries, q, space).groupBy("cell").pivot("fset", list(q.fsets)).agg(F.max("ub"))
+        bounds = per.select("cell", *[F.coalesce(F.col(str(f)), F.lit(0.0)).alias(f"p{f}") for f in q.fsets])
+        state = state.withColumn("cell", fine).join(bounds, "cell").drop("cell")
+    else:
+        state = state.withColumns({f"p{f}": F.lit(float("inf")) for f in q.fsets})
     for f in q.fsets:
-        upper = scoring.combine_columns(q, {g: F.col(f"p{g}") for g in q.fsets})
         if kth is not None:
+            upper = scoring.combine_columns(q, {g: F.col(f"p{g}") for g in q.fsets})
             state = state.where(F.round(upper, TIE_DECIMALS) >= kth)
         one = q.but(fsets=(f,), agg="sum", where=None, radii={f: q.radius(f)})
-        got = exact_scores(state.select("obj_id", "x", "y"), features.where(F.col("fset") == f), one)
+        got = exact_scores(state.select("obj_id", "x", "y"), features.where(F.col("fset") == f), one, space)
         state = state.drop(f"p{f}").join(got.select("obj_id", F.col("score").alias(f"p{f}")), "obj_id", "left").withColumn(f"p{f}", F.coalesce(f"p{f}", F.lit(0.0)))
+        state = cut(state, "lean-state")
     return state.select("obj_id", scoring.combine_columns(q, {f: F.col(f"p{f}") for f in q.fsets}).alias("score"))
 
 
@@ -149,73 +170,97 @@ def lean_object_bound(objects: DataFrame, features: DataFrame, q: RankQuery, cou
     return _visit(scoring.restrict(objects, q), features, q, level, counters, True)
 
 
-def combos(summaries: dict[int, list[tuple]], q: RankQuery):
-    """(bound, cells) of combinations of one cell a set, or none of it, by falling bound; cells lie pairwise
-    within twice the radius. Rows are (fcell, wmax, xlo, ylo, xhi, yhi); the sets' best-first lists are walked
-    through a heap, so combinations are made only as far as they are asked for."""
-    import heapq
+#: Combinations of a wave at most; the driver holds no more of them.
+MOST_COMBOS = 2048
 
-    lists = [sorted(summaries.get(f, []), key=lambda c: (-c[1], c[0])) + [None] for f in q.fsets]
 
-    def bound(at) -> float:
-        parts = {f: (lists[i][at[i]][1] if lists[i][at[i]] else 0.0) for i, f in enumerate(q.fsets)}
-        return scoring.combine_numbers(q, parts)
+def combos(summaries: dict[int, list[tuple]], q: RankQuery, low: float, high: float):
+    """(bound, cells) of the combinations of one cell a set, or none of it, whose bound lies in [low, high), cells
+    pairwise within twice the radius. Rows are (fcell, wmax, xlo, ylo, xhi, yhi). A walk set by set that leaves a
+    branch once even the best cells of the sets to come do not reach ``low``: it holds one combination at a time."""
+    lists = [sorted(summaries.get(f, []), key=lambda c: (-c[1], c[0])) + [None] for f in q.fsets]
+    best = {f: (cells[0][1] if cells[0] else 0.0) for f, cells in zip(q.fsets, lists, strict=True)}
 
-    def close(i, j, a, b) -> bool:
+    def close(i: int, j: int, a, b) -> bool:
         if a is None or b is None:
             return True
-        dx, dy = max(0, a[2] - b[4], b[2] - a[4]), max(0, a[3] - b[5], b[3] - a[5])
-        return dx * dx + dy * dy <= (q.radius(q.fsets[i]) + q.radius(q.fsets[j])) ** 2
-
-    start = (0,) * len(lists)
-    heap, seen = [(-bound(start), start)], {start}
-    while heap:
-        minus, at = heapq.heappop(heap)
-        cells = [lists[i][k] for i, k in enumerate(at)]
-        if all(close(i, j, cells[i], cells[j]) for i, j in itertools.combinations(range(len(cells)), 2)):
-            yield -minus, cells
-        for i in range(len(at)):
-            if at[i] + 1 < len(lists[i]):
-                further = (*at[:i], at[i] + 1, *at[i + 1 :])
-                if further not in seen:
-                    seen.add(further)
-                    heapq.heappush(heap, (-bound(further), further))
+        gx, gy = max(0, a[2] - b[4], b[2] - a[4]), max(0, a[3] - b[5], b[3] - a[5])
+        d2 = {"euclid": gx * gx + gy * gy, "manhattan": (gx + gy) ** 2, "chebyshev": max(gx, gy) ** 2}[q.metric]
+        return d2 <= (q.radius(q.fsets[i]) + q.radius(q.fsets[j])) ** 2
+
+    def walk(i: int, cells: list, parts: dict[int, float]):
+        if i == len(lists):
+            bound = scoring.combine_numbers(q, parts)
+            if low <= bound < high:
+                yield bound, list(cells)
+            return
+        for cell in lists[i]:
+            parts[q.fsets[i]] = cell[1] if cell else 0.0
+            if scoring.combine_numbers(q, parts) < low:
+                break  # cells come by falling score, so the rest of the list reaches no more
+            if all(close(j, i, cells[j], cell) for j in range(i)):
+                yield from walk(i + 1, [*cells, cell], dict(parts))
+
+    yield from walk(0, [], dict(best))
+
+
+def _near_combos(objects: DataFrame, wave: list, q: RankQuery, space: geo.Space, level: int) -> DataFrame:
+    """Objects within the radius of all cells of a combination: an equi-join on the grid cells that the reach of
+    its first cell covers, then the exact tests."""
+    names = [f"{c}{i}" for i in range(len(q.fsets)) for c in ("xlo", "ylo", "xhi", "yhi")]
+    rows = []
+    for _, cells in wave:
+        i = next(i for i, c in enumerate(cells) if c)
+        r = int(q.radius(q.fsets[i])) + 1
+        at = [(cells[i][2] - r - space.x0, cells[i][4] + r - space.x0), (cells[i][3] - r - space.y0, cells[i][5] + r - space.y0)]
+        (ax, bx), (ay, by) = ((max(0, a) // space.width(level), min((1 << level) - 1, max(0, b) // space.width(level))) for a, b in at)
+        rows.append((ax, bx, ay, by, *itertools.chain.from_iterable(c[2:] if c else (None,) * 4 for c in cells)))
+    spans = "ax bigint, bx bigint, ay bigint, by bigint, "
+    boxes = objects.sparkSession.createDataFrame(rows, spans + ", ".join(f"{n} bigint" for n in names))
+    boxes = boxes.withColumn("cx", F.explode(F.sequence("ax", "bx"))).withColumn("cy", F.explode(F.sequence("ay", "by")))
+    near = F.lit(True)
+    for i, f in enumerate(q.fsets):
+        zero = F.lit(0).cast("long")
+        gx = F.greatest(zero, F.col(f"xlo{i}") - F.col("o.x"), F.col("o.x") - F.col(f"xhi{i}"))
+        gy = F.greatest(zero, F.col(f"ylo{i}") - F.col("o.y"), F.col("o.y") - F.col(f"yhi{i}"))
+        near = near & (F.col(f"xlo{i}").isNull() | (space.both(gx, gy).cast("double") <= q.radius(f) ** 2))
+    cx, cy = space.axes(F.col("x"), F.col("y"), level)
+    o = objects.select("obj_id", "x", "y").withColumns({"cx": cx, "cy": cy})
+    on = (F.col("o.cx") == F.col("b.cx")) & (F.col("o.cy") == F.col("b.cy")) & near
+    return o.alias("o").join(F.broadcast(boxes).alias("b"), on, "left_semi").select("obj_id", "x", "y")
 
 
 def feature_combo(objects: DataFrame, features: DataFrame, q: RankQuery, counters: dict | None = None, level: int = 3) -> DataFrame:
-    """Waves of combinations; objects near all cells of one are scored, until no further one can do better."""
+    """Combinations of feature cells in slices of falling bound; objects near all cells of one are scored, until no
+    further combination can do better. A wave holds at most MOST_COMBOS of them."""
     _checked("feature_combo", q)
     objects = scoring.restrict(objects, q)
     wanted = features.where(F.col("fset").isin(*q.fsets))
-    rows = regions.feature_cells(wanted, level).collect()  # a row a cell and set, bounded by the grid
+    space = space_of(objects, wanted, q)
+    rows = regions.feature_cells(wanted, level, space).collect()  # a row a cell and set, bounded by the grid
     by_set: dict[int, list[tuple]] = {}
     for r in rows:
         by_set.setdefault(r["fset"], []).append((r["fcell"], r["wmax"], r["xlo"], r["ylo"], r["xhi"], r["yhi"]))
-    spark, ahead, size, scores, made = objects.sparkSession, combos(by_set, q), 8, None, 0
-    waiting = next(ahead, None)
-    while waiting is not None:
-        wave = []
-        while waiting is not None and len(wave) < size:
-            wave.append(waiting)
-            waiting = next(ahead, None)
-        made += len(wave)
-        size *= 2
-        schema = "c bigint, " + ", ".join(f"xlo{i} bigint, ylo{i} bigint, xhi{i} bigint, yhi{i} bigint" for i in range(len(q.fsets)))
-        boxes = spark.createDataFrame([(n, *itertools.chain.from_iterable(c[2:] if c else (None,) * 4 for c in cells)) for n, (_, cells) in enumerate(wave)], schema)
-        near = F.lit(True)
-        for i, f in enumerate(q.fsets):
-            zero = F.lit(0).cast("long")
-            gap2 = geo.square(F.greatest(zero, F.col(f"xlo{i}") - F.col("x"), F.col("x") - F.col(f"xhi{i}"))) + geo.square(F.greatest(zero, F.col(f"ylo{i}") - F.col("y"), F.col("y") - F.col(f"yhi{i}")))
-            near = near & (F.col(f"xlo{i}").isNull() | (gap2.cast("double") <= q.radius(f) ** 2))
-        chosen = objects.select("obj_id", "x", "y").join(F.broadcast(boxes), near, "left_semi")
-        if scores is not None:
-            chosen = chosen.join(scores.select("obj_id"), "obj_id", "left_anti")
-        new = exact_scores(chosen, wanted, q)
-        new = chosen.select("obj_id").join(new, "obj_id", "left").select("obj_id", F.coalesce("score", F.lit(0.0)).alias("score"))
-        scores = cut(new if scores is None else scores.unionByName(new), "combo-scores")
-        best = scores.orderBy(F.round("score", TIE_DECIMALS).desc(), "obj_id").limit(q.k).collect()
-        if waiting is not None and len(best) == q.k and round(best[-1]["score"], TIE_DECIMALS) > round(waiting[0], TIE_DECIMALS):
+    top = scoring.combine_numbers(q, {f: max((c[1] for c in by_set.get(f, [])), default=0.0) for f in q.fsets})
+    scores, kth, made, high, step = None, None, 0, float("inf"), 0.05
+    tie = 10.0**-TIE_DECIMALS
+    while True:
+        # objects whose best combination has no cells score 0 and are left to the zero fill
+        low = max(tie, top * (1 - step), kth - tie if kth is not None else tie)
+        walk = combos(by_set, q, low, high)
+        while wave := list(itertools.islice(walk, MOST_COMBOS)):
+            made += len(wave)
+            chosen = _near_combos(objects, wave, q, space, level + 2)
+            if scores is not None:
+                chosen = chosen.join(scores.select("obj_id"), "obj_id", "left_anti")
+            chosen = cut(chosen, "combo-objects")
+            new = exact_scores(chosen, wanted, q, space)
+            new = chosen.select("obj_id").join(new, "obj_id", "left").select("obj_id", F.coalesce("score", F.lit(0.0)).alias("score"))
+            scores = cut(new if scores is None else scores.unionByName(new), "combo-scores")
+        kth = _kth(scores, q.k) if scores is not None else None
+        if low <= tie or (kth is not None and low <= kth - tie):
             break
+        high, step = low, 2 * step
     if counters is not None:
         counters |= {"combos": made, "objects": 0 if scores is None else scores.count()}
     if scores is None:

@@ -1,4 +1,8 @@
-"""The stored pair index: Parquet tiles by set, score band and distance band, and a manifest of their corners.
+"""The stored pair index: Parquet tiles and a manifest of their corners, and the same rows by object.
+
+Tiles divide the rows of a set, the nearest pairs apart from the others, by score and then by distance, at edges
+taken from the data, so that tiles hold about as many rows each; their number follows from the rows. The copy by
+object answers which pairs some few objects have without reading tiles.
 
 A version is a set of tiles and the manifest rows that list it. Tiles are written first; a reader takes the
 newest version that has a manifest, so a commit is one small write and running readers keep their version.
@@ -17,13 +21,16 @@ from pyspark.sql import functions as F
 
 from ..model import RankQuery
 
-W_BANDS, D_BANDS, D_WIDTH = 8, 16, 25_000
 ROW_BYTES, PAGE_BYTES = 24, 4096
+#: Tiles of a set and kind: one a page until there are so many, then one for each TILE_ROWS rows (some 256 MB).
+FEW_TILES, TILE_ROWS = 32, 12_000_000
+PAGE_ROWS = PAGE_BYTES // ROW_BYTES
 
 
 @dataclass(frozen=True)
 class Tile:
     fset: int
+    nearest: bool
     wband: int
     dband: int
     wmin: float
@@ -31,29 +38,54 @@ class Tile:
     dmin: float
     dmax: float
     n: int
-    has_nn: bool
     bytes: int
 
     @property
-    def key(self) -> tuple[int, int, int]:
-        return self.fset, self.wband, self.dband
+    def has_nn(self) -> bool:
+        return self.nearest
+
+    @property
+    def key(self) -> tuple:
+        return self.fset, self.nearest, self.wband, self.dband
 
     @property
     def pages(self) -> int:
         return -(-self.bytes // PAGE_BYTES)
 
 
-def banded(pairs: DataFrame, wbands: int = W_BANDS, dbands: int = D_BANDS, dwidth: float = D_WIDTH) -> DataFrame:
-    """Score bands are equal; distance bands are equal too, but the last one is open."""
-    wband = F.least(F.lit(wbands - 1), F.floor(F.col("w") * wbands)).cast("int")
-    dband = F.least(F.lit(dbands - 1), F.floor(F.col("d") / dwidth)).cast("int")
-    return pairs.withColumns({"wband": wband, "dband": dband})
+def tile_count(rows: int) -> int:
+    return max(1, min(FEW_TILES, -(-rows // PAGE_ROWS)), -(-rows // TILE_ROWS))
+
+
+def banded(pairs: DataFrame) -> DataFrame:
+    """``pairs`` with wband, dband: slices of each set and kind by score, and of those by distance. The edges are
+    two small tables, a row a slice."""
+    counts = {(r["fset"], r["is_nn"]): r["count"] for r in pairs.groupBy("fset", "is_nn").count().collect()}
+    spark = pairs.sparkSession
+    # more slices by score than by distance: a set is read by falling score
+    plan = [(f, nn, max(1, round((2 * tile_count(n)) ** 0.5)), max(1, round(tile_count(n) / max(1, round((2 * tile_count(n)) ** 0.5))))) for (f, nn), n in counts.items()]
+    most_w, most_d = max((p[2] for p in plan), default=1), max((p[3] for p in plan), default=1)
+    sizes = spark.createDataFrame(plan, "fset int, is_nn boolean, ws int, ds int")
+    rows = pairs.join(F.broadcast(sizes), ["fset", "is_nn"])
+
+    def edges(column: str, number: str, most: int, *by: str) -> DataFrame:
+        grid = F.array(*[F.lit(i / (4 * most)) for i in range(1, 4 * most)]) if most > 1 else F.array(F.lit(0.5))
+        fine = rows_now.groupBy(*by, number).agg(F.percentile_approx(column, grid, 2000).alias("__q"))
+        pick = F.transform(F.sequence(F.lit(1), F.greatest(F.lit(1), F.col(number) - 1)), lambda i: F.get("__q", F.least(F.size("__q") - 1, F.greatest(F.lit(0), F.round(i * 4 * most / F.col(number)).cast("int") - 1))))
+        return fine.select(*by, F.when(F.col(number) > 1, F.array_distinct(pick)).otherwise(F.array().cast("array<double>")).alias("__e"))
+
+    rows_now = rows
+    w = edges("w", "ws", most_w, "fset", "is_nn")
+    rows_now = rows.join(F.broadcast(w), ["fset", "is_nn"]).withColumn("wband", F.size(F.filter("__e", lambda e: e < F.col("w")))).drop("__e")
+    d = edges("d", "ds", most_d, "fset", "is_nn", "wband")
+    out = rows_now.join(F.broadcast(d), ["fset", "is_nn", "wband"]).withColumn("dband", F.size(F.filter("__e", lambda e: e < F.col("d"))))
+    return out.drop("__e", "ws", "ds").withColumn("nearest", F.col("is_nn").cast("int"))
 
 
 def manifest_of(tiled: DataFrame) -> DataFrame:
-    return tiled.groupBy("fset", "wband", "dband").agg(
+    return tiled.groupBy("fset", F.col("nearest").cast("boolean").alias("nearest"), "wband", "dband").agg(
         F.min("w").alias("wmin"), F.max("w").alias("wmax"), F.min("d").alias("dmin"), F.max("d").alias("dmax"),
-        F.count("*").alias("n"), F.max("is_nn").alias("has_nn"), (F.count("*") * ROW_BYTES).alias("bytes"),
+        F.count("*").alias("n"), (F.count("*") * ROW_BYTES).alias("bytes"),
     )
 
 
@@ -63,23 +95,34 @@ class PairIndex:
     path: str
     version: int
     max_radius: float | None = None
-    reads: list[tuple[int, int, int]] = field(default_factory=list)  # tiles read since the last reset
+    metric: str = "euclid"
+    reads: list[tuple] = field(default_factory=list)  # tiles read since the last reset
 
     @cached_property
     def rows(self) -> DataFrame:
+        if not self.manifest:
+            return self.by_object.drop("page").withColumns({"nearest": F.lit(0), "wband": F.lit(0), "dband": F.lit(0)})
         return self.spark.read.parquet(f"{self.path}/tiles/version={self.version}")
 
+    @cached_property
+    def by_object(self) -> DataFrame:
+        """All rows sorted by object, with the page of each."""
+        return self.spark.read.parquet(f"{self.path}/objects/version={self.version}")
+
     @cached_property
     def manifest(self) -> list[Tile]:
-        """A row a tile: bounded by sets times bands, whatever the data."""
+        """A row a tile."""
         df = self.spark.read.parquet(f"{self.path}/manifest/version={self.version}")
-        self.max_radius = df.agg(F.max("max_radius")).first()[0]
-        rows = df.drop("max_radius", "state").where("n > 0").collect()
+        head = df.agg(F.max("max_radius").alias("r"), F.max("metric").alias("m")).first()
+        self.max_radius, self.metric = head["r"], head["m"] or "euclid"
+        rows = df.drop("max_radius", "metric", "state").where("n > 0").collect()
         return sorted((Tile(**r.asDict()) for r in rows), key=lambda t: t.key)
 
     def admit(self, q: RankQuery) -> None:
-        """Refuse what a radius-capped index cannot answer."""
+        """Refuse what this index cannot answer."""
         _ = self.manifest
+        if q.metric != self.metric:
+            raise ValueError(f"the index holds {self.metric} distances, not {q.metric}")
         if self.max_radius is None or q.cond == "nn":
             return
         if q.custom is not None or q.cond == "inf" or max(q.radius(f) for f in q.fsets) > self.max_radius:
@@ -91,29 +134,39 @@ class PairIndex:
     def read(self, tiles: list[Tile]) -> DataFrame:
         """Rows of the tiles: literal partition values, so other folders are never opened."""
         self.reads += [t.key for t in tiles]
-        groups: dict[tuple[int, int], list[int]] = {}
+        groups: dict[tuple, list[int]] = {}
         for t in tiles:
-            groups.setdefault((t.fset, t.wband), []).append(t.dband)
+            groups.setdefault(t.key[:3], []).append(t.dband)
         wanted: Column = F.lit(False)
-        for (f, w), ds in sorted(groups.items()):
-            wanted = wanted | ((F.col("fset") == f) & (F.col("wband") == w) & F.col("dband").isin(*sorted(ds)))
+        for (f, near, w), ds in sorted(groups.items()):
+            wanted = wanted | ((F.col("fset") == f) & (F.col("nearest") == int(near)) & (F.col("wband") == w) & F.col("dband").isin(*sorted(ds)))
         return self.rows.where(wanted)
 
+    def pairs_of(self, ids: list[int]) -> DataFrame:
+        """Rows of a bounded number of objects: the ids are pushed to the copy sorted by object."""
+        return self.by_object.where(F.col("obj_id").isin(*ids)) if ids else self.by_object.limit(0)
+
 
-def write(pairs: DataFrame, path: str, wbands: int = W_BANDS, dbands: int = D_BANDS, dwidth: float = D_WIDTH, max_radius: float | None = None, state: str | None = None) -> PairIndex:
-    """A first or a further version of the index at ``path``. Rows are dealt by tile with a salt, so a tile
-    larger than a task's share is several files, and sorted for tight page statistics."""
+def write(pairs: DataFrame, path: str, max_radius: float | None = None, state: str | None = None, metric: str = "euclid") -> PairIndex:
+    """A first or a further version of the index at ``path``. ``pairs`` is evaluated once, for the copy by object,
+    which the tiles are then cut from. Rows are dealt by tile, a tile with very many ties to several tasks, and
+    sorted for tight page statistics."""
     spark = pairs.sparkSession
     version = (latest(spark, path) or 0) + 1
-    tiled = banded(pairs, wbands, dbands, dwidth).repartition("fset", "wband", "dband", F.pmod(F.xxhash64("obj_id"), F.lit(4)))
+    # by hash, since range edges would be sampled from a further evaluation
+    sorted_rows = pairs.repartition("obj_id").sortWithinPartitions("obj_id", "fset", "d2")
+    part, place = F.spark_partition_id().cast("long"), F.monotonically_increasing_id().bitwiseAND(F.lit((1 << 33) - 1))
+    sorted_rows.withColumn("page", part * F.lit(1 << 33) + F.floor(place / PAGE_ROWS).cast("long")).write.mode("overwrite").parquet(f"{path}/objects/version={version}")
+    stored = spark.read.schema(pairs.schema).parquet(f"{path}/objects/version={version}")
     tiles = f"{path}/tiles/version={version}"
-    tiled.sortWithinPartitions("fset", "wband", "dband", "d2").write.mode("overwrite").partitionBy("fset", "wband", "dband").parquet(tiles)
-    stored = spark.read.parquet(tiles) if not pairs.isEmpty() else tiled
-    manifest = manifest_of(stored).withColumn("max_radius", F.lit(max_radius).cast("double"))
+    tiled = banded(stored)
+    dealt = tiled.hint("rebalance", "fset", "nearest", "wband", "dband")
+    dealt.sortWithinPartitions("fset", "nearest", "wband", "dband", "d2").write.mode("overwrite").partitionBy("fset", "nearest", "wband", "dband").parquet(tiles)
+    manifest = manifest_of(tiled).withColumns({"max_radius": F.lit(max_radius).cast("double"), "metric": F.lit(metric)})
     if state is not None:
         manifest = manifest.withColumn("state", F.lit(state))
     manifest.coalesce(1).write.mode("overwrite").parquet(f"{path}/manifest/version={version}")
-    return PairIndex(spark, path, version, max_radius)
+    return PairIndex(spark, path, version, max_radius, metric)
 
 
 def latest(spark: SparkSession, path: str) -> int | None:

@@ -7,10 +7,11 @@ makes that enough. Updates are (op, fset, id, x, y, w, ts) rows.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import geo
+from ..scratch import cut
 from . import index as pair_index
 from . import materialize, plane
 
@@ -57,16 +58,32 @@ def rescored(features: DataFrame, changes: DataFrame) -> DataFrame:
     return features.join(new, ["fset", "feat_id"], "left").withColumn("w", F.coalesce("__w", "w")).select(*features.columns)
 
 
+#: Slices of the score domain in which neighbours in score order are looked for.
+SCORE_SLICES = 1024
+
+
+def _slice(w) -> Column:
+    return F.greatest(F.lit(0), F.least(F.lit(SCORE_SLICES), F.floor(w * SCORE_SLICES))).cast("int")
+
+
 def classify(features: DataFrame, changes: DataFrame) -> DataFrame:
     """Each change with its old score and kind: none if no other feature of the set lies from the old score
-    to the new, both included, so that the order stays; else raise or lower."""
+    to the new, both included, so that the order stays; else raise or lower. Whole slices of scores between
+    the two are settled by counts, a row a set; only distinct scores in the slices of both ends are joined."""
     old = features.select("fset", "feat_id", F.col("w").alias("w_old"))
     moved = changes.select("fset", "feat_id", F.col("w").alias("w_new")).join(old, ["fset", "feat_id"])
-    lo, hi = F.least("w_old", "w_new"), F.greatest("w_old", "w_new")
-    others = features.select(F.col("fset").alias("s"), F.col("feat_id").alias("u"), F.col("w").alias("wu"))
-    between = moved.join(others, (F.col("fset") == F.col("s")) & (F.col("feat_id") != F.col("u")) & (F.col("wu") >= lo) & (F.col("wu") <= hi), "left_semi").select("fset", "feat_id", F.lit(True).alias("passes"))
-    kind = F.when(F.col("passes").isNull() | (F.col("w_old") == F.col("w_new")), "none").when(F.col("w_new") > F.col("w_old"), "raise").otherwise("lower")
-    return moved.join(between, ["fset", "feat_id"], "left").select("fset", "feat_id", "w_old", "w_new", kind.alias("kind"))
+    moved = moved.withColumns({"lo": F.least("w_old", "w_new"), "hi": F.greatest("w_old", "w_new")})
+    scores = features.groupBy("fset", "w").agg(F.count("*").alias("n")).withColumn("slice", _slice(F.col("w")))
+    held = scores.groupBy("fset").agg(F.collect_set("slice").alias("held"))  # SCORE_SLICES at most
+    ends = moved.withColumn("slice", F.explode(F.array_distinct(F.array(_slice(F.col("lo")), _slice(F.col("hi"))))))
+    own = F.when(F.col("s.w") == F.col("e.w_old"), 1).otherwise(0)
+    on = (F.col("e.fset") == F.col("s.fset")) & (F.col("e.slice") == F.col("s.slice")) & F.col("s.w").between(F.col("e.lo"), F.col("e.hi")) & (F.col("s.n") > own)
+    at_ends = ends.alias("e").join(scores.alias("s"), on, "left_semi").select("fset", "feat_id").distinct().withColumn("passes", F.lit(True))
+    inside = F.exists("held", lambda x: (x > _slice(F.col("lo"))) & (x < _slice(F.col("hi"))))
+    both = moved.join(F.broadcast(held), "fset", "left").join(at_ends, ["fset", "feat_id"], "left")
+    passes = F.coalesce("passes", inside, F.lit(False))
+    kind = F.when(~passes | (F.col("w_old") == F.col("w_new")), "none").when(F.col("w_new") > F.col("w_old"), "raise").otherwise("lower")
+    return both.select("fset", "feat_id", "w_old", "w_new", kind.alias("kind"))
 
 
 def refresh(pairs: DataFrame, changes: DataFrame) -> DataFrame:
@@ -87,26 +104,43 @@ def rescore(pairs: DataFrame, objects: DataFrame, features: DataFrame, changes:
     return lower_scores(pairs, objects, features, changes, ties)
 
 
-def affected_by_raise(pairs: DataFrame, features: DataFrame, changes: DataFrame) -> DataFrame:
-    """(fset, obj_id) that hold a raised feature, or one whose score the raise meets or passes."""
-    kinds = classify(features, changes).where("kind = 'raise'")
-    hold = pairs.join(kinds.select("fset", "feat_id"), ["fset", "feat_id"], "left_semi").select("fset", "obj_id")
-    lo_hi = kinds.select(F.col("fset").alias("s"), "w_old", "w_new")
-    met = pairs.join(F.broadcast(lo_hi.groupBy("s").agg(F.min("w_old").alias("lo"), F.max("w_new").alias("hi"))), (F.col("fset") == F.col("s")) & F.col("w").between(F.col("lo"), F.col("hi"))).select("fset", "obj_id")
-    return hold.unionByName(met).distinct()
+def holders(pairs: DataFrame, key: DataFrame) -> DataFrame:
+    """(fset, obj_id) with a stored pair of the features ``key`` (fset, feat_id)."""
+    return pairs.join(key.select("fset", "feat_id"), ["fset", "feat_id"], "left_semi").select("fset", "obj_id").distinct()
+
+
+def entering(pairs: DataFrame, objects: DataFrame, some: DataFrame, ties: str = "collapse") -> DataFrame:
+    """Pairs with the features ``some`` that no stored pair beats. What enters an object's skyline is in its
+    skyline among ``some`` alone, which is built by regions: no object meets a feature that another of them
+    beats for its region, and there is no join on the set alone."""
+    built = materialize.build(objects, some, "region", ties=ties).drop("is_nn")
+    same = (F.col("a.fset") == F.col("b.fset")) & (F.col("a.obj_id") == F.col("b.obj_id"))
+    return built.alias("b").join(_rows(pairs).alias("a"), same & plane.dominates("a", "b"), "left_anti")
+
+
+def merged(pairs: DataFrame, extra: DataFrame, touched: DataFrame, ties: str) -> DataFrame:
+    """``pairs`` where the touched (fset, obj_id) have the skyline of their rows and ``extra``."""
+    mine = _rows(pairs).join(touched, ["fset", "obj_id"], "left_semi").select(*PAIR_COLUMNS).drop("is_nn").unionByName(extra).distinct()
+    again = plane.pair_skyline(mine, ties)
+    return _rows(pairs.join(touched, ["fset", "obj_id"], "left_anti")).unionByName(_rows(again))
+
+
+def touched_by(pairs: DataFrame, objects: DataFrame, features: DataFrame, changes: DataFrame, ties: str = "collapse") -> DataFrame:
+    """(fset, obj_id) whose skyline a set of score changes may alter: holders of a changed feature, and objects
+    that a raised one enters. ``features`` holds the old scores."""
+    raised = rescored(features, changes).join(classify(features, changes).where("kind = 'raise'").select("fset", "feat_id"), ["fset", "feat_id"], "left_semi")
+    found = entering(refresh(pairs, changes), objects, raised, ties).select("fset", "obj_id")
+    return cut(holders(pairs, changes).unionByName(found).distinct(), "touched")
 
 
 def raise_scores(pairs: DataFrame, objects: DataFrame, features: DataFrame, changes: DataFrame, ties: str = "collapse") -> DataFrame:
     """A raise brings no beaten pair back, so each touched object's skyline is that of its old rows and the
-    raised pairs; features are not scanned."""
-    touched = affected_by_raise(pairs, features, changes)
+    raised pairs; other features are not scanned."""
     fresh = refresh(pairs, changes)
     raised = rescored(features, changes).join(changes.select("fset", "feat_id"), ["fset", "feat_id"], "left_semi")
-    o = touched.join(objects.select("obj_id", "x", "y"), "obj_id").alias("o")
-    extra = plane.with_distance(o.join(raised.alias("t"), F.col("o.fset") == F.col("t.fset")))
-    mine = fresh.join(touched, ["fset", "obj_id"], "left_semi").drop("is_nn").unionByName(extra).distinct()
-    again = plane.pair_skyline(mine, ties)
-    return _rows(fresh.join(touched, ["fset", "obj_id"], "left_anti")).unionByName(_rows(again))
+    extra = cut(entering(fresh, objects, raised, ties), "entering")
+    touched = holders(pairs, changes).unionByName(extra.select("fset", "obj_id")).distinct()
+    return merged(fresh, extra, touched, ties)
 
 
 def rebuild(pairs: DataFrame, objects: DataFrame, features: DataFrame, touched: DataFrame, ties: str = "collapse") -> DataFrame:
@@ -121,7 +155,7 @@ def rebuild(pairs: DataFrame, objects: DataFrame, features: DataFrame, touched:
 def lower_scores(pairs: DataFrame, objects: DataFrame, features: DataFrame, changes: DataFrame, ties: str = "collapse") -> DataFrame:
     """Lowering touches the objects that hold the feature: what it used to beat may come back. Raises in the
     same batch add theirs."""
-    touched = affected_by_raise(pairs, features, changes).unionByName(pairs.join(changes.select("fset", "feat_id"), ["fset", "feat_id"], "left_semi").select("fset", "obj_id")).distinct()
+    touched = touched_by(pairs, objects, features, changes, ties)
     return rebuild(refresh(pairs, changes), objects, rescored(features, changes), touched, ties)
 
 
@@ -163,22 +197,54 @@ def drop_features(pairs: DataFrame, objects: DataFrame, features: DataFrame, gon
     return rebuild(kept, objects, left, touched, ties)
 
 
+def reverse_nearest(pairs: DataFrame, objects: DataFrame, new: DataFrame) -> DataFrame:
+    """(fset, obj_id, feat_id, d2): objects for which a new feature is nearer than their flagged neighbour. Each
+    object looks at the few cells that its neighbour's distance covers, on the grid whose cells are about as wide;
+    new features are placed on every grid."""
+    space = geo.Space.of(objects, new)
+    levels = 10
+    flagged = pairs.where("is_nn").select("fset", "obj_id", F.col("d2").alias("nn2"), F.col("d").alias("nnd"))
+    sets = F.broadcast(new.select("fset").distinct())
+    rows = objects.select("obj_id", "x", "y").crossJoin(sets).join(flagged, ["fset", "obj_id"], "left")
+    fit = F.floor(F.lit(float(space.bits)) - F.log2(F.greatest(F.lit(1.0), F.col("nnd"))))
+    rows = rows.withColumn("level", F.coalesce(F.greatest(F.lit(0), F.least(F.lit(levels), fit)), F.lit(0)).cast("int"))
+
+    def axes(level):
+        return (F.expr(f"shiftright({c} - {o}L, {space.bits} - {level})") for c, o in (("x", space.x0), ("y", space.y0)))
+
+    cx, cy = axes("level")
+    around = F.array(*[F.struct(F.lit(a).alias("a"), F.lit(b).alias("b")) for a in (-1, 0, 1) for b in (-1, 0, 1)])
+    o = rows.withColumns({"cx": cx, "cy": cy}).withColumn("s", F.explode(around)).withColumns({"cx": F.col("cx") + F.col("s.a"), "cy": F.col("cy") + F.col("s.b")})
+    t = new.withColumn("level", F.explode(F.sequence(F.lit(0), F.lit(levels))))
+    tx, ty = axes("level")
+    t = t.withColumns({"cx": tx, "cy": ty})
+    on = [F.col(f"o.{c}") == F.col(f"t.{c}") for c in ("fset", "level", "cx", "cy")]
+    d2 = space.d2(F.col("o.x"), F.col("o.y"), F.col("t.x"), F.col("t.y"))
+    near = o.alias("o").join(t.alias("t"), on).select("t.fset", "o.obj_id", "t.feat_id", d2.alias("d2"), "o.nn2")
+    return near.where("nn2 is null or d2 < nn2").drop("nn2")
+
+
+def nearest_by_flags(pairs: DataFrame, objects: DataFrame, new: DataFrame) -> DataFrame:
+    """The same objects from the flagged rows: with all scores equal, an object's skyline among the new features is
+    the nearest of them, to compare with its flagged neighbour. (One row an object and set.)"""
+    alone = materialize.build(objects, new.withColumn("w", F.lit(0.0)), "region").select("fset", "obj_id", "feat_id", "d2")
+    flagged = pairs.where("is_nn").select("fset", "obj_id", F.col("d2").alias("nn2"))
+    return alone.join(flagged, ["fset", "obj_id"], "left").where("nn2 is null or d2 < nn2").drop("nn2")
+
+
+NEAREST = {"reverse": reverse_nearest, "flags": nearest_by_flags}
+
+
 def add_features(pairs: DataFrame, objects: DataFrame, features: DataFrame, new: DataFrame, nn: str = "reverse", ties: str = "collapse") -> DataFrame:
-    """New features enter the skylines they are not beaten in; a merge with the old rows is enough. With
-    ``flags`` objects are first narrowed by the flagged rows' distances, with ``reverse`` by the new features'
-    own scores: an object is touched if no stored pair is as near and as good."""
-    extra = _pairs(objects, new)
-    if nn == "flags":
-        flagged = pairs.where("is_nn").select("fset", "obj_id", F.col("d2").alias("nn2"), F.col("w").alias("nnw"))
-        near = extra.join(flagged, ["fset", "obj_id"], "left").where("nn2 is null or d2 <= nn2 or w >= nnw").drop("nn2", "nnw")
-    elif nn == "reverse":
-        near = extra.alias("b").join(pairs.alias("a"), (F.col("a.fset") == F.col("b.fset")) & (F.col("a.obj_id") == F.col("b.obj_id")) & plane.dominates("a", "b"), "left_anti")
-    else:
+    """New features enter below every score, where only objects that have them nearest can hold them, and are then
+    raised to their scores. ``nn`` tells how the first are found: as the new features' reverse nearest neighbours,
+    or by the flagged rows."""
+    if nn not in NEAREST:
         raise ValueError("nn is reverse or flags")
-    touched = near.select("fset", "obj_id").distinct()
-    mine = _rows(pairs).join(touched, ["fset", "obj_id"], "left_semi").select(*PAIR_COLUMNS).drop("is_nn").unionByName(near)
-    again = plane.pair_skyline(mine, ties)
-    return _rows(pairs.join(touched, ["fset", "obj_id"], "left_anti")).unionByName(_rows(again))
+    nearer = NEAREST[nn](pairs, objects, new).select("fset", "obj_id")
+    extra = cut(entering(pairs, objects, new, ties), "entering")
+    touched = nearer.unionByName(extra.select("fset", "obj_id")).distinct()
+    return merged(pairs, extra, touched, ties)
 
 
 def move_features(pairs: DataFrame, objects: DataFrame, features: DataFrame, moved: DataFrame, ties: str = "collapse") -> DataFrame:
@@ -217,7 +283,20 @@ def apply(pairs: DataFrame, objects: DataFrame, features: DataFrame, updates: Da
 
 def commit(pairs: DataFrame, index: pair_index.PairIndex) -> pair_index.PairIndex:
     """The pairs as the next version; readers of the old one are not disturbed."""
-    return pair_index.write(pairs, index.path)
+    _ = index.manifest
+    return pair_index.write(pairs, index.path, index.max_radius, metric=index.metric)
+
+
+def work(before: DataFrame, after: DataFrame) -> DataFrame:
+    """What an operation did, a row a set: objects whose rows changed, pairs that left, that came, and that stay
+    with another score."""
+    key = ["fset", "obj_id", "feat_id"]
+    old = before.select(*key, F.col("w").alias("w_old"))
+    new = after.select(*key, F.col("w").alias("w_new"))
+    both = old.join(new, key, "full").where(~F.col("w_old").eqNullSafe(F.col("w_new")))
+    left, came = F.col("w_new").isNull(), F.col("w_old").isNull()
+    counts = {"left": left, "came": came, "rescored": ~left & ~came}
+    return both.groupBy("fset").agg(F.count_distinct("obj_id").alias("objects"), *[F.count_if(c).alias(n) for n, c in counts.items()])
 
 
 def feature_rank(features: DataFrame) -> DataFrame:
@@ -225,11 +304,3 @@ def feature_rank(features: DataFrame) -> DataFrame:
     from pyspark.sql import Window
 
     return features.withColumn("rank", F.dense_rank().over(Window.partitionBy("fset").orderBy(F.col("w").desc())))
-
-
-def nearest_before(objects: DataFrame, new: DataFrame, pairs: DataFrame) -> DataFrame:
-    """Objects for which a new feature is nearer than their flagged neighbour: its reverse nearest neighbours."""
-    flagged = pairs.where("is_nn").select("fset", "obj_id", F.col("d2").alias("nn2"))
-    o, t = objects.alias("o"), new.alias("t")
-    rows = o.crossJoin(F.broadcast(t)).select("t.fset", "o.obj_id", "t.feat_id", geo.d2(F.col("o.x"), F.col("o.y"), F.col("t.x"), F.col("t.y")).alias("d2"))
-    return rows.join(flagged, ["fset", "obj_id"], "left").where("nn2 is null or d2 < nn2").select("fset", "obj_id", "feat_id")

@@ -2,38 +2,41 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from collections.abc import Callable
+
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import geo
+from ..model import NotSupported
 from ..scratch import cut
 from . import plane, regions
 
 STRATEGIES = ("region", "exhaustive", "per_object")
 
 
-def exhaustive(objects: DataFrame, features: DataFrame, ties: str = "collapse") -> DataFrame:
-    return plane.skyline_all(objects, features, ties)
+def exhaustive(objects: DataFrame, features: DataFrame, ties: str = "collapse", space: geo.Space = geo.PLANE) -> DataFrame:
+    return plane.skyline_all(objects, features, ties, space)
 
 
-def by_region(objects: DataFrame, features: DataFrame, ties: str = "collapse", grouping: str = "grid", target: int = 32) -> DataFrame:
+def by_region(objects: DataFrame, features: DataFrame, ties: str = "collapse", grouping: str = "grid", target: int = 32, space: geo.Space = geo.PLANE) -> DataFrame:
     """Region survivors joined to the region's objects, then each object's own skyline."""
     objects = objects.select("obj_id", "x", "y")
     if grouping == "grid":
         level = regions.fit_level(objects.count(), target)
-        placed = objects.withColumn("region", geo.cell(F.col("x"), F.col("y"), level))
-        found = regions.hierarchy(objects, features, level)
+        placed = objects.withColumn("region", space.cell(F.col("x"), F.col("y"), level))
+        found = regions.hierarchy(objects, features, level, space)
     else:
-        placed = cut(regions.assign(objects, grouping, target), "regions")
-        found = regions.flat(placed, features)
+        placed = cut(regions.assign(objects, grouping, target, space=space), "regions")
+        found = regions.flat(placed, features, space)
     both = placed.alias("o").join(found.alias("t"), F.col("o.region") == F.col("t.region"))
-    return plane.pair_skyline(plane.with_distance(both), ties)
+    return plane.pair_skyline(plane.with_distance(both, space), ties)
 
 
-def covering(x, y, level: int, reach: int, inner: int = -1):
+def covering(x, y, level: int, reach: int, inner: int = -1, space: geo.Space = geo.PLANE):
     """Array of (cx, cy) of the cells within ``reach`` cells, without those within ``inner``."""
     last = F.lit((1 << level) - 1).cast("long")
-    cx, cy = geo.cell_axis(x, level), geo.cell_axis(y, level)
+    cx, cy = space.axes(x, y, level)
     zero = F.lit(0).cast("long")
     xs = F.sequence(F.greatest(zero, cx - reach), F.least(last, cx + reach))
     ys = F.sequence(F.greatest(zero, cy - reach), F.least(last, cy + reach))
@@ -41,51 +44,81 @@ def covering(x, y, level: int, reach: int, inner: int = -1):
     return F.filter(cells, lambda c: F.greatest(F.abs(c["cx"] - cx), F.abs(c["cy"] - cy)) > inner)
 
 
-def ring_pairs(objects: DataFrame, features: DataFrame, level: int, reach: int, inner: int) -> DataFrame:
+def ring_pairs(objects: DataFrame, features: DataFrame, level: int, reach: int, inner: int, space: geo.Space = geo.PLANE) -> DataFrame:
     """Pairs of each object with the features of the cells in a square ring around its own: an equi-join."""
-    o = objects.withColumn("c", F.explode(covering(F.col("x"), F.col("y"), level, reach, inner))).select(*objects.columns, "c.cx", "c.cy")
-    t = features.withColumns({"cx": geo.cell_axis(F.col("x"), level), "cy": geo.cell_axis(F.col("y"), level)})
+    o = objects.withColumn("c", F.explode(covering(F.col("x"), F.col("y"), level, reach, inner, space))).select(*objects.columns, "c.cx", "c.cy")
+    tx, ty = space.axes(F.col("x"), F.col("y"), level)
+    t = features.withColumns({"cx": tx, "cy": ty})
     on = (F.col("o.cx") == F.col("t.cx")) & (F.col("o.cy") == F.col("t.cy"))
     if "fset" in objects.columns:
         on = on & (F.col("o.fset") == F.col("t.fset"))
-    return plane.with_distance(o.alias("o").join(t.alias("t"), on))
+    return plane.with_distance(o.alias("o").join(t.alias("t"), on), space)
 
 
-def rings(objects: DataFrame, features: DataFrame, finished, level: int) -> DataFrame:
-    """Pairs gathered in widening rings until ``finished`` holds for an object and set: a Column over (best,
-    found, wmax): the best score among features surely nearer than any unvisited, whether there is such a
-    feature, and the set's best score. Reach doubles, so there are as many rounds as levels."""
+def rings(objects: DataFrame, features: DataFrame, value: Column, finished: Callable, level: int, space: geo.Space = geo.PLANE) -> DataFrame:
+    """(obj_id, fset, value): the greatest ``value`` (a Column of d2, d, w, fset) of each object and set, from
+    rings of cells that widen until ``finished`` holds: a Column of (value so far, wmax, sure2), the set's best
+    score and the least squared distance of all that is unvisited. Reach doubles, so there are as many rounds as
+    levels; only the best value is carried on, nothing is read twice."""
     best_of = features.groupBy("fset").agg(F.max("w").alias("wmax"))
     active = objects.select("obj_id", "x", "y").crossJoin(F.broadcast(best_of)).select("obj_id", "x", "y", "fset", "wmax")
-    width, inner, reach, parts = 1 << (geo.BITS - level), -1, 1, None
+    state, inner, reach, done = None, -1, 1, None
     while True:
-        new = cut(ring_pairs(active.select("obj_id", "x", "y", "fset"), features, level, reach, inner), "ring")
-        parts = new if parts is None else parts.unionByName(new)
-        if reach >= (1 << level):
-            return parts
-        sure = float(reach * width) ** 2  # everything unvisited is at least this far
-        state = parts.where(F.col("d2") <= sure).groupBy("obj_id", "fset").agg(F.max("w").alias("best"))
-        left = active.join(state, ["obj_id", "fset"], "left").withColumn("found", F.col("best").isNotNull())
-        active = cut(left.where(~F.coalesce(finished(F.col("best"), F.col("found"), F.col("wmax")), F.lit(False))).select("obj_id", "x", "y", "fset", "wmax"), "ring-active")
-        if active.isEmpty():
-            return parts
+        new = ring_pairs(active.select("obj_id", "x", "y", "fset"), features, level, reach, inner, space).groupBy("obj_id", "fset").agg(F.max(value).alias("value"))
+        left = active.join(new, ["obj_id", "fset"], "left")
+        if state is not None:
+            before = state.select("obj_id", "fset", F.col("value").alias("__before"))
+            left = left.join(before, ["obj_id", "fset"], "left").withColumn("value", F.greatest("value", "__before")).drop("__before")
+        last = reach >= (1 << level)
+        sure2 = F.lit(float(reach * space.width(level)) ** 2)
+        ends = F.lit(True) if last else F.coalesce(finished(F.col("value"), F.col("wmax"), sure2), F.lit(False))
+        state = cut(left.withColumn("__ends", ends), "ring")
+        over = state.where("__ends and value is not null").select("obj_id", "fset", "value")
+        done = over if done is None else done.unionByName(over)
+        state = state.where("not __ends").drop("__ends")
+        if last or state.isEmpty():
+            return done
+        active = state.drop("value")
         inner, reach = reach, reach * 2
 
 
-def per_object(objects: DataFrame, features: DataFrame, ties: str = "collapse", level: int = 5) -> DataFrame:
-    """An object is done once a feature of the best score of its set is nearer than all unvisited ones."""
-    done = rings(objects, features, lambda best, found, wmax: best >= wmax, level)
-    return plane.pair_skyline(done, ties)
+def per_object(objects: DataFrame, features: DataFrame, ties: str = "collapse", level: int = 5, space: geo.Space = geo.PLANE) -> DataFrame:
+    """Each object searches on its own, in rings, until a feature of the best score of its set is nearer than all
+    unvisited ones. After each ring only its skyline so far is carried on."""
+    best_of = features.groupBy("fset").agg(F.max("w").alias("wmax"))
+    active = objects.select("obj_id", "x", "y").crossJoin(F.broadcast(best_of)).select("obj_id", "x", "y", "fset", "wmax")
+    done, so_far, inner, reach = None, None, -1, 1
+    columns = ["fset", "obj_id", "feat_id", "d2", "d", "w"]
+    while True:
+        new = ring_pairs(active.select("obj_id", "x", "y", "fset"), features, level, reach, inner, space).select(*columns)
+        rows = new if so_far is None else new.unionByName(so_far)
+        sky = cut(plane.pair_skyline(rows, ties), "ring-skylines")
+        if reach >= (1 << level):
+            return sky if done is None else done.unionByName(sky)
+        sure2 = float(reach * space.width(level)) ** 2
+        best = sky.where(F.col("d2") < sure2).groupBy("obj_id", "fset").agg(F.max("w").alias("best"))
+        ended = cut(active.join(best, ["obj_id", "fset"]).where("best >= wmax").select("obj_id", "fset"), "ring-ended")
+        over = sky.join(ended, ["obj_id", "fset"], "left_semi")
+        # what is farther than the first feature of the best score is beaten, so the skyline is final
+        done = over if done is None else done.unionByName(over)
+        active = cut(active.join(ended, ["obj_id", "fset"], "left_anti"), "ring-active")
+        if active.isEmpty():
+            return done
+        so_far = sky.join(ended, ["obj_id", "fset"], "left_anti").select(*columns)
+        inner, reach = reach, reach * 2
 
 
-def build(objects: DataFrame, features: DataFrame, strategy: str = "region", grouping: str = "grid", ties: str = "collapse", max_radius: float | None = None, target: int = 32) -> DataFrame:
+def build(objects: DataFrame, features: DataFrame, strategy: str = "region", grouping: str = "grid", ties: str = "collapse", max_radius: float | None = None, target: int = 32, metric: str = "euclid") -> DataFrame:
     """Pair rows (fset, obj_id, feat_id, d2, d, w, is_nn). With ``max_radius`` only pairs within it and the
-    nearest ones are kept; queries beyond it are refused by the index."""
+    nearest ones are kept; queries beyond it are refused by the index. Cells follow where the places are."""
     if strategy not in STRATEGIES:
         raise ValueError(f"unknown strategy {strategy}")
-    if strategy == "region":
-        out = by_region(objects, features, ties, grouping, target)
+    if strategy == "exhaustive":
+        out = exhaustive(objects, features, ties, geo.Space(metric))
     else:
-        out = (exhaustive if strategy == "exhaustive" else per_object)(objects, features, ties)
+        space = geo.Space.of(objects, features, metric=metric)
+        if not space.boxed:
+            raise NotSupported(f"cells do not bound {metric} distances; build exhaustively")
+        out = by_region(objects, features, ties, grouping, target, space) if strategy == "region" else per_object(objects, features, ties, space=space)
     out = out.select("fset", "obj_id", "feat_id", "d2", "d", "w", "is_nn")
     return out if max_radius is None else out.where((F.col("d2") <= float(max_radius) ** 2) | F.col("is_nn"))

@@ -8,19 +8,19 @@ from pyspark.sql import functions as F
 from ..functions import geo
 
 
-def with_distance(df: DataFrame) -> DataFrame:
-    d2 = geo.d2(F.col("o.x"), F.col("o.y"), F.col("t.x"), F.col("t.y"))
+def with_distance(df: DataFrame, space: geo.Space = geo.PLANE) -> DataFrame:
+    d2 = space.d2(F.col("o.x"), F.col("o.y"), F.col("t.x"), F.col("t.y"))
     return df.select("t.fset", "o.obj_id", "t.feat_id", d2.alias("d2"), F.sqrt(d2.cast("double")).alias("d"), "t.w")
 
 
-def pairs(objects: DataFrame, features: DataFrame) -> DataFrame:
+def pairs(objects: DataFrame, features: DataFrame, space: geo.Space = geo.PLANE) -> DataFrame:
     """All pairs. Only the definition and the exhaustive build use it."""
-    return with_distance(objects.alias("o").crossJoin(features.alias("t")))
+    return with_distance(objects.alias("o").crossJoin(features.alias("t")), space)
 
 
-def pairs_of(objects: DataFrame, features: DataFrame, ids: DataFrame) -> DataFrame:
+def pairs_of(objects: DataFrame, features: DataFrame, ids: DataFrame, space: geo.Space = geo.PLANE) -> DataFrame:
     """All pairs of the objects whose obj_id is in ``ids``."""
-    return pairs(objects.join(ids.select("obj_id").distinct(), "obj_id", "left_semi"), features)
+    return pairs(objects.join(ids.select("obj_id").distinct(), "obj_id", "left_semi"), features, space)
 
 
 def dominates(a: str, b: str) -> Column:
@@ -54,8 +54,8 @@ def pair_skyline_naive(rows: DataFrame) -> DataFrame:
     return b.join(a, same & dominates("a", "b"), "left_anti")
 
 
-def skyline_all(objects: DataFrame, features: DataFrame, ties: str = "collapse") -> DataFrame:
-    return pair_skyline(pairs(objects, features), ties)
+def skyline_all(objects: DataFrame, features: DataFrame, ties: str = "collapse", space: geo.Space = geo.PLANE) -> DataFrame:
+    return pair_skyline(pairs(objects, features, space), ties)
 
 
 def flag_nn(rows: DataFrame) -> DataFrame:

@@ -2,8 +2,9 @@
 
 The merge keeps, for each object seen, the best partial score of each set so far. A partial not yet seen, or
 one that an unread tile might raise, is bounded by the best unread tile of its set. It ends when the k-th
-lower bound is strictly above every other upper bound, that of wholly unseen objects included; winners'
-scores are then completed by a keyed look-up.
+lower bound is strictly above every other upper bound, that of wholly unseen objects included. Once the objects
+that may still win are so few that looking them up in the copy by object reads less than further tiles would,
+they are looked up.
 """
 
 from __future__ import annotations
@@ -16,14 +17,14 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import scoring
-from ..model import TIE_DECIMALS, RankQuery
+from ..model import TIE_DECIMALS, NotSupported, RankQuery
 from ..scratch import cut
 from . import access
 from .index import PairIndex, Tile
 
 POLICIES = ("round_robin", "highest_bound", "cheapest")
-#: Survivors that a keyed look-up completes instead of further waves.
-FEW = 10_000
+#: Survivors that a keyed look-up completes at most.
+FEW = 1_000
 SCAN_ROWS = 5_000_000
 
 
@@ -36,6 +37,8 @@ class Trace:
     rows: int = 0
     pages: int = 0
     pulls: int = 0
+    lookups: int = 0  # objects looked up; their rows and pages are in rows and pages
+    detailed: bool = False  # rows: note the bound after each pull
     history: list[dict] = field(default_factory=list)
 
 
@@ -72,17 +75,28 @@ def next_wave(waiting: dict[int, list[Tile]], q: RankQuery, size: int, policy: s
     return out
 
 
-def ranked_merge(index: PairIndex, q: RankQuery, objects: DataFrame, policy: str = "highest_bound", first_wave: int = 8, few: int = FEW, trace: Trace | None = None) -> DataFrame:
-    """Waves of tiles, twice as many each time, until the answer is sure."""
+def look_up(index: PairIndex, q: RankQuery, ids: list[int], trace: Trace | None = None) -> DataFrame:
+    """(obj_id, score) of a bounded number of objects, from the copy by object."""
+    rows = index.pairs_of(ids).where(F.col("fset").isin(*q.fsets))
+    if trace is not None:
+        got = rows.agg(F.count("*").alias("n"), F.count_distinct("page").alias("pages")).first()
+        trace.lookups += len(ids)
+        trace.rows += got["n"]
+        trace.pages += got["pages"]
+    parts = rows.select("obj_id", "fset", scoring.row_score(q).alias("v")).where("v is not null")
+    return scoring.total_scores(parts.groupBy("obj_id", "fset").agg(F.max("v").alias("v")), q)
+
+
+def ranked_merge(index: PairIndex, q: RankQuery, objects: DataFrame, policy: str = "highest_bound", first_wave: int = 8, growth: float = 1.5, few: int = FEW, trace: Trace | None = None) -> DataFrame:
+    """Waves of tiles, each ``growth`` times the one before, until the answer is sure."""
     index.admit(q)
-    trace = trace if trace is not None else Trace()
     allowed = None if q.where is None else scoring.restrict(objects, q).select("obj_id")
     waiting = {f: access.tiles(index, q, f) for f in q.fsets}
-    state, size = None, first_wave
+    state, size, found = None, float(first_wave), None
     names = {f: f"p{f}" for f in q.fsets}
     while any(waiting.values()):
-        wave = next_wave(waiting, q, size, policy)
-        size *= 2
+        wave = next_wave(waiting, q, int(size), policy)
+        size *= growth
         rows = access.eligible(index, q, wave)
         if allowed is not None:
             rows = rows.join(allowed, "obj_id", "left_semi")
@@ -93,25 +107,33 @@ def ranked_merge(index: PairIndex, q: RankQuery, objects: DataFrame, policy: str
         lower = scoring.combine_columns(q, {f: F.coalesce(F.col(c), F.lit(0.0)) for f, c in names.items()})
         upper = scoring.combine_columns(q, {f: F.greatest(F.coalesce(F.col(c), F.lit(0.0)), F.lit(unread[f])) for f, c in names.items()})
         bounded = cut(new.withColumns({"lb": F.round(lower, TIE_DECIMALS), "ub": F.round(upper, TIE_DECIMALS)}), "merge-state")
-        trace.waves += 1
-        trace.tiles += len(wave)
-        trace.rows += sum(t.n for t in wave)
-        trace.pages += sum(t.pages for t in wave)
         best = bounded.orderBy(F.col("lb").desc(), "obj_id").limit(q.k).select("lb").collect()
         unseen = round(scoring.combine_numbers(q, unread), TIE_DECIMALS)
         kth = best[-1]["lb"] if len(best) == q.k else None
-        trace.history.append({"wave": trace.waves, "tiles": len(wave), "kth": kth, "unseen": unseen})
+        if trace is not None:
+            trace.waves += 1
+            trace.tiles += len(wave)
+            trace.rows += sum(t.n for t in wave)
+            trace.pages += sum(t.pages for t in wave)
+            trace.history.append({"wave": trace.waves, "tiles": len(wave), "kth": kth, "unseen": unseen})
         if kth is None:
             state = bounded.drop("lb", "ub")
             continue
         survivors = bounded.where(F.col("ub") >= kth)
         state = survivors.drop("lb", "ub")
-        if kth > unseen and survivors.limit(few + 1).count() <= few:
-            break
-    if state is None:
-        return scoring.top(scoring.with_zeros(objects.select("obj_id", F.lit(0.0).alias("score")).limit(0), scoring.restrict(objects, q), q), q.k)
-    done = scan_scores(index, q, state) if any(waiting.values()) else scoring.total_scores(_long(state, names), q)
-    return scoring.top(scoring.with_zeros(done, scoring.restrict(objects, q), q), q.k)
+        if kth > unseen and any(waiting.values()):
+            # an object costs a page or so; the next wave costs its tiles
+            coming = sum(t.pages for t in next_wave({f: list(w) for f, w in waiting.items()}, q, int(size), policy))
+            most = min(few, max(coming, 2 * q.k))
+            ids = [r["obj_id"] for r in survivors.select("obj_id").limit(most + 1).collect()]
+            if len(ids) <= most:
+                found = look_up(index, q, sorted(ids), trace)
+                break
+    objects = scoring.restrict(objects, q)
+    if found is None:
+        empty = objects.select("obj_id", F.lit(0.0).alias("score")).limit(0)
+        found = empty if state is None else scoring.total_scores(_long(state, names), q)
+    return scoring.top(scoring.with_zeros(found, objects, q), q.k)
 
 
 def _long(state: DataFrame, names: dict[int, str]) -> DataFrame:
@@ -121,19 +143,21 @@ def _long(state: DataFrame, names: dict[int, str]) -> DataFrame:
 
 def merge_rows(streams: dict[int, Iterator[tuple[int, int, float]]], q: RankQuery, trace: Trace | None = None, policy: str = "round_robin") -> Iterator[tuple[int, float]]:
     """(obj_id, score so far) in final order from sorted streams of (obj_id, feat_id, v): one pull a step. An
-    object is reported once its score so far is strictly above what any other, seen or not, may reach."""
+    object is reported once no other, seen or not, can come before it: by a higher score, or by an equal one and
+    a smaller id. An unseen object may have any id."""
     trace = trace if trace is not None else Trace()
     top_of = dict.fromkeys(streams, float("inf"))
     parts: dict[int, dict[int, float]] = {}
     reported: set[int] = set()
+    leaders: list[tuple[float, int]] = []  # (-score so far, object), with outdated entries of lower scores
     turn = list(streams)
+    none = dict.fromkeys(q.fsets, 0.0)
 
     def total(p: dict[int, float], open_: dict[int, float]) -> float:
         return round(scoring.combine_numbers(q, {f: p.get(f, open_[f]) for f in q.fsets}), TIE_DECIMALS)
 
-    none = dict.fromkeys(q.fsets, 0.0)
     while True:
-        live = [f for f in turn if top_of[f] > 0 or top_of[f] == float("inf")]
+        live = [f for f in turn if top_of[f] > 0]
         if live:
             fset = live[0] if policy == "round_robin" else max(live, key=lambda f: top_of[f])
             turn = [f for f in turn if f != fset] + [fset]
@@ -144,16 +168,21 @@ def merge_rows(streams: dict[int, Iterator[tuple[int, int, float]]], q: RankQuer
                 trace.pulls += 1
                 obj, _, v = row
                 top_of[fset] = v
-                if obj not in reported:
-                    parts.setdefault(obj, {}).setdefault(fset, v)
+                if obj not in reported and fset not in parts.setdefault(obj, {}):
+                    parts[obj][fset] = v
+                    heapq.heappush(leaders, (-total(parts[obj], none), obj))
         while parts:
-            leader = min(parts, key=lambda o: (-total(parts[o], none), o))
-            low = total(parts[leader], none)
-            others = (total(p, top_of) for o, p in parts.items() if o != leader)
-            bound = max([total({}, top_of), *others])
-            trace.history.append({"pulls": trace.pulls, "leader": leader, "low": low, "bound": bound})
+            while leaders[0][1] in reported or -leaders[0][0] != total(parts[leaders[0][1]], none):
+                heapq.heappop(leaders)
+            low, leader = -leaders[0][0], leaders[0][1]
+            unseen = total({}, top_of)
             exact = not any(top_of[f] for f in q.fsets)
-            if not (low > bound or exact):
+            others = ((total(p, top_of), o) for o, p in parts.items() if o != leader)
+            if trace.detailed:
+                others = list(others)
+                trace.history.append({"pulls": trace.pulls, "leader": leader, "low": low, "bound": max([unseen, *(high for high, _ in others)])})
+            # the other candidates are gone through only once no unseen object is in the way
+            if not exact and (low <= unseen or any(high > low or (high == low and o < leader) for high, o in others)):
                 break
             reported.add(leader)
             parts.pop(leader)
@@ -165,14 +194,15 @@ def merge_rows(streams: dict[int, Iterator[tuple[int, int, float]]], q: RankQuer
 def ranked_merge_exact(index: PairIndex, q: RankQuery, objects: DataFrame, trace: Trace | None = None, policy: str = "round_robin") -> DataFrame:
     """The row-by-row merge; winners' scores are completed from the index."""
     index.admit(q)
+    if q.where is not None:
+        raise NotSupported("rows are merged before objects are filtered; take the merge of tiles")
     found = []
     for obj, _ in merge_rows({f: access.stream(index, q, f) for f in q.fsets}, q, trace, policy):
         found.append(obj)
         if len(found) == q.k:
             break
-    spark = objects.sparkSession
-    ids = spark.createDataFrame([(o,) for o in found], "obj_id bigint")
-    return scoring.top(scoring.with_zeros(scan_scores(index, q, ids), scoring.restrict(objects, q), q), q.k)
+    scores = look_up(index, q, sorted(found), trace)
+    return scoring.top(scoring.with_zeros(scores, scoring.restrict(objects, q), q), q.k)
 
 
 def stream(index: PairIndex, q: RankQuery) -> Iterator[tuple[int, float]]:
@@ -204,11 +234,13 @@ def batch(index: PairIndex, queries: DataFrame, objects: DataFrame | None = None
     weighted = "weights" in queries.columns
     if not weighted and any(a["agg"] == "wsum" for a in asked):
         raise ValueError("wsum needs a column of weights")
+    _ = index.manifest
     for a in asked:
-        index.admit(RankQuery(k=a["k"], cond=a["cond"], r=a["r"], fsets=tuple(a["fsets"]), agg=a["agg"], weights=(weighted and a["weights"]) or {}))
+        index.admit(RankQuery(k=a["k"], cond=a["cond"], r=a["r"], fsets=tuple(a["fsets"]), agg=a["agg"], weights=(weighted and a["weights"]) or {}, metric=index.metric))
     weight = F.coalesce(F.element_at("weights", F.col("fset")).cast("double"), F.lit(1.0)) if weighted else F.lit(1.0)
     each = queries.withColumn("fset", F.explode("fsets")).withColumn("n_sets", F.size("fsets")).withColumn("weight", weight).drop("weights")
-    rows = index.rows.join(F.broadcast(each), "fset")
+    wanted = {t.key: t for a in asked for f in a["fsets"] for t in access.tiles(index, RankQuery(k=a["k"], cond=a["cond"], r=a["r"], fsets=tuple(a["fsets"]), metric=index.metric), f)}
+    rows = index.read(list(wanted.values())).join(F.broadcast(each), "fset")
     d2, d, w, r = F.col("d2").cast("double"), F.col("d"), F.col("w"), F.col("r").cast("double")
     v = F.when(F.col("cond") == "rng", F.when(d2 <= r * r, w)).when(F.col("cond") == "nn", F.when(F.col("is_nn"), w)).otherwise(scoring.influence(d, w, r))
     partials = rows.withColumn("v", v).where("v is not null").groupBy("query_id", "k", "agg", "n_sets", "obj_id", "fset", "weight").agg(F.max("v").alias("v"))
@@ -222,7 +254,10 @@ def batch(index: PairIndex, queries: DataFrame, objects: DataFrame | None = None
         first = objects.select("obj_id").orderBy("obj_id").limit(2 * max(a["k"] for a in asked))
         zeros = first.crossJoin(F.broadcast(queries.select("query_id", "k"))).select("query_id", "k", "obj_id", F.lit(0.0).alias("score"))
         scored = scored.unionByName(zeros).groupBy("query_id", "k", "obj_id").agg(F.max("score").alias("score"))
-    ranked = scored.withColumn("rank", F.row_number().over(order)).where("rank <= k")
+    # the k best of each of many parts first, so that no query sorts all its objects in one task
+    part = Window.partitionBy("query_id", F.pmod(F.xxhash64("obj_id"), F.lit(64))).orderBy(F.round("score", TIE_DECIMALS).desc(), "obj_id")
+    near = scored.withColumn("rank", F.row_number().over(part)).where("rank <= k").drop("rank")
+    ranked = near.withColumn("rank", F.row_number().over(order)).where("rank <= k")
     return ranked.select("query_id", "rank", "obj_id", "score")
 
 

@@ -88,7 +88,7 @@ def pairs_estimate(spark, d):
 
 
 def region_boxes(spark, d):
-    o = derive.objects(spark, d).withColumn("cell", geo.cell(F.col("x"), F.col("y"), 3))
+    o = derive.objects(spark, d).withColumn("cell", geo.PLANE.cell(F.col("x"), F.col("y"), 3))
     return regions.boxes(o)
 
 

@@ -68,7 +68,7 @@ def rescore_stream(updates: DataFrame, path: str, objects: DataFrame, features:
         after, scores = maintain.rescored(current, last), f"scores/{uuid.uuid4().hex}"
         after.select("fset", "feat_id", "w").write.parquet(f"{path}/{scores}")
         state = {"applied": state["applied"] | {stream: number}, "scores": scores}
-        touched = maintain.affected_by_raise(pairs, current, last).unionByName(pairs.join(last.select("fset", "feat_id"), ["fset", "feat_id"], "left_semi").select("fset", "obj_id")).distinct()
+        touched = maintain.touched_by(pairs, objects, current, last)
         pair_index.write(maintain.rebuild(maintain.refresh(pairs, last), objects, after, touched), path, state=json.dumps(state))
 
     return updates.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()

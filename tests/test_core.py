@@ -45,7 +45,7 @@ def test_skyline_of_example(example):
 
 def test_merge_trace_of_the_three_object_city():
     """Two pulls leave the bound at 1.7 and so does the third; the fourth settles object 2 with 1.2."""
-    trace = query.Trace()
+    trace = query.Trace(detailed=True)
     streams = {1: iter([(3, 0, 0.8), (2, 1, 0.6)]), 2: iter([(1, 2, 0.9), (2, 3, 0.6)])}
     first = next(query.merge_rows(streams, RankQuery(k=1, r=2), trace))
     assert first == (2, pytest.approx(1.2))
