@@ -118,10 +118,10 @@ def _visit(objects: DataFrame, features: DataFrame, q: RankQuery, level: int, co
     wanted = features.where(F.col("fset").isin(*q.fsets))
     summaries = cut(_feature_boxes(wanted, level, space), "bound-summaries")
     queue = cell_totals(cell_bounds(boxes, summaries, q, space), q)
-    scores, kth, at, size, opened = None, None, 0, 4, 0
+    scores, kth, at, size, opened = None, None, 0, 16, 0
     while at < len(queue):
         wave = queue[at : at + size]
-        at, size = at + len(wave), size * 2
+        at, size = at + len(wave), size * 4
         chosen = placed.where(F.col("cell").isin(*[c for c, _, _ in wave]))
         opened += sum(n for _, _, n in wave)
         new = _lean_scores(chosen, wanted, summaries, q, kth, space) if lean else exact_scores(chosen.select("obj_id", "x", "y"), wanted, q, space)

@@ -255,7 +255,7 @@ def move_features(pairs: DataFrame, objects: DataFrame, features: DataFrame, mov
 def apply(pairs: DataFrame, objects: DataFrame, features: DataFrame, updates: DataFrame, ties: str = "collapse") -> tuple[DataFrame, DataFrame, DataFrame]:
     """A batch of mixed updates, the last of each id: (pairs, objects, features) after it. Operations are
     add, drop, move and rescore for features (fset > 0) and add, drop and move for objects (fset = 0)."""
-    last = latest(updates)
+    last = cut(latest(updates), "latest-updates")
 
     def of(op: str, objects_: bool) -> DataFrame:
         return last.where((F.col("op") == op) & ((F.col("fset") == 0) if objects_ else (F.col("fset") > 0)))
@@ -264,18 +264,21 @@ def apply(pairs: DataFrame, objects: DataFrame, features: DataFrame, updates: Da
     f = {op: of(op, False).select("fset", F.col("id").alias("feat_id"), "x", "y", "w") for op in ("add", "drop", "move", "rescore")}
     base = objects.select("obj_id", "x", "y")
     gone = o["drop"].unionByName(o["move"]).select("obj_id")
-    new_objects = base.join(gone, "obj_id", "left_anti").unionByName(o["add"]).unionByName(o["move"])
-    pairs = drop_objects(pairs, gone)
-    kept = base.join(gone, "obj_id", "left_anti")
+    arriving = cut(o["add"].unionByName(o["move"]), "arriving")
+    kept = cut(base.join(gone, "obj_id", "left_anti"), "kept-objects")
+    new_objects = kept.unionByName(arriving)
     key = f["drop"].unionByName(f["move"]).select("fset", "feat_id")
-    pairs = drop_features(pairs, kept, features, key, ties)
-    left = features.join(key, ["fset", "feat_id"], "left_anti").select("fset", "feat_id", "x", "y", "w")
-    pairs = rescore(pairs, kept, left, f["rescore"].select("fset", "feat_id", "w"), ties)
-    left = rescored(left, f["rescore"].select("fset", "feat_id", "w"))
-    entering = f["add"].unionByName(f["move"].join(features.select("fset", "feat_id", F.col("w").alias("__w")), ["fset", "feat_id"], "left").withColumn("w", F.coalesce("w", "__w")).drop("__w").select("fset", "feat_id", "x", "y", "w"))
-    pairs = add_features(pairs, kept, left, entering, ties=ties)
-    new_features = left.unionByName(entering)
-    arriving = o["add"].unionByName(o["move"])
+    left = cut(features.join(key, ["fset", "feat_id"], "left_anti").select("fset", "feat_id", "x", "y", "w"), "left-features")
+    scores = f["rescore"].select("fset", "feat_id", "w")
+    moved = f["move"].join(features.select("fset", "feat_id", F.col("w").alias("__w")), ["fset", "feat_id"], "left").withColumn("w", F.coalesce("w", "__w"))
+    entering_ = cut(f["add"].unionByName(moved.select("fset", "feat_id", "x", "y", "w")), "entering-features")
+    # each step starts from a table, so that none is evaluated by all after it
+    pairs = cut(drop_objects(pairs, gone), "without-objects")
+    pairs = cut(drop_features(pairs, kept, features, key, ties), "without-features")
+    pairs = cut(rescore(pairs, kept, left, scores, ties), "rescored-pairs")
+    left = cut(rescored(left, scores), "rescored-features")
+    pairs = cut(add_features(pairs, kept, left, entering_, ties=ties), "with-features")
+    new_features = left.unionByName(entering_)
     if not arriving.isEmpty():
         pairs = add_objects(pairs, arriving, new_features, ties)
     return pairs, new_objects, new_features

@@ -9,11 +9,12 @@ from pyspark.sql import functions as F
 
 from ..functions import geo, scoring
 from ..model import RankQuery
-from ..operators import baselines, cost, index, maintain, materialize, plane, query, regions
+from ..operators import access, baselines, cost, index, maintain, materialize, plane, query, regions
 from ..scratch import cut, path
 from ..sources import derive
 from ..streaming import rescoring
 from . import definition as sql
+from . import grids
 
 EVENT_SETS = (3, 4, 5, 6, 7)
 Q = RankQuery()
@@ -24,12 +25,12 @@ def places(spark, d, sets=("supplier", "part"), mode="un", table="customer"):
     return derive.objects(spark, d, table, mode), derive.features(spark, d, sets, mode)
 
 
-def indexed(spark: SparkSession, d: str, sets=("supplier", "part"), mode: str = "un") -> index.PairIndex:
+def indexed(spark: SparkSession, d: str, sets=("supplier", "part"), mode: str = "un", table: str = "customer", every: int = 1, metric: str = "euclid") -> index.PairIndex:
     """The pair index of these tables, built once a session."""
-    key = (spark.sparkContext.applicationId, d, tuple(sets), mode)
+    key = (spark.sparkContext.applicationId, d, tuple(sets), mode, table, every, metric)
     if key not in _built:
-        o, f = places(spark, d, sets, mode)
-        _built[key] = index.write(materialize.build(o, f), path(spark, "pair-index"))
+        o, f = derive.objects(spark, d, table, mode), derive.features(spark, d, sets, mode, every=every)
+        _built[key] = index.write(materialize.build(o, f, metric=metric), path(spark, "pair-index"), metric=metric)
     return _built[key]
 
 
@@ -45,6 +46,10 @@ def by_scan(q: RankQuery, sets=("supplier", "part"), mode="un") -> Callable:
     return lambda spark, d: answer(query.scan_index(indexed(spark, d, sets, mode), q, derive.objects(spark, d, "customer", mode)))
 
 
+def by_metric(q: RankQuery) -> Callable:
+    return lambda spark, d: answer(query.ranked_merge(indexed(spark, d, metric=q.metric), q, derive.objects(spark, d)))
+
+
 def by_merge(q: RankQuery, **options) -> Callable:
     return lambda spark, d: answer(query.ranked_merge(indexed(spark, d), q, derive.objects(spark, d), **options))
 
@@ -81,10 +86,83 @@ def pairs_in_range(spark, d):
 
 
 def pairs_estimate(spark, d):
-    n = derive.objects(spark, d).count()
-    sizes = {r["fset"]: r["count"] for r in derive.features(spark, d).groupBy("fset").count().collect()}
-    rows = [(f, r, round(cost.pairs_estimate(n, m, r / 1e6), 3), round(cost.pairs_unit_square(n, m, r / 1e6), 3)) for f, m in sizes.items() for r in (25_000, 100_000)]
-    return spark.createDataFrame(rows, "fset int, r bigint, stated double, unit_square double").drop("stated")
+    """Pairs within a radius: as stated, by the law of the unit square, counted, and the q-errors of both."""
+    o, f = places(spark, d)
+    n = o.count()
+    sizes = {r["fset"]: r["count"] for r in f.groupBy("fset").count().collect()}
+    rows = []
+    for r in (25_000, 100_000):
+        actual = {x["fset"]: x["count"] for x in baselines.near_pairs(o, f, r).groupBy("fset").count().collect()}
+        for fset, m in sizes.items():
+            stated, law, got = cost.pairs_estimate(n, m, r / 1e6), cost.pairs_unit_square(n, m, r / 1e6), actual.get(fset, 0)
+            rows.append((fset, r, round(stated, 3), round(law, 3), got, round(cost.q_error(stated, got), 6), round(cost.q_error(law, got), 6)))
+    return spark.createDataFrame(rows, "fset int, r bigint, stated double, unit_square double, actual bigint, q_stated double, q_unit_square double")
+
+
+def merge_cost(spark, d):
+    """Whether the merges pull fewer rows and read fewer pages than a scan of what is eligible, all reads counted."""
+    ix, o, rows = indexed(spark, d), derive.objects(spark, d), []
+    for cond in ("rng", "inf", "nn"):
+        q = Q.but(cond=cond)
+        chosen = [t for f in q.fsets for t in access.tiles(ix, q, f)]
+        eligible = access.eligible(ix, q, chosen).count()
+        one, two = query.Trace(), query.Trace()
+        query.ranked_merge_exact(ix, q, o, trace=one)
+        query.ranked_merge(ix, q, o, trace=two)
+        rows.append((cond, eligible, one.pulls < eligible, two.pages < sum(t.pages for t in chosen)))
+    return spark.createDataFrame(rows, "cond string, eligible bigint, fewer_pulls boolean, fewer_pages boolean")
+
+
+def access_bound(spark, d):
+    """Pairs that sorted access takes, against those within the radius and their stated estimate."""
+    o, f = places(spark, d)
+    ix, n, m, rows = indexed(spark, d), o.count(), f.count(), []
+    for r in (50_000, 100_000):
+        trace = query.Trace()
+        query.ranked_merge_exact(ix, Q.but(r=r), o, trace=trace)
+        near = baselines.near_pairs(o, f, r).count()
+        rows.append((r, near, trace.pulls <= near, trace.pulls <= cost.pairs_estimate(n, m, r / 1e6)))
+    return spark.createDataFrame(rows, "r bigint, in_range bigint, within_range boolean, within_estimate boolean")
+
+
+def _swap(p, o, f):
+    """Two neighbours in the score order of the first set."""
+    order = Window.partitionBy("fset").orderBy("w", "feat_id")
+    two = {r["rn"]: r["feat_id"] for r in f.where("fset = 1").withColumn("rn", F.row_number().over(order)).where("rn in (50, 51)").collect()}
+    return maintain.swap(p, o, f, 1, two[50], two[51]) if len(two) == 2 else p
+
+
+def _mixed(p, o, f):
+    """One batch of drops, moves, rescores and new features, and drops and moves of objects, outdated ones before."""
+    none = "cast(null as bigint)"
+
+    def feats(op: str, rest: int, x: str, w: str, id_: str = "feat_id", second: int = 1) -> DataFrame:
+        return f.where(f"feat_id % 10 = {rest}").selectExpr(f"'{op}' as op", "fset", f"{id_} as id", f"{x} as x", "y", f"{w} as w", f"timestamp_seconds({second}) as ts")
+
+    ups = feats("drop", 3, "x", "w").unionByName(feats("move", 4, "(x + 77777) % 1000003", "w"))
+    ups = ups.unionByName(feats("rescore", 5, "x", "w * 0.5D")).unionByName(feats("rescore", 6, "x", "least(1.0D, w + 0.25D)"))
+    ups = ups.unionByName(feats("add", 7, "(x + 33333) % 1000003", "w", "feat_id + 1000000")).unionByName(feats("rescore", 5, "x", "0.9D", second=0))
+    null = "cast(null as double) as w"
+    ups = ups.unionByName(o.where("obj_id % 11 = 5").selectExpr("'drop' as op", "0 as fset", "obj_id as id", f"{none} as x", f"{none} as y", null, "timestamp_seconds(1) as ts"))
+    ups = ups.unionByName(o.where("obj_id % 7 = 2").selectExpr("'move' as op", "0 as fset", "obj_id as id", "(x + 50000) % 1000003 as x", "y", null, "timestamp_seconds(2) as ts"))
+    return maintain.apply(p, o, f, ups)[0]
+
+
+def _committed(p, o, f):
+    spark = p.sparkSession
+    first = index.write(p, path(spark, "committed"))
+    maintain.commit(maintain.rescore(p, o, f, _scores(f, UP)), first)
+    return index.open_index(spark, first.path).rows.select(*maintain.PAIR_COLUMNS)
+
+
+def maintenance_work(spark, d):
+    """What each kind of update does to the stored pairs."""
+    o, f = places(spark, d)
+    pairs, out = cut(indexed(spark, d).rows.select(*maintain.PAIR_COLUMNS), "stored-pairs"), None
+    for kind in ("rescore_raise", "rescore_lower", "insert_feature", "delete_feature"):
+        one = maintain.work(pairs, MAINTAINED[kind](pairs, o, f)).select(F.lit(kind).alias("kind"), "*")
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 def region_boxes(spark, d):
@@ -126,6 +204,11 @@ MAINTAINED = {
     "delete_object": lambda p, o, f: maintain.drop_objects(p, o.where("obj_id % 7 = 2")),
     "move_object": lambda p, o, f: maintain.move_objects(p, _shifted(o.where("obj_id % 7 = 2").select("obj_id", "x", "y"), 50_000), f),
     "insert_feature": lambda p, o, f: maintain.add_features(p, o, f, _shifted(f.where("feat_id % 10 = 3"), 77_777).withColumn("feat_id", F.col("feat_id") + 1_000_000)),
+    "insert_feature_flags": lambda p, o, f: maintain.add_features(p, o, f, _shifted(f.where("feat_id % 10 = 3"), 77_777).withColumn("feat_id", F.col("feat_id") + 1_000_000), nn="flags"),
+    "refresh_scores": lambda p, o, f: maintain.refresh(p, f.select("fset", "feat_id", (F.col("w") * 0.5).alias("w"))),
+    "swap_scores": _swap,
+    "mixed_batch": _mixed,
+    "committed_version": _committed,
     "delete_feature": lambda p, o, f: maintain.drop_features(p, o, f, f.where("feat_id % 10 = 3")),
     "move_feature": lambda p, o, f: maintain.move_features(p, o, f, _shifted(f.where("feat_id % 10 = 3"), 77_777)),
 }
@@ -176,22 +259,44 @@ def wave_counters(spark, d):
 
 
 def cost_rollup(spark, d):
-    rows, o = [], derive.objects(spark, d)
-    ix = indexed(spark, d)
+    rows, (o, f) = [], places(spark, d)
+    ix, n, m = indexed(spark, d), o.count(), f.count()
     for cond in ("rng", "nn"):
         for k in (1, 10, 50):
             ix.reads.clear()
             took = cost.timed(lambda c=cond, k=k: query.scan_index(ix, Q.but(cond=c, k=k), o).collect())
-            got = cost.io(ix, cost.buffer_for(1000, 1000))
+            got = cost.io(ix, cost.buffer_for(n, m))
             rows.append(("scan", cond, k, took["mean_s"], got["tiles"], got["rows"]))
     return cost.report(spark.createDataFrame(rows, "method string, cond string, k int, seconds double, tiles bigint, rows bigint"))
 
 
+def grid(name: str) -> Callable:
+    """Answers of every method on the points of an experiment grid."""
+
+    def run(spark, d):
+        rows = []
+        for label, data, q, methods in grids.points(name):
+            o = derive.objects(spark, d, data.table, data.mode)
+            f = derive.features(spark, d, data.sets, data.mode, every=data.every)
+            for method in methods:
+                if method in query.METHODS:
+                    got = query.run(indexed(spark, d, data.sets, data.mode, data.table, data.every), q, o, method)
+                else:
+                    got = baselines.run(method, o, f, q)
+                rows += [(label, method, r["rank"], r["obj_id"], r["score"]) for r in answer(got).collect()]
+        return spark.createDataFrame(rows, "point string, method string, rank bigint, obj_id bigint, score double")
+
+    return run
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     inf, nn = Q.but(cond="inf"), Q.but(cond="nn")
     out = {f"points_{m}": points(m) for m in ("un", "cn", "rl")}
     out |= {
         "brute_force_range": lambda s, d: answer(scoring.brute_force(*places(s, d), Q)),
+        "brute_force_inf": lambda s, d: answer(scoring.brute_force(*places(s, d), inf)), "brute_force_nn": lambda s, d: answer(scoring.brute_force(*places(s, d), nn)),
+        "manhattan_topk": by_metric(Q.but(metric="manhattan")), "chebyshev_topk": by_metric(inf.but(metric="chebyshev")),
+        "merge_cost": merge_cost, "access_bound": access_bound, "maintenance_work": maintenance_work,
         "range_topk": by_scan(Q), "nn_topk": by_scan(nn), "inf_topk": by_scan(inf), "range_topk_cn": by_scan(Q, mode="cn"),
         "agg_max_topk": by_scan(Q.but(agg="max")), "agg_min_topk": by_scan(Q.but(agg="min")), "weighted_topk": by_scan(Q.but(agg="wsum", weights={1: 2.0, 2: 0.5})),
         "single_set_topk": by_scan(Q.but(fsets=(2,))), "five_sets_topk": by_scan(Q.but(fsets=EVENT_SETS), derive.EVENT_TYPES), "zero_fill_topk": by_scan(Q.but(r=2_000, k=100)),
@@ -206,6 +311,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     }
     for name, conditions in baselines.SUPPORT.items():
         out |= {f"{name}_{'range' if c == 'rng' else c}": by_baseline(name, Q.but(cond=c)) for c in conditions}
+    out |= {f"grid_{name}": grid(name) for name in grids.POINTS}
     return out | {name: maintained(change) for name, change in MAINTAINED.items()}
 
 
@@ -213,6 +319,11 @@ def oracle_sql() -> dict[str, str]:
     inf, nn = Q.but(cond="inf"), Q.but(cond="nn")
     out = {f"points_{m}": sql.points(m) for m in ("un", "cn", "rl")}
     out |= {
+        "brute_force_inf": sql.topk(inf), "brute_force_nn": sql.topk(nn), "manhattan_topk": sql.topk(Q.but(metric="manhattan")), "chebyshev_topk": sql.topk(inf.but(metric="chebyshev")),
+        "merge_cost": sql.merge_cost(), "access_bound": sql.access_bound(),
+        "refresh_scores": sql.skyline(edit="w * 0.5::DOUBLE"), "swap_scores": sql.skyline(features=sql.swapped()), "mixed_batch": sql.mixed(),
+        "committed_version": sql.skyline(edit="CASE WHEN feat_id % 10 = 3 THEN least(1.0::DOUBLE, w + 0.25::DOUBLE) ELSE w END"),
+        "insert_feature_flags": sql.skyline(features="SELECT * FROM f0 UNION ALL SELECT fset, feat_id + 1000000, (x + 77777) % 1000003, y, w FROM f0 WHERE feat_id % 10 = 3"),
         "brute_force_range": sql.topk(Q), "range_topk": sql.topk(Q), "nn_topk": sql.topk(nn), "inf_topk": sql.topk(inf), "range_topk_cn": sql.topk(Q, mode="cn"),
         "agg_max_topk": sql.topk(Q.but(agg="max")), "agg_min_topk": sql.topk(Q.but(agg="min")), "weighted_topk": sql.topk(Q.but(agg="wsum", weights={1: 2.0, 2: 0.5})),
         "single_set_topk": sql.topk(Q.but(fsets=(2,))), "five_sets_topk": sql.topk(Q.but(fsets=EVENT_SETS), sets=derive.EVENT_TYPES), "zero_fill_topk": sql.topk(Q.but(r=2_000, k=100)),
@@ -231,6 +342,6 @@ def oracle_sql() -> dict[str, str]:
     }
     for name, conditions in baselines.SUPPORT.items():
         out |= {f"{name}_{'range' if c == 'rng' else c}": sql.topk(Q.but(cond=c)) for c in conditions}
-    return out
+    return out | {f"grid_{name}": grids.definition(name) for name in grids.POINTS}
 
 

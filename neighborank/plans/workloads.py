@@ -96,12 +96,18 @@ def measure(workload: str, data: Data, queries: list[RankQuery], spark: SparkSes
             got: list = []
             ix.reads.clear()
 
-            def act(method=method, q=q, got=got):
-                df = query.run(ix, q, o, method) if method in OURS else baselines.run(method, o, f, q)
+            trace = query.Trace()
+
+            def act(method=method, q=q, got=got, trace=trace):
+                more = {"trace": trace} if method == "merge" else {}
+                df = query.run(ix, q, o, method, **more) if method in OURS else baselines.run(method, o, f, q)
                 got.extend(df.collect())
 
             took = cost.timed(act)
-            io = cost.io(ix, cost.buffer_for(n, m)) if method in OURS else dict.fromkeys(("tiles", "pages", "rows"))
+            if method == "merge":  # tiles and look-ups
+                io = {"tiles": trace.tiles, "pages": trace.pages, "rows": trace.rows}
+            else:
+                io = cost.io(ix, cost.buffer_for(n, m)) if method in OURS else dict.fromkeys(("tiles", "pages", "rows"))
             found = _ids(sorted(got, key=lambda r: r["rank"]))
             truth = found if truth is None else truth
             yield workload, data.label, method, q.cond, q.agg, len(q.fsets), q.k, float(q.r), n, m, rep, took["mean_s"], io["tiles"], io["pages"], io["rows"], found == truth
