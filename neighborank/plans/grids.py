@@ -1,6 +1,7 @@
 """The experiment grids as queries: each point with the methods that answer it, and its definition in SQL.
 
-Scan and merge answer every point; the comparison methods answer the last point of each line of a grid.
+Scan and merge answer every point; the comparison methods answer the last point of the lines in COMPARED. (Each of
+them has a query of its own for every condition it supports; ``workloads`` runs all methods on all points.)
 """
 
 from __future__ import annotations
@@ -15,6 +16,7 @@ from .workloads import Data
 OURS = ("scan", "merge")
 ALL_SETS = Data("un", sets=derive.EVENT_TYPES)
 BASE = RankQuery()
+KS = (1, 10, 100)
 
 
 def _counts(cond: str) -> list[tuple[Data, RankQuery]]:
@@ -23,7 +25,7 @@ def _counts(cond: str) -> list[tuple[Data, RankQuery]]:
 
 
 def _ks(data: Data, cond: str) -> list[tuple[Data, RankQuery]]:
-    return [(data, BASE.but(cond=cond, k=k, fsets=data.fsets)) for k in workloads.KS]
+    return [(data, BASE.but(cond=cond, k=k, fsets=data.fsets)) for k in KS]
 
 
 #: Lines of points; along a line one parameter moves.
@@ -41,12 +43,15 @@ POINTS: dict[str, list[list[tuple[Data, RankQuery]]]] = {
 }
 
 
+COMPARED = ("radius_range", "aggregates")
+
+
 def points(name: str) -> list[tuple[str, Data, RankQuery, tuple[str, ...]]]:
     """(label, data, query, methods) of a grid's points."""
     out = []
     for line in POINTS[name]:
         for i, (data, q) in enumerate(line):
-            others = tuple(b for b, conditions in baselines.SUPPORT.items() if q.cond in conditions) if i == len(line) - 1 else ()
+            others = tuple(b for b, conditions in baselines.SUPPORT.items() if q.cond in conditions) if name in COMPARED and i == len(line) - 1 else ()
             out.append((f"{data.label} {q.cond} {q.agg} c={len(q.fsets)} k={q.k} r={q.r:g}", data, q, OURS + others))
     return out
 
