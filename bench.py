@@ -8,7 +8,7 @@ import time
 
 from pyspark.sql import SparkSession
 
-HEADLINE = ("range_topk", "nn_topk", "inf_topk", "range_topk_cn", "single_set_topk", "merge_range_topk", "merge_nn_topk", "batch_queries", "pair_skyline_region", "grouped_probe_range", "object_bound_range", "feature_combo_range", "grouped_probe_nn")
+HEADLINE = ("range_topk", "nn_topk", "inf_topk", "range_topk_cn", "single_set_topk", "merge_range_topk", "merge_nn_topk", "batch_queries", "pair_skyline_region", "grouped_probe_range", "object_bound_range", "feature_combo_range", "grouped_probe_nn", "merge_inf_topk", "grouped_probe_inf", "five_sets_topk")
 
 
 def main() -> None:
