@@ -214,7 +214,6 @@ def test_packing_round_trip(spark, hostile):
 
     rows, docs = hostile
     t = Tokenizer.from_file(packing.tokenizer_path())
-    t.encode_special_tokens = True
     got = packing.pack(packing.pieces(docs, with_ids=True)).collect()
     ids = collections.defaultdict(list)
     for r in sorted(got, key=lambda r: r["start"]):
@@ -245,6 +244,37 @@ def test_best_two_fit_beats_greedy():
     assert packing.fill_bins(np.bincount([7, 2, 2, 1], minlength=11), 10)[0][0] == [7, 2, 1]
 
 
+def best_two_fit_plain(lengths, capacity):
+    """Bins by trying every unpacked piece and every pair of them."""
+    pool, bins = sorted(lengths), []
+    while pool:
+        content, gap = [], capacity
+        while fits := [x for x in pool if x <= gap]:
+            content.append(fits[-1])
+            pool.remove(fits[-1])
+            gap -= fits[-1]
+        room = gap + content[-1]
+        pairs = [(x + y, -x, y) for i, x in enumerate(pool) for y in pool[i + 1 :] if content[-1] < x + y <= room]
+        if gap and len(content) > 1 and pairs:
+            total, x, y = max(pairs)
+            pool.append(content[-1])
+            content[-1:] = [y, -x]
+            pool.remove(y)
+            pool.remove(-x)
+            pool.sort()
+        bins.append(content)
+    return bins
+
+
+def test_bins_equal_best_two_fit_by_trying_all():
+    rng = random.Random(11)
+    for _ in range(300):
+        capacity = rng.choice([5, 10, 37, 100])
+        lengths = [rng.randint(1, rng.choice([capacity, capacity // 3 + 1])) for _ in range(rng.randint(1, 40))]
+        got = [c for content, times in packing.fill_bins(np.bincount(lengths, minlength=capacity + 1), capacity) for c in [content] * times]
+        assert got == best_two_fit_plain(lengths, capacity)
+
+
 def test_words_split_from_marks_keep_their_ids():
     w = packing.WordIds(packing.tokenizer_path())
     for x in ["Don't STOP. a… b….,. É. it's!! x'S <|endoftext|> ﬁ", "İstanbul ΑΣ 👍🏽. \x1c q \x85r ,,,, a,b. 12.5%"]:
