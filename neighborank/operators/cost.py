@@ -10,6 +10,9 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions import geo
+from ..scratch import cut
+from . import materialize, plane
 from .index import PAGE_BYTES, ROW_BYTES, PairIndex
 
 
@@ -41,6 +44,23 @@ def index_size(pairs: DataFrame) -> DataFrame:
     return per.withColumns({"mean_rows": F.col("rows") / F.col("objects"), "bytes": F.col("rows") * ROW_BYTES, "pages": F.ceil(F.col("rows") * ROW_BYTES / PAGE_BYTES)})
 
 
+def build_work(objects: DataFrame, features: DataFrame, target: int = 32) -> DataFrame:
+    """What a build by regions examines, per set: all pairs there are, features that survive (once a region), pairs
+    tested for an object's skyline, and pairs kept."""
+    objects = objects.select("obj_id", "x", "y")
+    space = geo.Space.of(objects, features)
+    placed, found = materialize.gridded(objects, features, target, space)
+    found = cut(found, "survivors")
+    sizes = placed.groupBy("region").agg(F.count("*").alias("__o"))
+    lists = found.groupBy("fset", "region").agg(F.count("*").alias("__f"))
+    tested = lists.join(sizes, "region").groupBy("fset").agg(F.sum("__f").alias("survivors"), F.sum(F.col("__o") * F.col("__f")).alias("tested"))
+    both = placed.alias("o").join(found.alias("t"), F.col("o.region") == F.col("t.region"))
+    kept = plane.pair_skyline(plane.with_distance(both, space)).groupBy("fset").agg(F.count("*").alias("kept"))
+    n = objects.count()
+    whole = features.groupBy("fset").agg((F.count("*") * F.lit(n)).alias("all_pairs"))
+    return whole.join(tested, "fset", "left").join(kept, "fset", "left").select("fset", "all_pairs", "survivors", "tested", "kept")
+
+
 def io(index: PairIndex, buffer_pages: int = 0) -> dict[str, int]:
     """Tiles, rows, bytes and simulated 4 KB pages of the index's reads so far, with an optional LRU buffer."""
     by_key = {t.key: t for t in index.manifest}

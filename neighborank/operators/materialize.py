@@ -19,13 +19,17 @@ def exhaustive(objects: DataFrame, features: DataFrame, ties: str = "collapse",
     return plane.skyline_all(objects, features, ties, space)
 
 
+def gridded(objects: DataFrame, features: DataFrame, target: int, space: geo.Space) -> tuple[DataFrame, DataFrame]:
+    """The objects with the grid cell each lies in, and the survivors of every cell."""
+    level = regions.fit_level(objects.count(), target)
+    return objects.withColumn("region", space.cell(F.col("x"), F.col("y"), level)), regions.hierarchy(objects, features, level, space)
+
+
 def by_region(objects: DataFrame, features: DataFrame, ties: str = "collapse", grouping: str = "grid", target: int = 32, space: geo.Space = geo.PLANE) -> DataFrame:
     """Region survivors joined to the region's objects, then each object's own skyline."""
     objects = objects.select("obj_id", "x", "y")
     if grouping == "grid":
-        level = regions.fit_level(objects.count(), target)
-        placed = objects.withColumn("region", space.cell(F.col("x"), F.col("y"), level))
-        found = regions.hierarchy(objects, features, level, space)
+        placed, found = gridded(objects, features, target, space)
     else:
         placed = cut(regions.assign(objects, grouping, target, space=space), "regions")
         found = regions.flat(placed, features, space)

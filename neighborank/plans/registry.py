@@ -11,7 +11,7 @@ from ..functions import geo, scoring
 from ..model import RankQuery
 from ..operators import access, baselines, cost, index, maintain, materialize, plane, query, regions
 from ..scratch import cut, path
-from ..sources import derive
+from ..sources import derive, pairindex
 from ..streaming import rescoring
 from . import definition as sql
 from . import grids
@@ -165,6 +165,12 @@ def maintenance_work(spark, d):
     return out
 
 
+def through_source(spark, d):
+    """The stored index read through the data source."""
+    pairindex.register(spark)
+    return pair_rows(spark.read.format("pairindex").load(indexed(spark, d).path))
+
+
 def region_boxes(spark, d):
     o = derive.objects(spark, d).withColumn("cell", geo.PLANE.cell(F.col("x"), F.col("y"), 3))
     return regions.boxes(o)
@@ -307,7 +313,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "skyline_size": skyline_size, "pairs_in_range": pairs_in_range, "pairs_estimate": pairs_estimate, "region_boxes": region_boxes, "region_skyline_grid": region_skyline_grid,
         "scan_topk": by_scan(Q.but(k=50)), "merge_range_topk": by_merge(Q), "merge_inf_topk": by_merge(inf), "merge_nn_topk": by_merge(nn), "merge_exact_topk": lambda s, d: answer(query.ranked_merge_exact(indexed(s, d), Q, derive.objects(s, d))),
         "latest_update": latest_update, "update_windows_tumbling": tumbling_counts, "update_windows_sliding": sliding_counts, "update_windows_session": session_counts, "as_of_score": as_of_score,
-        "cost_rollup": cost_rollup, "wave_counters": wave_counters,
+        "cost_rollup": cost_rollup, "wave_counters": wave_counters, "pairindex_source": through_source, "build_work": lambda s, d: cost.build_work(*places(s, d)),
     }
     for name, conditions in baselines.SUPPORT.items():
         out |= {f"{name}_{'range' if c == 'rng' else c}": by_baseline(name, Q.but(cond=c)) for c in conditions}
@@ -329,7 +335,7 @@ def oracle_sql() -> dict[str, str]:
         "single_set_topk": sql.topk(Q.but(fsets=(2,))), "five_sets_topk": sql.topk(Q.but(fsets=EVENT_SETS), sets=derive.EVENT_TYPES), "zero_fill_topk": sql.topk(Q.but(r=2_000, k=100)),
         "filtered_objects_topk": sql.topk(Q, where="c_mktsegment = 'BUILDING'"), "radii_topk": sql.topk(Q.but(radii={1: 50_000, 2: 150_000})), "batch_queries": sql.batch(),
         **{f"pair_skyline_{n}": sql.skyline() for n in ("exhaustive", "per_object", "region", "quadtree")},
-        "nn_flags": sql.skyline("AND is_nn"), "skyline_size": sql.skyline_size(), "pairs_in_range": sql.pairs_in_range(), "pairs_estimate": sql.pairs_estimate(), "region_boxes": sql.region_boxes(), "region_skyline_grid": sql.region_skyline(),
+        "pairindex_source": sql.skyline(), "nn_flags": sql.skyline("AND is_nn"), "skyline_size": sql.skyline_size(), "pairs_in_range": sql.pairs_in_range(), "pairs_estimate": sql.pairs_estimate(), "region_boxes": sql.region_boxes(), "region_skyline_grid": sql.region_skyline(),
         "scan_topk": sql.topk(Q.but(k=50)), "merge_range_topk": sql.topk(Q), "merge_inf_topk": sql.topk(inf), "merge_nn_topk": sql.topk(nn), "merge_exact_topk": sql.topk(Q),
         "latest_update": sql.LATEST, "update_windows_tumbling": sql.TUMBLING, "update_windows_sliding": sql.SLIDING, "update_windows_session": sql.SESSIONS, "as_of_score": sql.AS_OF,
         "rescore_raise": sql.skyline(edit="CASE WHEN feat_id % 10 = 3 THEN least(1.0::DOUBLE, w + 0.25::DOUBLE) ELSE w END"),
