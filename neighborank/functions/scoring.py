@@ -6,7 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..model import TIE_DECIMALS, RankQuery
-from ..operators import plane
+from ..operators import allpairs, plane
 from . import geo
 
 
@@ -130,8 +130,13 @@ def restrict(objects: DataFrame, q: RankQuery) -> DataFrame:
 
 
 def brute_force(objects: DataFrame, features: DataFrame, q: RankQuery) -> DataFrame:
-    """The definition: every pair of an object and a feature is scored."""
+    """The definition, over all pairs of an object and a feature. Euclidean ones are scored in dense blocks, from
+    which an object's deciding pairs come; a custom condition or another metric takes the pairs as rows."""
     objects = restrict(objects, q)
-    pairs = plane.pairs(objects.select("obj_id", "x", "y"), features.where(F.col("fset").isin(*q.fsets)), geo.Space(q.metric))
+    wanted = features.where(F.col("fset").isin(*q.fsets))
+    if q.custom is None and q.metric == "euclid":
+        pairs = allpairs.reduced(objects, wanted, q.cond, {f: q.radius(f) for f in q.fsets})
+    else:
+        pairs = plane.pairs(objects.select("obj_id", "x", "y"), wanted, geo.Space(q.metric))
     partials = pairs.groupBy("obj_id", "fset").agg(partial(q).alias("v"))
     return top(with_zeros(total_scores(partials, q), objects, q), q.k)

@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import geo
+from . import allpairs
 
 
 def with_distance(df: DataFrame, space: geo.Space = geo.PLANE) -> DataFrame:
@@ -55,7 +56,10 @@ def pair_skyline_naive(rows: DataFrame) -> DataFrame:
 
 
 def skyline_all(objects: DataFrame, features: DataFrame, ties: str = "collapse", space: geo.Space = geo.PLANE) -> DataFrame:
-    return pair_skyline(pairs(objects, features, space), ties)
+    """The skyline of all pairs: of Euclidean ones, dense blocks leave out what a pair of the same block beats."""
+    if space.metric != "euclid":
+        return pair_skyline(pairs(objects, features, space), ties)
+    return pair_skyline(allpairs.reduced(objects, features, "twins" if ties == "keep" else "skyline"), ties)
 
 
 def flag_nn(rows: DataFrame) -> DataFrame:
