@@ -45,3 +45,7 @@ def dense_blocks(spark, cond):
 
 def test_brute_force_inf_makes_no_pair_rows(spark):
     dense_blocks(spark, "inf")
+
+
+def test_brute_force_nn_makes_no_pair_rows(spark):
+    dense_blocks(spark, "nn")
