@@ -49,3 +49,15 @@ def test_brute_force_inf_makes_no_pair_rows(spark):
 
 def test_brute_force_nn_makes_no_pair_rows(spark):
     dense_blocks(spark, "nn")
+
+
+def test_brute_force_range_makes_no_pair_rows(spark):
+    dense_blocks(spark, "rng")
+
+
+def test_range_blocks_end_a_row_at_its_first_hit(spark, monkeypatch):
+    o, t = (df.toPandas() for df in tied(spark, 64, 30_000))
+    seen, d2 = [], allpairs.Tiles.d2
+    monkeypatch.setattr(allpairs.Tiles, "d2", lambda self, left, at: seen.append(len(left)) or d2(self, left, at))
+    found = allpairs.block(o, t, "rng", {1: 50.0, 2: 50.0})
+    assert len(found) == 128 and len(seen) == 2
