@@ -61,3 +61,13 @@ def test_range_blocks_end_a_row_at_its_first_hit(spark, monkeypatch):
     monkeypatch.setattr(allpairs.Tiles, "d2", lambda self, left, at: seen.append(len(left)) or d2(self, left, at))
     found = allpairs.block(o, t, "rng", {1: 50.0, 2: 50.0})
     assert len(found) == 128 and len(seen) == 2
+
+
+@pytest.mark.parametrize("ties", ["collapse", "keep"])
+def test_exhaustive_skyline_makes_no_pair_rows(spark, ties, monkeypatch):
+    monkeypatch.setattr(allpairs, "BLOCK_FEATURES", 900)
+    o, t = tied(spark, 300, 2500)
+    got = materialize.exhaustive(o, t, ties)
+    assert not any(name in plan_of(got) for name in NESTED)
+    want = plane.pair_skyline(plane.pairs(o, t, geo.PLANE), ties)
+    assert sorted(map(tuple, got.select(*want.columns).collect())) == sorted(map(tuple, want.collect()))
