@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from ..functions import geo, scoring
 from ..model import TIE_DECIMALS, NotSupported, RankQuery
 from ..scratch import cut
-from . import materialize, plane, regions
+from . import groups, materialize, regions
 
 CELL_LEVEL = 4
 SUPPORT = {
@@ -47,22 +47,9 @@ def space_of(objects: DataFrame, features: DataFrame, q: RankQuery) -> geo.Space
 
 
 def exact_scores(objects: DataFrame, features: DataFrame, q: RankQuery, space: geo.Space) -> DataFrame:
-    """Total scores of ``objects`` (obj_id, x, y) from the features. Nearest and influence scores come from
-    rings that widen until nothing unvisited can be nearer, or score more than the best so far even with the
-    set's best score."""
-    features = features.where(F.col("fset").isin(*q.fsets))
-    if q.cond == "rng":
-        rows = near_pairs(objects, features, max(q.radius(f) for f in q.fsets), space)
-        partials = rows.groupBy("obj_id", "fset").agg(scoring.partial(q).alias("v"))
-    elif q.cond == "nn":
-        nearest = F.struct((-F.col("d2")).alias("nearness"), F.col("w").alias("w"))
-        found = materialize.rings(objects, features, nearest, lambda v, wmax, sure2: -v["nearness"] < sure2, CELL_LEVEL, space)
-        partials = found.select("obj_id", "fset", F.col("value.w").alias("v"))
-    else:
-        value = scoring.influence(F.col("d"), F.col("w"), scoring.radius_of(q))
-        found = materialize.rings(objects, features, value, lambda v, wmax, sure2: v >= scoring.influence(F.sqrt(sure2), wmax, scoring.radius_of(q)), CELL_LEVEL, space)
-        partials = found.select("obj_id", "fset", F.col("value").alias("v"))
-    return scoring.total_scores(partials, q)
+    """Total scores of ``objects`` (obj_id, x, y) from the features, group by group."""
+    features = groups.distinct_places(features.where(F.col("fset").isin(*q.fsets)))
+    return scoring.total_scores(groups.partial_scores(objects, features, q, space), q)
 
 
 def grouped_probe(objects: DataFrame, features: DataFrame, q: RankQuery, counters: dict | None = None) -> DataFrame:

@@ -5,7 +5,7 @@ from pyspark.sql import functions as F
 
 from neighborank.functions import geo, scoring
 from neighborank.model import RankQuery
-from neighborank.operators import allpairs, materialize, plane
+from neighborank.operators import allpairs, baselines, groups, materialize, plane
 
 NESTED = ("CartesianProduct", "BroadcastNestedLoopJoin")
 
@@ -71,3 +71,28 @@ def test_exhaustive_skyline_makes_no_pair_rows(spark, ties, monkeypatch):
     assert not any(name in plan_of(got) for name in NESTED)
     want = plane.pair_skyline(plane.pairs(o, t, geo.PLANE), ties)
     assert sorted(map(tuple, got.select(*want.columns).collect())) == sorted(map(tuple, want.collect()))
+
+
+def spread(spark, n=3000, m=4000):
+    """Objects and features over the whole default space, some in one dense spot."""
+    def axis(a, b):
+        return F.when(F.col("id") % 3 == 0, F.col("id") * a % 3001 + 400_000).otherwise(F.col("id") * F.col("id") * b % 1_000_003)
+
+    o = spark.range(n).select(F.col("id").alias("obj_id"), axis(7919, 15_485).alias("x"), axis(104_729, 611_953).alias("y"))
+    t = spark.range(m).select(F.when(F.col("id") % 9 == 0, 1).otherwise(2).alias("fset"), F.col("id").alias("feat_id"), axis(6007, 350_377).alias("x"), axis(15_013, 86_028).alias("y"), (F.col("id") * 31 % 997 / 996.0).alias("w"))
+    return o, t
+
+
+def grouped(spark, monkeypatch, method, cond, radii=(40_000, 150_000)):
+    def never(*_, **__):
+        raise AssertionError("objects paired with all features around them")
+
+    monkeypatch.setattr(materialize, "ring_pairs", never)
+    for o, t in (spread(spark), tied(spark, 500, 2000)):
+        for r in radii[: 1 if cond == "nn" else None]:
+            q = RankQuery(k=40, cond=cond, r=r)
+            assert answers(baselines.run(method, o, t, q)) == answers(plain(o, t, q))
+
+
+def test_grouped_probe_range_pairs_what_counts_for_a_group(spark, monkeypatch):
+    grouped(spark, monkeypatch, "grouped_probe", "rng")
