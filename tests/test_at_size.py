@@ -96,3 +96,7 @@ def grouped(spark, monkeypatch, method, cond, radii=(40_000, 150_000)):
 
 def test_grouped_probe_range_pairs_what_counts_for_a_group(spark, monkeypatch):
     grouped(spark, monkeypatch, "grouped_probe", "rng")
+
+
+def test_grouped_probe_inf_pairs_what_counts_for_a_group(spark, monkeypatch):
+    grouped(spark, monkeypatch, "grouped_probe", "inf")
