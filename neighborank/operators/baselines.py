@@ -46,9 +46,13 @@ def space_of(objects: DataFrame, features: DataFrame, q: RankQuery) -> geo.Space
     return space
 
 
+def features_of(features: DataFrame, q: RankQuery) -> DataFrame:
+    """The query's features as a table, which every wave reads: a row a set and place, with the best score there."""
+    return cut(groups.distinct_places(features.where(F.col("fset").isin(*q.fsets))), "query-features")
+
+
 def exact_scores(objects: DataFrame, features: DataFrame, q: RankQuery, space: geo.Space) -> DataFrame:
-    """Total scores of ``objects`` (obj_id, x, y) from the features, group by group."""
-    features = groups.distinct_places(features.where(F.col("fset").isin(*q.fsets)))
+    """Total scores of ``objects`` (obj_id, x, y) from ``features_of``, group by group."""
     return scoring.total_scores(groups.partial_scores(objects, features, q, space), q)
 
 
@@ -58,7 +62,7 @@ def grouped_probe(objects: DataFrame, features: DataFrame, q: RankQuery, counter
     objects = scoring.restrict(objects, q)
     if counters is not None:
         counters["objects"] = objects.count()
-    return scoring.top(scoring.with_zeros(exact_scores(objects, features, q, space_of(objects, features, q)), objects, q), q.k)
+    return scoring.top(scoring.with_zeros(exact_scores(objects, features_of(features, q), q, space_of(objects, features, q)), objects, q), q.k)
 
 
 def _cells(objects: DataFrame, level: int, space: geo.Space) -> tuple[DataFrame, DataFrame]:
@@ -102,7 +106,7 @@ def _kth(scores: DataFrame, k: int) -> float | None:
 def _visit(objects: DataFrame, features: DataFrame, q: RankQuery, level: int, counters: dict | None, lean: bool) -> DataFrame:
     space = space_of(objects, features, q)
     placed, boxes = _cells(objects, level, space)
-    wanted = features.where(F.col("fset").isin(*q.fsets))
+    placed, wanted = cut(placed, "bound-objects"), features_of(features, q)
     summaries = cut(_feature_boxes(wanted, level, space), "bound-summaries")
     queue = cell_totals(cell_bounds(boxes, summaries, q, space), q)
     scores, kth, at, size, opened = None, None, 0, 16, 0
@@ -222,7 +226,7 @@ def feature_combo(objects: DataFrame, features: DataFrame, q: RankQuery, counter
     further combination can do better. A wave holds at most MOST_COMBOS of them."""
     _checked("feature_combo", q)
     objects = scoring.restrict(objects, q)
-    wanted = features.where(F.col("fset").isin(*q.fsets))
+    wanted = features_of(features, q)
     space = space_of(objects, wanted, q)
     rows = regions.feature_cells(wanted, level, space).collect()  # a row a cell and set, bounded by the grid
     by_set: dict[int, list[tuple]] = {}

@@ -100,3 +100,7 @@ def test_grouped_probe_range_pairs_what_counts_for_a_group(spark, monkeypatch):
 
 def test_grouped_probe_inf_pairs_what_counts_for_a_group(spark, monkeypatch):
     grouped(spark, monkeypatch, "grouped_probe", "inf")
+
+
+def test_grouped_probe_nn_pairs_what_counts_for_a_group(spark, monkeypatch):
+    grouped(spark, monkeypatch, "grouped_probe", "nn")
