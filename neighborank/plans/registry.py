@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..functions import geo, scoring
 from ..model import RankQuery
-from ..operators import access, baselines, cost, index, maintain, materialize, plane, query, regions
+from ..operators import access, baselines, cost, counting, index, maintain, materialize, plane, query, regions
 from ..scratch import cut, path
 from ..sources import derive, pairindex
 from ..streaming import rescoring
@@ -82,7 +82,7 @@ def skyline_size(spark, d):
 
 def pairs_in_range(spark, d):
     o, f = places(spark, d)
-    return baselines.near_pairs(o, f, 100_000).groupBy("fset").agg(F.count("*").alias("n_pairs"))
+    return counting.pairs_within(o, f, [100_000]).select("fset", "n_pairs")
 
 
 def pairs_estimate(spark, d):
@@ -90,9 +90,10 @@ def pairs_estimate(spark, d):
     o, f = places(spark, d)
     n = o.count()
     sizes = {r["fset"]: r["count"] for r in f.groupBy("fset").count().collect()}
-    rows = []
-    for r in (25_000, 100_000):
-        actual = {x["fset"]: x["count"] for x in baselines.near_pairs(o, f, r).groupBy("fset").count().collect()}
+    rows, radii = [], (25_000, 100_000)
+    counted = counting.pairs_within(o, f, radii).collect()
+    for i, r in enumerate(radii):
+        actual = {x["fset"]: x["n_pairs"] for x in counted if x["i"] == i}
         for fset, m in sizes.items():
             stated, law, got = cost.pairs_estimate(n, m, r / 1e6), cost.pairs_unit_square(n, m, r / 1e6), actual.get(fset, 0)
             rows.append((fset, r, round(stated, 3), round(law, 3), got, round(cost.q_error(stated, got), 6), round(cost.q_error(law, got), 6)))
@@ -116,11 +117,12 @@ def merge_cost(spark, d):
 def access_bound(spark, d):
     """Pairs that sorted access takes, against those within the radius and their stated estimate."""
     o, f = places(spark, d)
-    ix, n, m, rows = indexed(spark, d), o.count(), f.count(), []
-    for r in (50_000, 100_000):
+    ix, n, m, rows, radii = indexed(spark, d), o.count(), f.count(), [], (50_000, 100_000)
+    counted = counting.pairs_within(o, f, radii).collect()
+    for i, r in enumerate(radii):
         trace = query.Trace()
         query.ranked_merge_exact(ix, Q.but(r=r), o, trace=trace)
-        near = baselines.near_pairs(o, f, r).count()
+        near = sum(x["n_pairs"] for x in counted if x["i"] == i)
         rows.append((r, near, trace.pulls <= near, trace.pulls <= cost.pairs_estimate(n, m, r / 1e6)))
     return spark.createDataFrame(rows, "r bigint, in_range bigint, within_range boolean, within_estimate boolean")
 
