@@ -108,3 +108,7 @@ def test_grouped_probe_nn_pairs_what_counts_for_a_group(spark, monkeypatch):
 
 def test_object_bound_nn_pairs_what_counts_for_a_group(spark, monkeypatch):
     grouped(spark, monkeypatch, "object_bound", "nn")
+
+
+def test_object_bound_range_pairs_what_counts_for_a_group(spark, monkeypatch):
+    grouped(spark, monkeypatch, "object_bound", "rng")
