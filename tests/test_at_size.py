@@ -5,7 +5,7 @@ from pyspark.sql import functions as F
 
 from neighborank.functions import geo, scoring
 from neighborank.model import RankQuery
-from neighborank.operators import allpairs, baselines, groups, materialize, plane
+from neighborank.operators import allpairs, baselines, counting, groups, materialize, plane
 
 NESTED = ("CartesianProduct", "BroadcastNestedLoopJoin")
 
@@ -112,3 +112,13 @@ def test_object_bound_nn_pairs_what_counts_for_a_group(spark, monkeypatch):
 
 def test_object_bound_range_pairs_what_counts_for_a_group(spark, monkeypatch):
     grouped(spark, monkeypatch, "object_bound", "rng")
+
+
+@pytest.mark.parametrize("r", [0, 7.5, 25_000, 100_000])
+def test_counts_form_no_pairs(spark, monkeypatch, r):
+    for o, t in (spread(spark, 800, 900), tied(spark, 300, 400)):
+        near = baselines.near_pairs(o, t, r).groupBy("fset").count()
+        want = {x["fset"]: x["count"] for x in near.collect()}
+        got = counting.pairs_within(o, t, [r])
+        assert "SortMergeJoin" not in plan_of(got) and not any(name in plan_of(got) for name in NESTED)
+        assert {x["fset"]: x["n_pairs"] for x in got.collect()} == want
