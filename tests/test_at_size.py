@@ -122,3 +122,11 @@ def test_counts_form_no_pairs(spark, monkeypatch, r):
         got = counting.pairs_within(o, t, [r])
         assert "SortMergeJoin" not in plan_of(got) and not any(name in plan_of(got) for name in NESTED)
         assert {x["fset"]: x["n_pairs"] for x in got.collect()} == want
+
+
+def test_several_radii_are_counted_in_one_pass(spark):
+    o, t = spread(spark, 800, 900)
+    both = {(x["fset"], x["i"]): x["n_pairs"] for x in counting.pairs_within(o, t, (25_000, 100_000)).collect()}
+    for i, r in enumerate((25_000, 100_000)):
+        one = {x["fset"]: x["n_pairs"] for x in counting.pairs_within(o, t, [r]).collect()}
+        assert one == {f: n for (f, j), n in both.items() if j == i}
