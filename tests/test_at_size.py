@@ -130,3 +130,7 @@ def test_several_radii_are_counted_in_one_pass(spark):
     for i, r in enumerate((25_000, 100_000)):
         one = {x["fset"]: x["n_pairs"] for x in counting.pairs_within(o, t, [r]).collect()}
         assert one == {f: n for (f, j), n in both.items() if j == i}
+
+
+def test_feature_combo_range_pairs_what_counts_for_a_group(spark, monkeypatch):
+    grouped(spark, monkeypatch, "feature_combo", "rng", radii=(150_000,))
