@@ -1,18 +1,21 @@
-"""Three ways to build the pair skyline: all pairs, object by object in rings, and by regions."""
+"""Three ways to build the pair skyline: all pairs, object by object, and by regions."""
 
 from __future__ import annotations
 
 from collections.abc import Callable
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import geo
 from ..model import NotSupported
 from ..scratch import cut
-from . import plane, regions
+from . import allpairs, groups, plane, regions, tiers
 
 STRATEGIES = ("region", "exhaustive", "per_object")
+#: Best features of a set that every task has; objects and features that give a cell; the finest level of cells.
+BEST, CELL_OBJECTS, CELL_FEATURES, MOST_CELLS = 1 << 16, 1 << 14, 1 << 16, 6
 
 
 def exhaustive(objects: DataFrame, features: DataFrame, ties: str = "collapse", space: geo.Space = geo.PLANE) -> DataFrame:
@@ -25,16 +28,73 @@ def gridded(objects: DataFrame, features: DataFrame, target: int, space: geo.Spa
     return objects.withColumn("region", space.cell(F.col("x"), F.col("y"), level)), regions.hierarchy(objects, features, level, space)
 
 
+def best_features(features: DataFrame, most: int) -> dict[int, tuple[pd.DataFrame, bool]]:
+    """The ``most`` best features of each set, for every task, and whether the set has others."""
+    sets = [r["fset"] for r in features.select("fset").distinct().collect()]
+    kept = ["fset", "feat_id", "x", "y", "w"]
+    out = {}
+    for f in sorted(sets):
+        rows = features.where(F.col("fset") == f).select(kept).orderBy(F.col("w").desc(), "feat_id").limit(most + 1).toPandas()
+        out[f] = rows.iloc[:most], len(rows) > most
+    return out
+
+
+def around_cells(celled: DataFrame, features: DataFrame, best: dict[int, tuple[pd.DataFrame, bool]], space: geo.Space) -> DataFrame:
+    """(cell, fset, feat_id, x, y, w) of the features beside ``best`` that no best one beats for a whole cell: those as
+    near to the box of its objects as the farthest that any of them lies from its nearest best feature."""
+    tops, metric, search = [rows for rows, more in best.values() if more], space.metric, tiers.skylines
+    rest = F.lit(False)
+    for f, (rows, more) in best.items():
+        if more:
+            w, feat = float(rows["w"].iloc[-1]), int(rows["feat_id"].iloc[-1])
+            rest = rest | ((F.col("fset") == f) & ((F.col("w") < w) | ((F.col("w") == w) & (F.col("feat_id") > feat))))
+    spark = celled.sparkSession
+    if not tops:
+        return spark.createDataFrame([], "cell bigint, fset int, feat_id bigint, x bigint, y bigint, w double")
+
+    def farthest(batches):
+        some = pd.concat(tops, ignore_index=True)
+        for batch in batches:
+            near = search(batch.assign(obj_id=batch["cell"]), some, metric)
+            yield near[near["is_nn"]].groupby(["obj_id", "fset"], as_index=False)["d2"].max().rename(columns={"obj_id": "cell"})
+
+    dealt = celled.select("cell", "x", "y").repartition(4 * spark.sparkContext.defaultParallelism, "cell")
+    reach = dealt.mapInPandas(farthest, "cell bigint, fset int, d2 bigint").groupBy("cell", "fset").agg(F.max("d2").alias("reach"))
+    box = regions.boxes(celled).drop("n").select("cell", *[F.col(c).alias(f"r_{c}") for c in ("xlo", "ylo", "xhi", "yhi")])
+    # a row a cell and set, bounded by the grid
+    cells = cut(reach.join(box, "cell"), "cell-reach")
+    wanted = features.where(rest)
+    summaries = regions.feature_cells(wanted, groups.CELL_LEVEL, space).select("fset", "fcell", *[F.col(c).alias(f"c_{c}") for c in ("xlo", "ylo", "xhi", "yhi")])
+    links = cut(summaries.join(F.broadcast(cells), "fset").where(space.box_min_d2("r_", "c_") <= F.col("reach")).drop(*[f"c_{c}" for c in ("xlo", "ylo", "xhi", "yhi")]), "cell-links")
+    placed = wanted.withColumn("fcell", space.cell(F.col("x"), F.col("y"), groups.CELL_LEVEL))
+    rows = placed.join(F.broadcast(links), ["fset", "fcell"]).where(space.min_d2(F.col("x"), F.col("y"), "r_") <= F.col("reach"))
+    return rows.select("cell", "fset", "feat_id", "x", "y", "w")
+
+
 def by_region(objects: DataFrame, features: DataFrame, ties: str = "collapse", grouping: str = "grid", target: int = 32, space: geo.Space = geo.PLANE) -> DataFrame:
-    """Region survivors joined to the region's objects, then each object's own skyline."""
+    """The objects of a grid cell go to one task with the features that may count in it, and search them there; those
+    of a grouping region by region, from what survives in each. Pairs never become rows of a shuffle."""
     objects = objects.select("obj_id", "x", "y")
-    if grouping == "grid":
-        placed, found = gridded(objects, features, target, space)
-    else:
-        placed = cut(regions.assign(objects, grouping, target, space=space), "regions")
-        found = regions.flat(placed, features, space)
-    both = placed.alias("o").join(found.alias("t"), F.col("o.region") == F.col("t.region"))
-    return plane.pair_skyline(plane.with_distance(both, space), ties)
+    around = min(MOST_CELLS, max(regions.fit_level(objects.count(), CELL_OBJECTS // 4), regions.fit_level(features.count(), CELL_FEATURES)))
+    # a grid's regions as small as ``target`` tell no more features apart than the search itself does
+    placed = objects if grouping == "grid" else cut(regions.assign(objects, grouping, target, space=space).select("obj_id", "x", "y", "region"), "regions")
+    celled = placed.withColumn("cell", space.cell(F.col("x"), F.col("y"), around))
+    best = best_features(features, BEST)
+    found = around_cells(celled, features, best, space)
+    # a cell of very many objects goes to several tasks
+    parts = cut(celled.groupBy("cell").agg(F.ceil(F.count("*") / CELL_OBJECTS).cast("int").alias("parts")), "cell-parts")
+    o = celled.join(parts, "cell").withColumn("part", F.pmod(F.xxhash64("obj_id"), F.col("parts")).cast("int"))
+    t = found.join(parts, "cell").withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    o, t = o.select("cell", "part", *placed.columns), t.select("cell", "part", "fset", "feat_id", "x", "y", "w")
+    metric, twins, tops = space.metric, ties == "keep", [rows for rows, _ in best.values()]
+    search = tiers.by_cell if grouping == "grid" else tiers.by_regions
+
+    def work(a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
+        return search(a, pd.concat([*tops, b[["fset", "feat_id", "x", "y", "w"]]], ignore_index=True), metric, twins)
+
+    rows = o.groupBy("cell", "part").cogroup(t.groupBy("cell", "part")).applyInPandas(work, tiers.ROWS)
+    rows = rows.withColumn("d", F.sqrt(F.col("d2").cast("double")))
+    return plane.pair_skyline(rows.drop("is_nn"), ties) if twins else rows
 
 
 def covering(x, y, level: int, reach: int, inner: int = -1, space: geo.Space = geo.PLANE):
@@ -86,30 +146,10 @@ def rings(objects: DataFrame, features: DataFrame, value: Column, finished: Call
         inner, reach = reach, reach * 2
 
 
-def per_object(objects: DataFrame, features: DataFrame, ties: str = "collapse", level: int = 5, space: geo.Space = geo.PLANE) -> DataFrame:
-    """Each object searches on its own, in rings, until a feature of the best score of its set is nearer than all
-    unvisited ones. After each ring only its skyline so far is carried on."""
-    best_of = features.groupBy("fset").agg(F.max("w").alias("wmax"))
-    active = objects.select("obj_id", "x", "y").crossJoin(F.broadcast(best_of)).select("obj_id", "x", "y", "fset", "wmax")
-    done, so_far, inner, reach = None, None, -1, 1
-    columns = ["fset", "obj_id", "feat_id", "d2", "d", "w"]
-    while True:
-        new = ring_pairs(active.select("obj_id", "x", "y", "fset"), features, level, reach, inner, space).select(*columns)
-        rows = new if so_far is None else new.unionByName(so_far)
-        sky = cut(plane.pair_skyline(rows, ties), "ring-skylines")
-        if reach >= (1 << level):
-            return sky if done is None else done.unionByName(sky)
-        sure2 = float(reach * space.width(level)) ** 2
-        best = sky.where(F.col("d2") < sure2).groupBy("obj_id", "fset").agg(F.max("w").alias("best"))
-        ended = cut(active.join(best, ["obj_id", "fset"]).where("best >= wmax").select("obj_id", "fset"), "ring-ended")
-        over = sky.join(ended, ["obj_id", "fset"], "left_semi")
-        # what is farther than the first feature of the best score is beaten, so the skyline is final
-        done = over if done is None else done.unionByName(over)
-        active = cut(active.join(ended, ["obj_id", "fset"], "left_anti"), "ring-active")
-        if active.isEmpty():
-            return done
-        so_far = sky.join(ended, ["obj_id", "fset"], "left_anti").select(*columns)
-        inner, reach = reach, reach * 2
+def per_object(objects: DataFrame, features: DataFrame, ties: str = "collapse", space: geo.Space = geo.PLANE) -> DataFrame:
+    """Each object searches the features on its own, from the best scores down, never farther than it has met one."""
+    rows = allpairs.searched(objects, features, space.metric, ties == "keep")
+    return plane.pair_skyline(rows, ties)
 
 
 def build(objects: DataFrame, features: DataFrame, strategy: str = "region", grouping: str = "grid", ties: str = "collapse", max_radius: float | None = None, target: int = 32, metric: str = "euclid") -> DataFrame:
