@@ -59,6 +59,9 @@ def skyline_all(objects: DataFrame, features: DataFrame, ties: str = "collapse",
     """The skyline of all pairs: of Euclidean ones, dense blocks leave out what a pair of the same block beats."""
     if space.metric != "euclid":
         return pair_skyline(pairs(objects, features, space), ties)
+    done = allpairs.skyline(objects, features) if ties == "collapse" else None
+    if done is not None:
+        return done
     return pair_skyline(allpairs.reduced(objects, features, "twins" if ties == "keep" else "skyline"), ties)
 
 
