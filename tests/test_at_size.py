@@ -134,3 +134,20 @@ def test_several_radii_are_counted_in_one_pass(spark):
 
 def test_feature_combo_range_pairs_what_counts_for_a_group(spark, monkeypatch):
     grouped(spark, monkeypatch, "feature_combo", "rng", radii=(150_000,))
+
+
+@pytest.mark.parametrize("kind", ["rng", "nn", "inf"])
+def test_all_pairs_write_no_feature_for_each_group_of_objects(spark, kind, monkeypatch):
+    o, t = tied(spark, 700, 2500)
+    got = allpairs.reduced(o, t, kind, {1: 3.0, 2: 3.0})
+    assert "FlatMapCoGroups" not in plan_of(got) and plan_of(got).count("Exchange") == 1  # the objects
+    monkeypatch.setattr(allpairs, "BLOCK_FEATURES", 900)
+    assert "FlatMapCoGroups" not in plan_of(allpairs.reduced(o, t, kind, {1: 3.0, 2: 3.0}))
+
+
+def test_exhaustive_skyline_of_one_block_is_done_where_it_is_found(spark):
+    o, t = tied(spark, 300, 2500)
+    got = materialize.exhaustive(o, t)
+    assert "Window" not in plan_of(got) and plan_of(got).count("Exchange") == 1
+    want = plane.pair_skyline(plane.pairs(o, t, geo.PLANE))
+    assert sorted(map(tuple, got.select(*want.columns).collect())) == sorted(map(tuple, want.collect()))
