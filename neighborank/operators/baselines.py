@@ -51,9 +51,9 @@ def features_of(features: DataFrame, q: RankQuery) -> DataFrame:
     return cut(groups.distinct_places(features.where(F.col("fset").isin(*q.fsets))), "query-features")
 
 
-def exact_scores(objects: DataFrame, features: DataFrame, q: RankQuery, space: geo.Space) -> DataFrame:
-    """Total scores of ``objects`` (obj_id, x, y) from ``features_of``, group by group."""
-    return scoring.total_scores(groups.partial_scores(objects, features, q, space), q)
+def exact_scores(objects: DataFrame, features: DataFrame, q: RankQuery, space: geo.Space, best: dict | None = None) -> DataFrame:
+    """Total scores of ``objects`` (obj_id, x, y) from ``features_of``, group by group; waves share the ``best`` of them."""
+    return scoring.total_scores(groups.partial_scores(objects, features, q, space, best), q)
 
 
 def grouped_probe(objects: DataFrame, features: DataFrame, q: RankQuery, counters: dict | None = None) -> DataFrame:
@@ -109,13 +109,14 @@ def _visit(objects: DataFrame, features: DataFrame, q: RankQuery, level: int, co
     placed, wanted = cut(placed, "bound-objects"), features_of(features, q)
     summaries = cut(_feature_boxes(wanted, level, space), "bound-summaries")
     queue = cell_totals(cell_bounds(boxes, summaries, q, space), q)
+    best = groups.best_of(wanted, q.fsets)
     scores, kth, at, size, opened = None, None, 0, 16, 0
     while at < len(queue):
         wave = queue[at : at + size]
         at, size = at + len(wave), size * 4
         chosen = placed.where(F.col("cell").isin(*[c for c, _, _ in wave]))
         opened += sum(n for _, _, n in wave)
-        new = _lean_scores(chosen, wanted, summaries, q, kth, space) if lean else exact_scores(chosen.select("obj_id", "x", "y"), wanted, q, space)
+        new = _lean_scores(chosen, wanted, summaries, q, kth, space, best) if lean else exact_scores(chosen.select("obj_id", "x", "y"), wanted, q, space, best)
         scores = cut(new if scores is None else scores.unionByName(new), "bound-scores")
         kth = _kth(scores, q.k)
         if kth is not None and at < len(queue) and kth > queue[at][1]:
@@ -132,7 +133,7 @@ def object_bound(objects: DataFrame, features: DataFrame, q: RankQuery, counters
     return _visit(scoring.restrict(objects, q), features, q, level, counters, False)
 
 
-def _lean_scores(chosen: DataFrame, features: DataFrame, summaries: DataFrame, q: RankQuery, kth: float | None, space: geo.Space) -> DataFrame:
+def _lean_scores(chosen: DataFrame, features: DataFrame, summaries: DataFrame, q: RankQuery, kth: float | None, space: geo.Space, best: dict | None = None) -> DataFrame:
     """Scores set by set; after each set, objects whose known partials and remaining bounds (from summaries)
     cannot reach the k-th score are given up. Bounds are of small cells of objects first, and by object only
     for the summaries that can count in its cell."""
@@ -150,7 +151,7 @@ def _lean_scores(chosen: DataFrame, features: DataFrame, summaries: DataFrame, q
             upper = scoring.combine_columns(q, {g: F.col(f"p{g}") for g in q.fsets})
             state = state.where(F.round(upper, TIE_DECIMALS) >= kth)
         one = q.but(fsets=(f,), agg="sum", where=None, radii={f: q.radius(f)})
-        got = exact_scores(state.select("obj_id", "x", "y"), features.where(F.col("fset") == f), one, space)
+        got = exact_scores(state.select("obj_id", "x", "y"), features.where(F.col("fset") == f), one, space, best)
         state = state.drop(f"p{f}").join(got.select("obj_id", F.col("score").alias(f"p{f}")), "obj_id", "left").withColumn(f"p{f}", F.coalesce(f"p{f}", F.lit(0.0)))
         state = cut(state, "lean-state")
     return state.select("obj_id", scoring.combine_columns(q, {f: F.col(f"p{f}") for f in q.fsets}).alias("score"))
@@ -233,6 +234,7 @@ def feature_combo(objects: DataFrame, features: DataFrame, q: RankQuery, counter
     for r in rows:
         by_set.setdefault(r["fset"], []).append((r["fcell"], r["wmax"], r["xlo"], r["ylo"], r["xhi"], r["yhi"]))
     top = scoring.combine_numbers(q, {f: max((c[1] for c in by_set.get(f, [])), default=0.0) for f in q.fsets})
+    best = groups.best_of(wanted, q.fsets)
     scores, kth, made, high, step = None, None, 0, float("inf"), 0.05
     tie = 10.0**-TIE_DECIMALS
     while True:
@@ -245,7 +247,7 @@ def feature_combo(objects: DataFrame, features: DataFrame, q: RankQuery, counter
             if scores is not None:
                 chosen = chosen.join(scores.select("obj_id"), "obj_id", "left_anti")
             chosen = cut(chosen, "combo-objects")
-            new = exact_scores(chosen, wanted, q, space)
+            new = exact_scores(chosen, wanted, q, space, best)
             new = chosen.select("obj_id").join(new, "obj_id", "left").select("obj_id", F.coalesce("score", F.lit(0.0)).alias("score"))
             scores = cut(new if scores is None else scores.unionByName(new), "combo-scores")
         kth = _kth(scores, q.k) if scores is not None else None
