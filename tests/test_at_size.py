@@ -151,3 +151,27 @@ def test_exhaustive_skyline_of_one_block_is_done_where_it_is_found(spark):
     assert "Window" not in plan_of(got) and plan_of(got).count("Exchange") == 1
     want = plane.pair_skyline(plane.pairs(o, t, geo.PLANE))
     assert sorted(map(tuple, got.select(*want.columns).collect())) == sorted(map(tuple, want.collect()))
+
+
+@pytest.mark.parametrize("cond", ["rng", "nn", "inf"])
+def test_groups_meet_the_other_features_where_the_best_do_not_settle(spark, monkeypatch, cond):
+    monkeypatch.setattr(groups, "BEST", 40)
+    monkeypatch.setattr(groups, "CELL_OBJECTS", 100)
+    for (o, t), r in ((spread(spark, 900, 1500), 20_000), (tied(spark, 300, 900, 1 << 22, -5), 1 << 22)):
+        q = RankQuery(k=60, cond=cond, r=r, agg="min")
+        assert answers(baselines.run("grouped_probe", o, t, q)) == answers(plain(o, t, q))
+
+
+@pytest.mark.parametrize(("metric", "cond"), [("manhattan", "inf"), ("chebyshev", "nn"), ("manhattan", "rng")])
+def test_groups_look_as_far_as_the_metric_asks(spark, monkeypatch, metric, cond):
+    monkeypatch.setattr(groups, "BEST", 40)
+    o, t = spread(spark, 500, 900)
+    q = RankQuery(k=60, cond=cond, r=30_000, metric=metric)
+    assert answers(baselines.run("grouped_probe", o, t, q)) == answers(scoring.brute_force(o, t, q))
+
+
+def test_groups_form_no_pairs_as_rows(spark):
+    o, t = spread(spark)
+    q = RankQuery(r=40_000)
+    plan = plan_of(groups.partial_scores(o, t, q, geo.PLANE))
+    assert "Join" not in plan and "CartesianProduct" not in plan and "Aggregate" not in plan
