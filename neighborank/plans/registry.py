@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from concurrent.futures import ThreadPoolExecutor
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -278,20 +279,32 @@ def cost_rollup(spark, d):
     return cost.report(spark.createDataFrame(rows, "method string, cond string, k int, seconds double, tiles bigint, rows bigint"))
 
 
+#: Answers of a grid that are worked on at a time: most of their jobs are too small for all cores.
+AT_A_TIME = 4
+
+
 def grid(name: str) -> Callable:
-    """Answers of every method on the points of an experiment grid."""
+    """Answers of every method on the points of an experiment grid; indexes are built first, one by one."""
 
     def run(spark, d):
-        rows = []
+        asked = []
         for label, data, q, methods in grids.points(name):
             o = derive.objects(spark, d, data.table, data.mode)
             f = derive.features(spark, d, data.sets, data.mode, every=data.every)
             for method in methods:
                 if method in query.METHODS:
-                    got = query.run(indexed(spark, d, data.sets, data.mode, data.table, data.every), q, o, method)
+                    ix = indexed(spark, d, data.sets, data.mode, data.table, data.every)
+                    _ = ix.manifest, ix.rows, ix.by_object
+                    asked.append((label, method, query.run, (ix, q, o, method)))
                 else:
-                    got = baselines.run(method, o, f, q)
-                rows += [(label, method, r["rank"], r["obj_id"], r["score"]) for r in answer(got).collect()]
+                    asked.append((label, method, baselines.run, (method, o, f, q)))
+
+        def rows_of(one):
+            label, method, call, given = one
+            return [(label, method, r["rank"], r["obj_id"], r["score"]) for r in answer(call(*given)).collect()]
+
+        with ThreadPoolExecutor(AT_A_TIME) as pool:
+            rows = [r for some in pool.map(rows_of, asked) for r in some]
         return spark.createDataFrame(rows, "point string, method string, rank bigint, obj_id bigint, score double")
 
     return run
