@@ -1,11 +1,14 @@
 """Plans and results that keep their size on large tables."""
 
+import threading
+
 import pytest
 from pyspark.sql import functions as F
 
 from neighborank.functions import geo, scoring
 from neighborank.model import RankQuery
-from neighborank.operators import allpairs, baselines, counting, groups, materialize, plane
+from neighborank.operators import allpairs, baselines, counting, groups, materialize, plane, query
+from neighborank.plans import grids, registry
 
 NESTED = ("CartesianProduct", "BroadcastNestedLoopJoin")
 
@@ -175,3 +178,18 @@ def test_groups_form_no_pairs_as_rows(spark):
     q = RankQuery(r=40_000)
     plan = plan_of(groups.partial_scores(o, t, q, geo.PLANE))
     assert "Join" not in plan and "CartesianProduct" not in plan and "Aggregate" not in plan
+
+
+@pytest.mark.parametrize("name", ["aggregates", "radius_range"])
+def test_grid_answers_do_not_wait_for_each_other(spark, data, monkeypatch, name):
+    both = threading.Barrier(2, timeout=30)
+
+    def fake(*_, **__):
+        both.wait()
+        return spark.createDataFrame([(1, 7, 0.5)], "rank int, obj_id bigint, score double")
+
+    monkeypatch.setattr(query, "run", fake)
+    monkeypatch.setattr(baselines, "run", fake)
+    got = registry.grid(name)(spark, data).collect()
+    want = [(label, method) for label, _, _, methods in grids.points(name) for method in methods]
+    assert [(r["point"], r["method"]) for r in got] == want
