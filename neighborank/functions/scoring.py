@@ -125,6 +125,18 @@ def with_zeros(scores: DataFrame, objects: DataFrame, q: RankQuery) -> DataFrame
     return scores.select("obj_id", "score").unionByName(rest.select("obj_id", F.lit(0.0).alias("score")))
 
 
+def answers(scores: DataFrame, objects: DataFrame, q: RankQuery) -> DataFrame:
+    """(rank, obj_id, score) of the k best of ``scores`` and of the objects that have none and score 0. Those come after
+    all that score more, so they are looked for, and ``scores`` evaluated again, only where fewer than k do."""
+    best = top(scores, q.k)
+    if not q.fill_zero:
+        return best
+    rows = best.collect()
+    if len(rows) < q.k or round(min(r["score"] for r in rows), TIE_DECIMALS) <= 0:
+        return top(with_zeros(scores, objects, q), q.k)
+    return scores.sparkSession.createDataFrame(rows, best.schema)
+
+
 def restrict(objects: DataFrame, q: RankQuery) -> DataFrame:
     return objects if q.where is None else objects.where(q.where)
 
@@ -139,4 +151,4 @@ def brute_force(objects: DataFrame, features: DataFrame, q: RankQuery) -> DataFr
     else:
         pairs = plane.pairs(objects.select("obj_id", "x", "y"), wanted, geo.Space(q.metric))
     partials = pairs.groupBy("obj_id", "fset").agg(partial(q).alias("v"))
-    return top(with_zeros(total_scores(partials, q), objects, q), q.k)
+    return answers(total_scores(partials, q), objects, q)

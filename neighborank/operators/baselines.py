@@ -62,7 +62,7 @@ def grouped_probe(objects: DataFrame, features: DataFrame, q: RankQuery, counter
     objects = scoring.restrict(objects, q)
     if counters is not None:
         counters["objects"] = objects.count()
-    return scoring.top(scoring.with_zeros(exact_scores(objects, features_of(features, q), q, space_of(objects, features, q)), objects, q), q.k)
+    return scoring.answers(exact_scores(objects, features_of(features, q), q, space_of(objects, features, q)), objects, q)
 
 
 def _cells(objects: DataFrame, level: int, space: geo.Space) -> tuple[DataFrame, DataFrame]:
@@ -125,7 +125,7 @@ def _visit(objects: DataFrame, features: DataFrame, q: RankQuery, level: int, co
         counters |= {"objects": opened, "cells": at}
     if scores is None:
         scores = objects.select("obj_id", F.lit(0.0).alias("score")).limit(0)
-    return scoring.top(scoring.with_zeros(scores, objects, q), q.k)
+    return scoring.answers(scores, objects, q)
 
 
 def object_bound(objects: DataFrame, features: DataFrame, q: RankQuery, counters: dict | None = None, level: int = CELL_LEVEL) -> DataFrame:
@@ -260,7 +260,7 @@ def feature_combo(objects: DataFrame, features: DataFrame, q: RankQuery, counter
         scores = objects.select("obj_id", F.lit(0.0).alias("score")).limit(0)
     if not q.fill_zero:
         scores = scores.where("score > 0")
-    return scoring.top(scoring.with_zeros(scores, objects, q), q.k)
+    return scoring.answers(scores, objects, q)
 
 
 METHODS = {"grouped_probe": grouped_probe, "object_bound": object_bound, "lean_object_bound": lean_object_bound, "feature_combo": feature_combo}

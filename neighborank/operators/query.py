@@ -54,7 +54,7 @@ def scan_scores(index: PairIndex, q: RankQuery, objects: DataFrame | None = None
 def scan_index(index: PairIndex, q: RankQuery, objects: DataFrame) -> DataFrame:
     """All eligible rows of the index in one plan."""
     allowed = None if q.where is None else scoring.restrict(objects, q)
-    return scoring.top(scoring.with_zeros(scan_scores(index, q, allowed), scoring.restrict(objects, q), q), q.k)
+    return scoring.answers(scan_scores(index, q, allowed), scoring.restrict(objects, q), q)
 
 
 def next_wave(waiting: dict[int, list[Tile]], q: RankQuery, size: int, policy: str) -> list[Tile]:
@@ -133,7 +133,7 @@ def ranked_merge(index: PairIndex, q: RankQuery, objects: DataFrame, policy: str
     if found is None:
         empty = objects.select("obj_id", F.lit(0.0).alias("score")).limit(0)
         found = empty if state is None else scoring.total_scores(_long(state, names), q)
-    return scoring.top(scoring.with_zeros(found, objects, q), q.k)
+    return scoring.answers(found, objects, q)
 
 
 def _long(state: DataFrame, names: dict[int, str]) -> DataFrame:
@@ -202,7 +202,7 @@ def ranked_merge_exact(index: PairIndex, q: RankQuery, objects: DataFrame, trace
         if len(found) == q.k:
             break
     scores = look_up(index, q, sorted(found), trace)
-    return scoring.top(scoring.with_zeros(scores, scoring.restrict(objects, q), q), q.k)
+    return scoring.answers(scores, scoring.restrict(objects, q), q)
 
 
 def stream(index: PairIndex, q: RankQuery) -> Iterator[tuple[int, float]]:

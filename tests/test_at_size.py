@@ -193,3 +193,23 @@ def test_grid_answers_do_not_wait_for_each_other(spark, data, monkeypatch, name)
     got = registry.grid(name)(spark, data).collect()
     want = [(label, method) for label, _, _, methods in grids.points(name) for method in methods]
     assert [(r["point"], r["method"]) for r in got] == want
+
+
+@pytest.mark.parametrize("method", ["brute_force", "object_bound", "feature_combo"])
+def test_answers_that_all_score_look_for_no_zeros(spark, monkeypatch, method):
+    o, t = tied(spark, 300, 900)
+    q = RankQuery(k=20, r=3)
+    want = answers(plain(o, t, q))
+
+    def never(*_, **__):
+        raise AssertionError("scores evaluated again")
+
+    monkeypatch.setattr(scoring, "with_zeros", never)
+    assert answers(baselines.run(method, o, t, q)) == want
+
+
+def test_answers_are_filled_with_zeros_where_fewer_score(spark):
+    o, t = tied(spark, 300, 900)
+    for agg, t in (("sum", t.where("feat_id < 3")), ("min", t.where("fset = 1"))):
+        q = RankQuery(k=280, r=1, agg=agg)
+        assert answers(scoring.brute_force(o, t, q)) == answers(plain(o, t, q))
