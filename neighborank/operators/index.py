@@ -25,6 +25,19 @@ ROW_BYTES, PAGE_BYTES = 24, 4096
 #: Tiles of a set and kind: one a page until there are so many, then one for each TILE_ROWS rows (some 256 MB).
 FEW_TILES, TILE_ROWS = 32, 12_000_000
 PAGE_ROWS = PAGE_BYTES // ROW_BYTES
+TILE, CODEC = ("fset", "nearest", "wband", "dband"), "zstd"
+#: Bits of a band's number where a tile is one number, and the bands that gives at most.
+BITS = 14
+BANDS = 1 << BITS
+
+
+def distance() -> Column:
+    return F.sqrt(F.col("d2").cast("double"))
+
+
+def with_distance(rows: DataFrame) -> DataFrame:
+    """Stored rows with d after d2; an index of before has it."""
+    return rows if "d" in rows.columns else rows.select(*[c for n in rows.columns for c in ([n, distance().alias("d")] if n == "d2" else [n])])
 
 
 @dataclass(frozen=True)
@@ -102,12 +115,12 @@ class PairIndex:
     def rows(self) -> DataFrame:
         if not self.manifest:
             return self.by_object.drop("page").withColumns({"nearest": F.lit(0), "wband": F.lit(0), "dband": F.lit(0)})
-        return self.spark.read.parquet(f"{self.path}/tiles/version={self.version}")
+        return with_distance(self.spark.read.parquet(f"{self.path}/tiles/version={self.version}"))
 
     @cached_property
     def by_object(self) -> DataFrame:
         """All rows sorted by object, with the page of each."""
-        return self.spark.read.parquet(f"{self.path}/objects/version={self.version}")
+        return with_distance(self.spark.read.parquet(f"{self.path}/objects/version={self.version}"))
 
     @cached_property
     def manifest(self) -> list[Tile]:
@@ -147,21 +160,26 @@ class PairIndex:
         return self.by_object.where(F.col("obj_id").isin(*ids)) if ids else self.by_object.limit(0)
 
 
-def write(pairs: DataFrame, path: str, max_radius: float | None = None, state: str | None = None, metric: str = "euclid") -> PairIndex:
+def write(pairs: DataFrame, path: str, max_radius: float | None = None, state: str | None = None, metric: str = "euclid", together: bool = False) -> PairIndex:
     """A first or a further version of the index at ``path``. ``pairs`` is evaluated once, for the copy by object,
-    which the tiles are then cut from. Rows are dealt by tile, a tile with very many ties to several tasks, and
-    sorted for tight page statistics."""
+    which the tiles are then cut from; they are not shuffled for it if the rows of an object are ``together`` in a
+    partition already. Rows are dealt by tile, a tile with very many ties to several tasks, and sorted for tight page
+    statistics. What follows from other columns (d, and of a tile is_nn) is not sent along, and d is not stored."""
     spark = pairs.sparkSession
     version = (latest(spark, path) or 0) + 1
     # by hash, since range edges would be sampled from a further evaluation
-    sorted_rows = pairs.repartition("obj_id").sortWithinPartitions("obj_id", "fset", "d2")
+    dealt = pairs.drop("d") if together else pairs.drop("d").repartition("obj_id")
+    sorted_rows = dealt.sortWithinPartitions("obj_id", "fset", "d2")
     part, place = F.spark_partition_id().cast("long"), F.monotonically_increasing_id().bitwiseAND(F.lit((1 << 33) - 1))
-    sorted_rows.withColumn("page", part * F.lit(1 << 33) + F.floor(place / PAGE_ROWS).cast("long")).write.mode("overwrite").parquet(f"{path}/objects/version={version}")
-    stored = spark.read.schema(pairs.schema).parquet(f"{path}/objects/version={version}")
+    sorted_rows.withColumn("page", part * F.lit(1 << 33) + F.floor(place / PAGE_ROWS).cast("long")).write.mode("overwrite").option("compression", CODEC).parquet(f"{path}/objects/version={version}")
+    stored = spark.read.schema(pairs.drop("d").schema).parquet(f"{path}/objects/version={version}").withColumn("d", distance())
     tiles = f"{path}/tiles/version={version}"
     tiled = banded(stored)
-    dealt = tiled.hint("rebalance", "fset", "nearest", "wband", "dband")
-    dealt.sortWithinPartitions("fset", "nearest", "wband", "dband", "d2").write.mode("overwrite").partitionBy("fset", "nearest", "wband", "dband").parquet(tiles)
+    place = (F.col("nearest") * BANDS + F.col("wband")) * BANDS + F.col("dband")
+    dealt = tiled.select("fset", "obj_id", "feat_id", "d2", "w", place.alias("tile")).hint("rebalance", "fset", "tile")
+    band = {"nearest": F.shiftright("tile", 2 * BITS), "wband": F.shiftright("tile", BITS).bitwiseAND(F.lit(BANDS - 1)), "dband": F.col("tile").bitwiseAND(F.lit(BANDS - 1))}
+    out = dealt.withColumns(band | {"is_nn": F.shiftright("tile", 2 * BITS) == 1}).drop("tile")
+    out.sortWithinPartitions(*TILE, "d2").write.mode("overwrite").option("compression", CODEC).partitionBy(*TILE).parquet(tiles)
     manifest = manifest_of(tiled).withColumns({"max_radius": F.lit(max_radius).cast("double"), "metric": F.lit(metric)})
     if state is not None:
         manifest = manifest.withColumn("state", F.lit(state))

@@ -34,7 +34,7 @@ def best_features(features: DataFrame, most: int) -> dict[int, tuple[pd.DataFram
     kept = ["fset", "feat_id", "x", "y", "w"]
     out = {}
     for f in sorted(sets):
-        rows = features.where(F.col("fset") == f).select(kept).orderBy(F.col("w").desc(), "feat_id").limit(most + 1).toPandas()
+        rows = features.where(F.col("fset") == f).select(kept).orderBy(F.col("w").desc(), "feat_id").limit(most + 1).toArrow().to_pandas()
         out[f] = rows.iloc[:most], len(rows) > most
     return out
 

@@ -95,7 +95,9 @@ class PairIndexReader(DataSourceReader):
         columns = ["obj_id", "feat_id", "d2", "d", "w", "is_nn"]
         store, _ = self._store()
         with store.open_input_file(partition.path) as source:
-            for batch in pq.ParquetFile(source).iter_batches(BATCH_ROWS, columns=columns):
+            # the distance is stored in indexes of before only
+            for batch in pq.ParquetFile(source).iter_batches(BATCH_ROWS, columns=[c for c in columns if c != "d"]):
+                batch = batch.append_column("d", pc.sqrt(pc.cast(batch["d2"], pa.float64(), safe=False)))
                 if self.within is not None:
                     batch = batch.filter(pc.less_equal(batch["d"], self.within))
                 if self.at_least is not None:

@@ -81,3 +81,12 @@ def test_registered_queries(spark, data):
     assert sorted(map(tuple, by_index)) == sorted(map(tuple, through_source))
     assert {"pairindex_source"} <= set(registry.oracle_sql())
     assert queries["build_work"](spark, data).count() == 2
+
+
+def test_rows_that_are_together_are_stored_without_a_shuffle_and_a_distance(spark, places, stored):
+    pairs = materialize.build(*places).cache()
+    ix = index.write(pairs, path(spark, "lean-index"), together=True)
+    assert ix.by_object.select(F.input_file_name()).distinct().count() == pairs.select(F.spark_partition_id()).distinct().count()
+    for part in ("objects", "tiles"):
+        assert "d" not in spark.read.parquet(f"{ix.path}/{part}/version={ix.version}").columns
+    assert rows(ix.rows) == rows(ix.by_object) == rows(stored.rows) == rows(spark.read.format("pairindex").load(ix.path))
