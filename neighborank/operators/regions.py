@@ -6,6 +6,8 @@ and at least as good, strictly so in one. Its survivors are a superset of what a
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.ml.clustering import KMeans
 from pyspark.ml.feature import VectorAssembler
 from pyspark.sql import DataFrame, Window
@@ -17,6 +19,8 @@ from ..scratch import cut
 GROUPINGS = ("grid", "quadtree", "strtile", "kmeans")
 #: Levels of the coarse grids whose summaries are broadcast: at most 4**level cells.
 REGION_LEVEL, FEATURE_LEVEL = 3, 5
+#: The level down to which the driver has a quadtree's counts, at most 4**TOP_LEVEL.
+TOP_LEVEL = 6
 
 
 def boxes(objects: DataFrame, key: str = "cell") -> DataFrame:
@@ -63,17 +67,40 @@ def fit_level(n: int, target: int, most: int = 12) -> int:
 
 
 def quadtree(objects: DataFrame, target: int, most: int = 14, space: geo.Space = geo.PLANE) -> DataFrame:
-    """Each object takes the smallest level whose cell holds at most ``target`` objects: counts roll up from
-    the finest level, one aggregate for all."""
-    fine = space.cell(F.col("x"), F.col("y"), most)
-    counts = objects.groupBy(fine.alias("__fine")).count()
-    levels = counts.select(F.explode(F.sequence(F.lit(0), F.lit(most))).alias("__l"), "__fine", "count")
-    levels = levels.withColumn("__c", F.expr(f"shiftright(__fine, 2 * ({most} - __l))")).groupBy("__l", "__c").agg(F.sum("count").alias("n"))
-    small = levels.where((F.col("n") <= target) | (F.col("__l") == most)).select("__l", "__c")
-    own = counts.select("__fine", F.explode(F.sequence(F.lit(0), F.lit(most))).alias("__l")).withColumn("__c", F.expr(f"shiftright(__fine, 2 * ({most} - __l))"))
-    chosen = own.join(small, ["__l", "__c"]).groupBy("__fine").agg(F.min(F.struct("__l", "__c")).alias("m"))
-    region = chosen.select("__fine", (F.col("m.__c") * 16 + F.col("m.__l")).alias("region"))
-    return objects.withColumn("__fine", fine).join(region, "__fine").drop("__fine")
+    """Each object takes the smallest level whose cell holds at most ``target`` objects. The driver has the counts of the
+    levels down to TOP_LEVEL; below, the finest cells of a top cell, 4**(most - TOP_LEVEL) at most, go to one task."""
+    top = min(TOP_LEVEL, most)
+    fine, below = space.cell(F.col("x"), F.col("y"), most), 2 * (most - top)
+    placed = objects.withColumn("__fine", fine)
+    own = {r["c"]: r["count"] for r in placed.groupBy(F.shiftright("__fine", below).alias("c")).count().collect()}
+    # a top cell's level and cell, if it or one above it is small enough
+    sums, small = dict(own), {}
+    for level in range(top, -1, -1):
+        small |= {c: (level, c >> 2 * (top - level)) for c in own if sums[c >> 2 * (top - level)] <= target}
+        up: dict[int, int] = {}
+        for c, n in sums.items():
+            up[c >> 2] = up.get(c >> 2, 0) + n
+        sums = up
+
+    def split(counts: pd.DataFrame) -> pd.DataFrame:
+        counts = counts.sort_values("__fine")
+        cells, n = counts["__fine"].to_numpy(), counts["n"].to_numpy()
+        level, cell = small.get(int(cells[0]) >> below, (0, 0))
+        region = np.full(len(cells), cell * 16 + level if int(cells[0]) >> below in small else -1)
+        for lv in range(top + 1, most + 1):
+            if not (region < 0).any():
+                break
+            at = cells >> 2 * (most - lv)
+            starts = np.flatnonzero(np.diff(at, prepend=-1))
+            total = np.repeat(np.add.reduceat(n, starts), np.diff(starts, append=len(at)))
+            region = np.where((region < 0) & ((total <= target) | (lv == most)), at * 16 + lv, region)
+        if most == top:
+            region = np.where(region < 0, cells * 16 + most, region)
+        return pd.DataFrame({"__fine": cells, "region": region})
+
+    counts = placed.groupBy("__fine").agg(F.count("*").alias("n"))
+    found = counts.groupBy(F.shiftright("__fine", below)).applyInPandas(split, "__fine bigint, region bigint")
+    return placed.join(found, "__fine").drop("__fine")
 
 
 def region_skyline(candidates: DataFrame) -> DataFrame:

@@ -137,13 +137,22 @@ def by_cell(objects: pd.DataFrame, features: pd.DataFrame, metric: str = "euclid
 
 
 def by_regions(objects: pd.DataFrame, features: pd.DataFrame, metric: str = "euclid", twins: bool = False) -> pd.DataFrame:
-    """``skylines`` region by region (objects have a region), each from what survives in the box of its objects."""
-    out = []
-    if len(objects) and len(features):
-        some = _surviving(objects, features, metric)  # in the box of all the objects, so that each region goes through less
-        for _, own in objects.groupby("region"):
-            out.append(skylines(own, _surviving(own, some, metric), metric, twins))
-    return pd.concat(out, ignore_index=True) if out else skylines(objects.iloc[:0], features.iloc[:0])
+    """``skylines`` of objects that have a region, from what survives in the box of any of their regions. Regions say which
+    features are searched; the objects are searched at once, since a search costs more than a region's few objects do."""
+    if not len(objects) or not len(features):
+        return skylines(objects.iloc[:0], features.iloc[:0])
+    some = _surviving(objects, features, metric)  # in the box of all the objects, so that each region goes through less
+    boxes = objects.groupby("region")[["x", "y"]].agg(["min", "max"]).to_numpy()
+    fx, fy, w, sets = (some[c].to_numpy() for c in ("x", "y", "w", "fset"))
+    keep = np.zeros(len(some), dtype=bool)
+    for fset in np.unique(sets):
+        of = np.flatnonzero(sets == fset)
+        x, y, v = fx[of], fy[of], w[of]
+        for x0, x1, y0, y1 in boxes:
+            near2 = squared(metric, np.maximum(0, np.maximum(x0 - x, x - x1)), np.maximum(0, np.maximum(y0 - y, y - y1)))
+            far2 = squared(metric, np.maximum(np.abs(x0 - x), np.abs(x - x1)), np.maximum(np.abs(y0 - y), np.abs(y - y1)))
+            keep[of[survivors(near2, far2, v)]] = True
+    return skylines(objects, some[keep], metric, twins)
 
 
 def _surviving(objects: pd.DataFrame, features: pd.DataFrame, metric: str) -> pd.DataFrame:

@@ -3,9 +3,10 @@
 import numpy as np
 import pandas as pd
 import pytest
+from pyspark.sql import functions as F
 
 from neighborank.functions import geo
-from neighborank.operators import materialize, plane, tiers
+from neighborank.operators import materialize, plane, regions, tiers
 from tests.test_at_size import NESTED, plan_of, spread, tied
 
 
@@ -65,3 +66,29 @@ def test_functions_travel_by_value():
 
     for f in (tiers.skylines, tiers.by_cell, tiers.by_regions):
         assert cloudpickle.loads(cloudpickle.dumps(f)) is not f
+
+
+def test_regions_of_a_task_are_searched_at_once(monkeypatch):
+    rng = np.random.default_rng(3)
+    o = pd.DataFrame({"obj_id": np.arange(300), "x": rng.integers(0, 1000, 300), "y": rng.integers(0, 1000, 300)})
+    o["region"] = o["x"] // 100
+    t = pd.DataFrame({"fset": 1 + np.arange(500) % 2, "feat_id": np.arange(500), "x": rng.integers(0, 1000, 500), "y": rng.integers(0, 1000, 500), "w": rng.integers(0, 90, 500) / 90})
+    want, calls, search = tiers.skylines(o, t), [], tiers.skylines
+    monkeypatch.setattr(tiers, "skylines", lambda *a: calls.append(len(a[0])) or search(*a))
+    got = tiers.by_regions(o, t)
+    assert calls == [300] and got.reset_index(drop=True).equals(want.reset_index(drop=True))
+
+
+def test_quadtree_repeats_no_cell_for_every_level(spark, monkeypatch):
+    monkeypatch.setattr(regions, "TOP_LEVEL", 3)
+    o = spark.range(400).select(F.col("id").alias("obj_id"), (F.col("id") * F.col("id") * 2731 % 1_000_003).alias("x"), (F.col("id") * 7919 % 30_011).alias("y"))
+    o = o.unionByName(spark.range(400, 440).select(F.col("id").alias("obj_id"), F.lit(5).cast("long").alias("x"), F.lit(999_999).cast("long").alias("y")))
+    got = regions.quadtree(o, 16)
+    assert "Generate" not in got._jdf.queryExecution().executedPlan().toString()
+    cells = {r["obj_id"]: r["c"] for r in o.select("obj_id", geo.PLANE.cell(F.col("x"), F.col("y"), 14).alias("c")).collect()}
+    want = {}
+    for obj, c in cells.items():
+        sizes = ((lv, c >> 2 * (14 - lv)) for lv in range(15))
+        lv, cell = next((lv, cell) for lv, cell in sizes if lv == 14 or sum(x >> 2 * (14 - lv) == cell for x in cells.values()) <= 16)
+        want[obj] = cell * 16 + lv
+    assert {r["obj_id"]: r["region"] for r in got.collect()} == want
