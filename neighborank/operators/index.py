@@ -180,7 +180,9 @@ def write(pairs: DataFrame, path: str, max_radius: float | None = None, state: s
     band = {"nearest": F.shiftright("tile", 2 * BITS), "wband": F.shiftright("tile", BITS).bitwiseAND(F.lit(BANDS - 1)), "dband": F.col("tile").bitwiseAND(F.lit(BANDS - 1))}
     out = dealt.withColumns(band | {"is_nn": F.shiftright("tile", 2 * BITS) == 1}).drop("tile")
     out.sortWithinPartitions(*TILE, "d2").write.mode("overwrite").option("compression", CODEC).partitionBy(*TILE).parquet(tiles)
-    manifest = manifest_of(tiled).withColumns({"max_radius": F.lit(max_radius).cast("double"), "metric": F.lit(metric)})
+    # the bands are not worked out a second time
+    written = spark.read.schema("obj_id bigint, feat_id bigint, d2 bigint, w double, is_nn boolean, fset int, nearest int, wband int, dband int").parquet(tiles)
+    manifest = manifest_of(with_distance(written)).withColumns({"max_radius": F.lit(max_radius).cast("double"), "metric": F.lit(metric)})
     if state is not None:
         manifest = manifest.withColumn("state", F.lit(state))
     manifest.coalesce(1).write.mode("overwrite").parquet(f"{path}/manifest/version={version}")

@@ -83,6 +83,13 @@ def test_registered_queries(spark, data):
     assert queries["build_work"](spark, data).count() == 2
 
 
+def test_manifest_is_read_off_the_tiles(spark, stored, monkeypatch):
+    seen, made = [], index.manifest_of
+    monkeypatch.setattr(index, "manifest_of", lambda df: seen.append(df.inputFiles()) or made(df))
+    ix = index.write(stored.by_object.select(*COLUMNS), path(spark, "manifest-index"))
+    assert all("/tiles/" in f for f in seen[0]) and ix.manifest == stored.manifest
+
+
 def test_rows_that_are_together_are_stored_without_a_shuffle_and_a_distance(spark, places, stored):
     pairs = materialize.build(*places).cache()
     ix = index.write(pairs, path(spark, "lean-index"), together=True)
