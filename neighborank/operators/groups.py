@@ -137,7 +137,7 @@ def best_of(features: DataFrame, fsets: tuple[int, ...]) -> dict[int, tuple[pd.D
     """The BEST best features (x, y, w) of each set, for every task, and whether the set has others."""
     out = {}
     for f in fsets:
-        rows = features.where(F.col("fset") == f).select("x", "y", "w").orderBy(F.col("w").desc(), "x", "y").limit(BEST + 1).toPandas()
+        rows = features.where(F.col("fset") == f).select("x", "y", "w").orderBy(F.col("w").desc(), "x", "y").limit(BEST + 1).toArrow().to_pandas()
         out[f] = rows.iloc[:BEST], len(rows) > BEST
     return out
 
