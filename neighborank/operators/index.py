@@ -15,6 +15,7 @@ import json
 from dataclasses import dataclass, field
 from functools import cached_property
 
+import pyarrow as pa
 from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -29,6 +30,8 @@ TILE, CODEC = ("fset", "nearest", "wband", "dband"), "zstd"
 #: Bits of a band's number where a tile is one number, and the bands that gives at most.
 BITS = 14
 BANDS = 1 << BITS
+#: Slices that values are counted by, of all slots.
+SLICES = 1 << 15
 
 
 def distance() -> Column:
@@ -70,29 +73,65 @@ def tile_count(rows: int) -> int:
     return max(1, min(FEW_TILES, -(-rows // PAGE_ROWS)), -(-rows // TILE_ROWS))
 
 
-def banded(pairs: DataFrame) -> DataFrame:
-    """``pairs`` with wband, dband: slices of each set and kind by score, and of those by distance. The edges are
-    two small tables, a row a slice."""
-    counts = {(r["fset"], r["is_nn"]): r["count"] for r in pairs.groupBy("fset", "is_nn").count().collect()}
-    spark = pairs.sparkSession
-    # more slices by score than by distance: a set is read by falling score
-    plan = [(f, nn, max(1, round((2 * tile_count(n)) ** 0.5)), max(1, round(tile_count(n) / max(1, round((2 * tile_count(n)) ** 0.5))))) for (f, nn), n in counts.items()]
-    most_w, most_d = max((p[2] for p in plan), default=1), max((p[3] for p in plan), default=1)
-    sizes = spark.createDataFrame(plan, "fset int, is_nn boolean, ws int, ds int")
-    rows = pairs.join(F.broadcast(sizes), ["fset", "is_nn"])
+def cuts(rows: DataFrame, slot: str, value: str, parts: dict[int, int], spans: dict[int, tuple[float, float]]) -> dict[int, list[float]]:
+    """Values that cut the rows of each slot into about as many ``parts``, from all rows: counts of slices of the span
+    that its values lie in, and of slices of any slice that alone holds much of a part. Nothing is sorted, and the driver
+    gets a row a slice."""
+    spark = rows.sparkSession
+    pieces: dict[int, list[tuple[float, int]]] = {s: [] for s in parts}
+    open_, of = [(s, *map(float, spans[s])) for s in parts if parts[s] > 1], {}
+    for last in (False, False, False, True):
+        if not open_:
+            break
+        slices = max(64, SLICES // len(open_))
+        table = spark.createDataFrame(pa.table(dict(zip((slot, "__lo", "__hi"), map(pa.array, zip(*open_, strict=True)), strict=True))))
+        v, lo, hi = F.col(value), F.col("__lo"), F.col("__hi")
+        # narrower slices at the lower end, where distances crowd
+        number = F.when(hi > lo, F.floor(F.sqrt((v - lo) / (hi - lo)) * F.lit(slices - 1))).otherwise(F.lit(0)).cast("int")
+        counted = rows.join(F.broadcast(table), slot).where((v >= lo) & (v <= hi)).groupBy(slot, "__lo", number.alias("__i")).agg(F.count("*").alias("n"), F.min(v).alias("lo"), F.max(v).alias("hi")).collect()
+        if not of:
+            for r in counted:
+                of[r[slot]] = of.get(r[slot], 0) + r["n"]
+        open_ = []
+        for r in counted:
+            if not last and 8 * parts[r[slot]] * r["n"] > of[r[slot]] and r["lo"] < r["hi"]:
+                open_.append((r[slot], r["lo"], r["hi"]))
+            else:
+                pieces[r[slot]].append((r["hi"], r["n"]))
+    out = {}
+    for s, some in pieces.items():
+        total, seen, edges = sum(n for _, n in some), 0, []
+        for v, n in sorted(some):
+            seen += n
+            if seen < total:
+                edges += [v] * (seen * parts[s] // total - len(edges))
+        out[s] = sorted(set(edges))
+    return out
+
+
+def _band(rows: DataFrame, slot: str, value: str, edges: dict[int, list[float]], name: str) -> DataFrame:
+    """``rows`` with the number of its slot's edges that a row's value lies above."""
+    most = max(map(len, edges.values()), default=0)
+    if not most:
+        return rows.withColumn(name, F.lit(0))
+    table = {slot: pa.array(list(edges), pa.int64())} | {f"__e{i}": pa.array([e[i] if i < len(e) else float("inf") for e in edges.values()], pa.float64()) for i in range(most)}
+    held = rows.join(F.broadcast(rows.sparkSession.createDataFrame(pa.table(table))), slot)
+    above = sum(((F.col(value) > F.col(f"__e{i}")).cast("int") for i in range(1, most)), (F.col(value) > F.col("__e0")).cast("int"))
+    return held.withColumn(name, above).drop(*[f"__e{i}" for i in range(most)])
 
-    def edges(column: str, number: str, most: int, *by: str) -> DataFrame:
-        grid = F.array(*[F.lit(i / (4 * most)) for i in range(1, 4 * most)]) if most > 1 else F.array(F.lit(0.5))
-        fine = rows_now.groupBy(*by, number).agg(F.percentile_approx(column, grid, 2000).alias("__q"))
-        pick = F.transform(F.sequence(F.lit(1), F.greatest(F.lit(1), F.col(number) - 1)), lambda i: F.get("__q", F.least(F.size("__q") - 1, F.greatest(F.lit(0), F.round(i * 4 * most / F.col(number)).cast("int") - 1))))
-        return fine.select(*by, F.when(F.col(number) > 1, F.array_distinct(pick)).otherwise(F.array().cast("array<double>")).alias("__e"))
 
-    rows_now = rows
-    w = edges("w", "ws", most_w, "fset", "is_nn")
-    rows_now = rows.join(F.broadcast(w), ["fset", "is_nn"]).withColumn("wband", F.size(F.filter("__e", lambda e: e < F.col("w")))).drop("__e")
-    d = edges("d", "ds", most_d, "fset", "is_nn", "wband")
-    out = rows_now.join(F.broadcast(d), ["fset", "is_nn", "wband"]).withColumn("dband", F.size(F.filter("__e", lambda e: e < F.col("d"))))
-    return out.drop("__e", "ws", "ds").withColumn("nearest", F.col("is_nn").cast("int"))
+def banded(pairs: DataFrame) -> DataFrame:
+    """``pairs`` with wband, dband: slices of each set and kind by score, and of those by distance."""
+    rows = pairs.withColumn("__s", F.col("fset").cast("long") * 2 + F.col("is_nn").cast("int"))
+    kinds = {r["__s"]: r for r in rows.groupBy("__s").agg(F.count("*").alias("n"), *[f(c).alias(f"{f.__name__}_{c}") for c in ("w", "d") for f in (F.min, F.max)]).collect()}
+    # more slices by score than by distance: a set is read by falling score
+    ws = {s: max(1, round((2 * tile_count(r["n"])) ** 0.5)) for s, r in kinds.items()}
+    ds = {s: max(1, round(tile_count(r["n"]) / ws[s])) for s, r in kinds.items()}
+    by_w = _band(rows, "__s", "w", cuts(rows, "__s", "w", ws, {s: (r["min_w"], r["max_w"]) for s, r in kinds.items()}), "wband").withColumn("__t", F.col("__s") * BANDS + F.col("wband"))
+    slots = {s * BANDS + band: s for s in kinds for band in range(ws[s])}
+    edges = cuts(by_w, "__t", "d", {t: ds[s] for t, s in slots.items()}, {t: (kinds[s]["min_d"], kinds[s]["max_d"]) for t, s in slots.items()})
+    out = _band(by_w, "__t", "d", edges, "dband")
+    return out.drop("__s", "__t").withColumn("nearest", F.col("is_nn").cast("int"))
 
 
 def manifest_of(tiled: DataFrame) -> DataFrame:
@@ -160,16 +199,16 @@ class PairIndex:
         return self.by_object.where(F.col("obj_id").isin(*ids)) if ids else self.by_object.limit(0)
 
 
-def write(pairs: DataFrame, path: str, max_radius: float | None = None, state: str | None = None, metric: str = "euclid", together: bool = False) -> PairIndex:
+def write(pairs: DataFrame, path: str, max_radius: float | None = None, state: str | None = None, metric: str = "euclid", together: bool = False, ordered: bool = False) -> PairIndex:
     """A first or a further version of the index at ``path``. ``pairs`` is evaluated once, for the copy by object,
     which the tiles are then cut from; they are not shuffled for it if the rows of an object are ``together`` in a
-    partition already. Rows are dealt by tile, a tile with very many ties to several tasks, and sorted for tight page
+    partition already, and not sorted if its objects are ``ordered``, too. Rows are dealt by tile, a tile with very many ties to several tasks, and sorted for tight page
     statistics. What follows from other columns (d, and of a tile is_nn) is not sent along, and d is not stored."""
     spark = pairs.sparkSession
     version = (latest(spark, path) or 0) + 1
     # by hash, since range edges would be sampled from a further evaluation
     dealt = pairs.drop("d") if together else pairs.drop("d").repartition("obj_id")
-    sorted_rows = dealt.sortWithinPartitions("obj_id", "fset", "d2")
+    sorted_rows = dealt if together and ordered else dealt.sortWithinPartitions("obj_id", "fset", "d2")
     part, place = F.spark_partition_id().cast("long"), F.monotonically_increasing_id().bitwiseAND(F.lit((1 << 33) - 1))
     sorted_rows.withColumn("page", part * F.lit(1 << 33) + F.floor(place / PAGE_ROWS).cast("long")).write.mode("overwrite").option("compression", CODEC).parquet(f"{path}/objects/version={version}")
     stored = spark.read.schema(pairs.drop("d").schema).parquet(f"{path}/objects/version={version}").withColumn("d", distance())
@@ -178,8 +217,12 @@ def write(pairs: DataFrame, path: str, max_radius: float | None = None, state: s
     place = (F.col("nearest") * BANDS + F.col("wband")) * BANDS + F.col("dband")
     dealt = tiled.select("fset", "obj_id", "feat_id", "d2", "w", place.alias("tile")).hint("rebalance", "fset", "tile")
     band = {"nearest": F.shiftright("tile", 2 * BITS), "wband": F.shiftright("tile", BITS).bitwiseAND(F.lit(BANDS - 1)), "dband": F.col("tile").bitwiseAND(F.lit(BANDS - 1))}
-    out = dealt.withColumns(band | {"is_nn": F.shiftright("tile", 2 * BITS) == 1}).drop("tile")
-    out.sortWithinPartitions(*TILE, "d2").write.mode("overwrite").option("compression", CODEC).partitionBy(*TILE).parquet(tiles)
+    # sorted by one number, as numbers are without comparing rows: some of a tile's hash, then its distances. The writer,
+    # which sorts by tile, then finds rows in order; a row's place, never below 0, keeps the two sorts from being made one
+    key = F.shiftleft(F.xxhash64("fset", "tile"), 48).bitwiseOR(F.least(F.sqrt(F.col("d2").cast("double")) * F.lit(1 << 16), F.lit((1 << 48) - 1)).cast("long"))
+    run = dealt.withColumn("key", key).sortWithinPartitions("key").drop("key")
+    out = run.withColumns(band | {"is_nn": (F.shiftright("tile", 2 * BITS) == 1) & (F.monotonically_increasing_id() >= 0)}).drop("tile")
+    out.write.mode("overwrite").option("compression", CODEC).partitionBy(*TILE).parquet(tiles)
     # the bands are not worked out a second time
     written = spark.read.schema("obj_id bigint, feat_id bigint, d2 bigint, w double, is_nn boolean, fset int, nearest int, wband int, dband int").parquet(tiles)
     manifest = manifest_of(with_distance(written)).withColumns({"max_radius": F.lit(max_radius).cast("double"), "metric": F.lit(metric)})

@@ -5,17 +5,20 @@ from __future__ import annotations
 from collections.abc import Callable
 
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import geo
 from ..model import NotSupported
 from ..scratch import cut
-from . import allpairs, groups, plane, regions, tiers
+from . import allpairs, groups, halves, plane, regions, tiers
 
 STRATEGIES = ("region", "exhaustive", "per_object")
 #: Best features of a set that every task has; objects and features that give a cell; the finest level of cells.
 BEST, CELL_OBJECTS, CELL_FEATURES, MOST_CELLS = 1 << 16, 1 << 14, 1 << 16, 6
+#: Objects of a task, whose rows it sorts without spilling them; fewer where else not every core has a task of FEW.
+TASK_OBJECTS, FEW = 1 << 16, 1 << 10
 
 
 def exhaustive(objects: DataFrame, features: DataFrame, ties: str = "collapse", space: geo.Space = geo.PLANE) -> DataFrame:
@@ -39,10 +42,14 @@ def best_features(features: DataFrame, most: int) -> dict[int, tuple[pd.DataFram
     return out
 
 
-def around_cells(celled: DataFrame, features: DataFrame, best: dict[int, tuple[pd.DataFrame, bool]], space: geo.Space) -> DataFrame:
+def tasks_for(n: int, spark: SparkSession) -> int:
+    return max(1, -(-n // TASK_OBJECTS), min(2 * spark.sparkContext.defaultParallelism, -(-n // FEW)))
+
+
+def around_cells(celled: DataFrame, features: DataFrame, best: dict[int, tuple[pd.DataFrame, bool]], space: geo.Space, tasks: int) -> DataFrame:
     """(cell, fset, feat_id, x, y, w) of the features beside ``best`` that no best one beats for a whole cell: those as
     near to the box of its objects as the farthest that any of them lies from its nearest best feature."""
-    tops, metric, search = [rows for rows, more in best.values() if more], space.metric, tiers.skylines
+    tops, metric, nearest = {f: rows[["x", "y"]] for f, (rows, more) in best.items() if more}, space.metric, halves.nearest
     rest = F.lit(False)
     for f, (rows, more) in best.items():
         if more:
@@ -53,12 +60,14 @@ def around_cells(celled: DataFrame, features: DataFrame, best: dict[int, tuple[p
         return spark.createDataFrame([], "cell bigint, fset int, feat_id bigint, x bigint, y bigint, w double")
 
     def farthest(batches):
-        some = pd.concat(tops, ignore_index=True)
         for batch in batches:
-            near = search(batch.assign(obj_id=batch["cell"]), some, metric)
-            yield near[near["is_nn"]].groupby(["obj_id", "fset"], as_index=False)["d2"].max().rename(columns={"obj_id": "cell"})
+            x, y = batch["x"].to_numpy(), batch["y"].to_numpy()
+            for f, rows in tops.items():
+                near = batch[["cell"]].assign(fset=f, d2=nearest(x, y, rows["x"].to_numpy(), rows["y"].to_numpy(), metric))
+                yield near.groupby(["cell", "fset"], as_index=False)["d2"].max()
 
-    dealt = celled.select("cell", "x", "y").repartition(4 * spark.sparkContext.defaultParallelism, "cell")
+    # sorted, so that a batch has few cells, whose objects lie together
+    dealt = celled.select("cell", "x", "y").repartition(tasks, "cell").sortWithinPartitions("cell")
     reach = dealt.mapInPandas(farthest, "cell bigint, fset int, d2 bigint").groupBy("cell", "fset").agg(F.max("d2").alias("reach"))
     box = regions.boxes(celled).drop("n").select("cell", *[F.col(c).alias(f"r_{c}") for c in ("xlo", "ylo", "xhi", "yhi")])
     # a row a cell and set, bounded by the grid
@@ -72,27 +81,39 @@ def around_cells(celled: DataFrame, features: DataFrame, best: dict[int, tuple[p
 
 
 def by_region(objects: DataFrame, features: DataFrame, ties: str = "collapse", grouping: str = "grid", target: int = 32, space: geo.Space = geo.PLANE) -> DataFrame:
-    """The objects of a grid cell go to one task with the features that may count in it, and search them there; those
-    of a grouping region by region, from what survives in each. Pairs never become rows of a shuffle."""
+    """The objects of a grid cell go to one task with the features that may count in it, and search them there, half
+    by half; those of a grouping region by region, from what survives in each. Pairs never become rows of a shuffle. Of a
+    grid the rows of an object come together, and the objects of a partition in order."""
     objects = objects.select("obj_id", "x", "y")
-    around = min(MOST_CELLS, max(regions.fit_level(objects.count(), CELL_OBJECTS // 4), regions.fit_level(features.count(), CELL_FEATURES)))
+    n = objects.count()
+    around = min(MOST_CELLS, max(regions.fit_level(n, CELL_OBJECTS // 4), regions.fit_level(features.count(), CELL_FEATURES)))
     # a grid's regions as small as ``target`` tell no more features apart than the search itself does
     placed = objects if grouping == "grid" else cut(regions.assign(objects, grouping, target, space=space).select("obj_id", "x", "y", "region"), "regions")
     celled = placed.withColumn("cell", space.cell(F.col("x"), F.col("y"), around))
-    best = best_features(features, BEST)
-    found = around_cells(celled, features, best, space)
+    best, tasks = best_features(features, BEST), tasks_for(n, objects.sparkSession)
+    found = around_cells(celled, features, best, space, tasks)
     # a cell of very many objects goes to several tasks
     parts = cut(celled.groupBy("cell").agg(F.ceil(F.count("*") / CELL_OBJECTS).cast("int").alias("parts")), "cell-parts")
-    o = celled.join(parts, "cell").withColumn("part", F.pmod(F.xxhash64("obj_id"), F.col("parts")).cast("int"))
-    t = found.join(parts, "cell").withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    o = celled.join(F.broadcast(parts), "cell").withColumn("part", F.pmod(F.xxhash64("obj_id"), F.col("parts")).cast("int"))
+    t = found.join(F.broadcast(parts), "cell").withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
     o, t = o.select("cell", "part", *placed.columns), t.select("cell", "part", "fset", "feat_id", "x", "y", "w")
+    o, t = (side.repartition(tasks, "cell", "part").groupBy("cell", "part") for side in (o, t))
     metric, twins, tops = space.metric, ties == "keep", [rows for rows, _ in best.values()]
-    search = tiers.by_cell if grouping == "grid" else tiers.by_regions
+    if grouping == "grid":
+        first, search, ranked, followed, held = (halves.ranked(pd.concat(tops)) if tops else {}), halves.skylines, halves.ranked, halves.followed, halves.held
+
+        def halved(a: pa.Table, b: pa.Table) -> pa.Table:
+            ids, x, y = (a[c].to_numpy() for c in ("obj_id", "x", "y"))
+            return held(*search(ids, x, y, followed(first, ranked(b.to_pandas())), metric, twins))
+
+        rows = o.cogroup(t).applyInArrow(halved, halves.HELD).sortWithinPartitions("obj_id").select("obj_id", F.inline("rows"))
+    else:
+        search = tiers.by_regions
 
-    def work(a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
-        return search(a, pd.concat([*tops, b[["fset", "feat_id", "x", "y", "w"]]], ignore_index=True), metric, twins)
+        def work(a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
+            return search(a, pd.concat([*tops, b[["fset", "feat_id", "x", "y", "w"]]], ignore_index=True), metric, twins)
 
-    rows = o.groupBy("cell", "part").cogroup(t.groupBy("cell", "part")).applyInPandas(work, tiers.ROWS)
+        rows = o.cogroup(t).applyInPandas(work, tiers.ROWS)
     rows = rows.withColumn("d", F.sqrt(F.col("d2").cast("double")))
     return plane.pair_skyline(rows.drop("is_nn"), ties) if twins else rows
 

@@ -31,7 +31,7 @@ def indexed(spark: SparkSession, d: str, sets=("supplier", "part"), mode: str =
     key = (spark.sparkContext.applicationId, d, tuple(sets), mode, table, every, metric)
     if key not in _built:
         o, f = derive.objects(spark, d, table, mode), derive.features(spark, d, sets, mode, every=every)
-        _built[key] = index.write(materialize.build(o, f, metric=metric), path(spark, "pair-index"), metric=metric, together=True)
+        _built[key] = index.write(materialize.build(o, f, metric=metric), path(spark, "pair-index"), metric=metric, together=True, ordered=True)
     return _built[key]
 
 
