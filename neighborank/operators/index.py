@@ -13,7 +13,7 @@ from __future__ import annotations
 
 import json
 from dataclasses import dataclass, field
-from functools import cached_property
+from functools import cached_property, reduce
 
 import pyarrow as pa
 from pyspark.errors import AnalysisException
@@ -32,6 +32,10 @@ BITS = 14
 BANDS = 1 << BITS
 #: Slices that values are counted by, of all slots.
 SLICES = 1 << 15
+#: Tiles are dealt in portions of so many rows, so that not all rows are in a shuffle at a time; no more than so many
+#: portions, each of which reads the copy by object.
+PORTION, PORTIONS = 1 << 25, 4
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 
 def distance() -> Column:
@@ -120,8 +124,9 @@ def _band(rows: DataFrame, slot: str, value: str, edges: dict[int, list[float]],
     return held.withColumn(name, above).drop(*[f"__e{i}" for i in range(most)])
 
 
-def banded(pairs: DataFrame) -> DataFrame:
-    """``pairs`` with wband, dband: slices of each set and kind by score, and of those by distance."""
+def banded(pairs: DataFrame) -> tuple[DataFrame, list[tuple[int, float]]]:
+    """``pairs`` with wband, dband: slices of each set and kind by score, and of those by distance. Also the numbers of
+    the slices by score (column __t), and about how many rows each has."""
     rows = pairs.withColumn("__s", F.col("fset").cast("long") * 2 + F.col("is_nn").cast("int"))
     kinds = {r["__s"]: r for r in rows.groupBy("__s").agg(F.count("*").alias("n"), *[f(c).alias(f"{f.__name__}_{c}") for c in ("w", "d") for f in (F.min, F.max)]).collect()}
     # more slices by score than by distance: a set is read by falling score
@@ -131,7 +136,28 @@ def banded(pairs: DataFrame) -> DataFrame:
     slots = {s * BANDS + band: s for s in kinds for band in range(ws[s])}
     edges = cuts(by_w, "__t", "d", {t: ds[s] for t, s in slots.items()}, {t: (kinds[s]["min_d"], kinds[s]["max_d"]) for t, s in slots.items()})
     out = _band(by_w, "__t", "d", edges, "dband")
-    return out.drop("__s", "__t").withColumn("nearest", F.col("is_nn").cast("int"))
+    return out.withColumn("nearest", F.col("is_nn").cast("int")), [(t, kinds[s]["n"] / ws[s]) for t, s in sorted(slots.items())]
+
+
+def portions(slices: list[tuple[int, float]]) -> list[list[int]]:
+    """The slices put together to portions."""
+    most = max(PORTION, sum(n for _, n in slices) / PORTIONS)
+    out, size = [], 0.0
+    for number, n in slices:
+        if out and size + n <= 1.01 * most:
+            out[-1].append(number)
+            size += n
+        else:
+            out.append([number])
+            size = n
+    return out
+
+
+def portion(tiled: DataFrame, numbers: list[int]) -> DataFrame:
+    """Rows of some slices; the sets and kinds are told apart before slices are looked up."""
+    kinds = sorted({t // BANDS for t in numbers})
+    some = [(F.col("fset") == s // 2) & (F.col("is_nn") == bool(s % 2)) for s in kinds]
+    return tiled.where(reduce(Column.__or__, some) & F.col("__t").isin(*numbers))
 
 
 def manifest_of(tiled: DataFrame) -> DataFrame:
@@ -199,6 +225,18 @@ class PairIndex:
         return self.by_object.where(F.col("obj_id").isin(*ids)) if ids else self.by_object.limit(0)
 
 
+def _write_tiles(tiled: DataFrame, path: str, mode: str) -> None:
+    place = (F.col("nearest") * BANDS + F.col("wband")) * BANDS + F.col("dband")
+    dealt = tiled.select("fset", "obj_id", "feat_id", "d2", "w", place.alias("tile")).hint("rebalance", "fset", "tile")
+    band = {"nearest": F.shiftright("tile", 2 * BITS), "wband": F.shiftright("tile", BITS).bitwiseAND(F.lit(BANDS - 1)), "dband": F.col("tile").bitwiseAND(F.lit(BANDS - 1))}
+    # sorted by one number, as numbers are without comparing rows: some of a tile's hash, then its distances. The writer,
+    # which sorts by tile, then finds rows in order; a row's place, never below 0, keeps the two sorts from being made one
+    key = F.shiftleft(F.xxhash64("fset", "tile"), 48).bitwiseOR(F.least(F.sqrt(F.col("d2").cast("double")) * F.lit(1 << 16), F.lit((1 << 48) - 1)).cast("long"))
+    run = dealt.withColumn("key", key).sortWithinPartitions("key").drop("key")
+    out = run.withColumns(band | {"is_nn": (F.shiftright("tile", 2 * BITS) == 1) & (F.monotonically_increasing_id() >= 0)}).drop("tile")
+    out.write.mode(mode).option("compression", CODEC).partitionBy(*TILE).parquet(path)
+
+
 def write(pairs: DataFrame, path: str, max_radius: float | None = None, state: str | None = None, metric: str = "euclid", together: bool = False, ordered: bool = False) -> PairIndex:
     """A first or a further version of the index at ``path``. ``pairs`` is evaluated once, for the copy by object,
     which the tiles are then cut from; they are not shuffled for it if the rows of an object are ``together`` in a
@@ -213,16 +251,15 @@ def write(pairs: DataFrame, path: str, max_radius: float | None = None, state: s
     sorted_rows.withColumn("page", part * F.lit(1 << 33) + F.floor(place / PAGE_ROWS).cast("long")).write.mode("overwrite").option("compression", CODEC).parquet(f"{path}/objects/version={version}")
     stored = spark.read.schema(pairs.drop("d").schema).parquet(f"{path}/objects/version={version}").withColumn("d", distance())
     tiles = f"{path}/tiles/version={version}"
-    tiled = banded(stored)
-    place = (F.col("nearest") * BANDS + F.col("wband")) * BANDS + F.col("dband")
-    dealt = tiled.select("fset", "obj_id", "feat_id", "d2", "w", place.alias("tile")).hint("rebalance", "fset", "tile")
-    band = {"nearest": F.shiftright("tile", 2 * BITS), "wband": F.shiftright("tile", BITS).bitwiseAND(F.lit(BANDS - 1)), "dband": F.col("tile").bitwiseAND(F.lit(BANDS - 1))}
-    # sorted by one number, as numbers are without comparing rows: some of a tile's hash, then its distances. The writer,
-    # which sorts by tile, then finds rows in order; a row's place, never below 0, keeps the two sorts from being made one
-    key = F.shiftleft(F.xxhash64("fset", "tile"), 48).bitwiseOR(F.least(F.sqrt(F.col("d2").cast("double")) * F.lit(1 << 16), F.lit((1 << 48) - 1)).cast("long"))
-    run = dealt.withColumn("key", key).sortWithinPartitions("key").drop("key")
-    out = run.withColumns(band | {"is_nn": (F.shiftright("tile", 2 * BITS) == 1) & (F.monotonically_increasing_id() >= 0)}).drop("tile")
-    out.write.mode("overwrite").option("compression", CODEC).partitionBy(*TILE).parquet(tiles)
+    tiled, slices = banded(stored)
+    turns = portions(slices)
+    cleanup = spark.conf.get(CLEANUP, "false")
+    spark.conf.set(CLEANUP, "true")  # a portion's shuffle goes before the next one comes
+    try:
+        for i, numbers in enumerate(turns or [[]]):
+            _write_tiles(portion(tiled, numbers) if len(turns) > 1 else tiled, tiles, "append" if i else "overwrite")
+    finally:
+        spark.conf.set(CLEANUP, cleanup)
     # the bands are not worked out a second time
     written = spark.read.schema("obj_id bigint, feat_id bigint, d2 bigint, w double, is_nn boolean, fset int, nearest int, wband int, dband int").parquet(tiles)
     manifest = manifest_of(with_distance(written)).withColumns({"max_radius": F.lit(max_radius).cast("double"), "metric": F.lit(metric)})

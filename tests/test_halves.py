@@ -78,3 +78,16 @@ def test_edges_cut_crowded_and_tied_values_into_like_parts(spark):
     sizes = np.bincount(np.searchsorted(edges[1], np.where(np.arange(20_000) < 19_000, np.arange(20_000) * 1e-12, np.arange(20_000)), "left"))
     assert len(edges[1]) == 7 and sizes.max() < 1.3 * 2500 and sizes.min() > 0.7 * 2500
     assert edges[2] == [0.0, 1.0]
+
+
+def test_tiles_are_dealt_in_portions(spark, monkeypatch):
+    o, t = spread(spark, 400, 900)
+    pairs = materialize.build(o, t)
+    whole = index.write(pairs, path(spark, "whole-index"), together=True, ordered=True)
+    turns, write_tiles = [], index._write_tiles
+    monkeypatch.setattr(index, "_write_tiles", lambda *a: turns.append(a[0].count()) or write_tiles(*a))
+    monkeypatch.setattr(index, "PORTION", 1)
+    parted = index.write(pairs, path(spark, "parted-index"), together=True, ordered=True)
+    assert 2 <= len(turns) <= 8 and max(turns) < 0.6 * sum(turns)
+    assert parted.manifest == whole.manifest
+    assert sorted(parted.rows.collect()) == sorted(whole.rows.collect())
