@@ -21,6 +21,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..model import RankQuery
+from ..scratch import brief_shuffles
 
 ROW_BYTES, PAGE_BYTES = 24, 4096
 #: Tiles of a set and kind: one a page until there are so many, then one for each TILE_ROWS rows (some 256 MB).
@@ -35,7 +36,6 @@ SLICES = 1 << 15
 #: Tiles are dealt in portions of so many rows, so that not all rows are in a shuffle at a time; no more than so many
 #: portions, each of which reads the copy by object.
 PORTION, PORTIONS = 1 << 25, 4
-CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 
 def distance() -> Column:
@@ -253,13 +253,9 @@ def write(pairs: DataFrame, path: str, max_radius: float | None = None, state: s
     tiles = f"{path}/tiles/version={version}"
     tiled, slices = banded(stored)
     turns = portions(slices)
-    cleanup = spark.conf.get(CLEANUP, "false")
-    spark.conf.set(CLEANUP, "true")  # a portion's shuffle goes before the next one comes
-    try:
+    with brief_shuffles(spark):  # a portion's goes before the next one comes
         for i, numbers in enumerate(turns or [[]]):
             _write_tiles(portion(tiled, numbers) if len(turns) > 1 else tiled, tiles, "append" if i else "overwrite")
-    finally:
-        spark.conf.set(CLEANUP, cleanup)
     # the bands are not worked out a second time
     written = spark.read.schema("obj_id bigint, feat_id bigint, d2 bigint, w double, is_nn boolean, fset int, nearest int, wband int, dband int").parquet(tiles)
     manifest = manifest_of(with_distance(written)).withColumns({"max_radius": F.lit(max_radius).cast("double"), "metric": F.lit(metric)})

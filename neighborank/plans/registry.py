@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from ..functions import geo, scoring
 from ..model import RankQuery
 from ..operators import access, baselines, cost, counting, index, maintain, materialize, plane, query, regions
-from ..scratch import cut, path
+from ..scratch import brief_shuffles, cut, path
 from ..sources import derive, pairindex
 from ..streaming import rescoring
 from . import definition as sql
@@ -303,7 +303,7 @@ def grid(name: str) -> Callable:
             label, method, call, given = one
             return [(label, method, r["rank"], r["obj_id"], r["score"]) for r in answer(call(*given)).collect()]
 
-        with ThreadPoolExecutor(AT_A_TIME) as pool:
+        with brief_shuffles(spark), ThreadPoolExecutor(AT_A_TIME) as pool:
             rows = [r for some in pool.map(rows_of, asked) for r in some]
         return spark.createDataFrame(rows, "point string, method string, rank bigint, obj_id bigint, score double")
 

@@ -9,7 +9,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from neighborank.operators import halves, index, materialize, plane, tiers
-from neighborank.scratch import path
+from neighborank.scratch import CLEANUP, brief_shuffles, path
 from tests.test_at_size import plan_of, spread
 
 COLUMNS = ["fset", "obj_id", "feat_id", "d2", "w", "is_nn"]
@@ -91,3 +91,11 @@ def test_tiles_are_dealt_in_portions(spark, monkeypatch):
     assert 2 <= len(turns) <= 8 and max(turns) < 0.6 * sum(turns)
     assert parted.manifest == whole.manifest
     assert sorted(parted.rows.collect()) == sorted(whole.rows.collect())
+
+
+def test_a_shuffle_goes_when_its_action_ends(spark):
+    before = spark.conf.get(CLEANUP, "false")
+    with brief_shuffles(spark):
+        assert spark.conf.get(CLEANUP) == "true"
+        assert spark.range(1000).groupBy(F.col("id") % 7).count().count() == 7
+    assert spark.conf.get(CLEANUP) == before
